@@ -114,9 +114,9 @@ def exact_classes(docs: DataFrame) -> DataFrame:
     """One row per input row: doc_id, keep_id, group_size, kept, text_sha256, n_bytes."""
     spark = docs.sparkSession
     small = stored(spark, _fingerprinted(docs), "fingerprints")
-    # Fingerprints that occur more than once; only their rows are compared.
-    repeated = small.groupBy(*KEY).agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(*KEY)
-    members = small.join(repeated, KEY, "left_semi").select("doc_id").distinct()
+    classes = stored(spark, small.groupBy(*KEY).agg(F.max("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size")), "classes")
+    # Only rows whose fingerprint occurs more than once are compared.
+    members = small.join(classes.where("group_size > 1").select(*KEY), KEY, "left_semi")
     shared = spark.sparkContext.broadcast(membership(members, "doc_id"))
 
     def compare(batch: pa.RecordBatch):
@@ -151,17 +151,17 @@ def exact_classes(docs: DataFrame) -> DataFrame:
                 }
 
     pieces = map_batches(pick(docs, "doc_id", "text"), compare, "n_bytes bigint, f1 bigint, f2 bigint, nth bigint, piece binary")
-    clash = (
-        pieces.groupBy(*KEY, "nth")
-        .agg(F.min("piece").alias("least"), F.max("piece").alias("most"))
-        .where("least <> most")
-        .select(*KEY)
-        .distinct()
-        .withColumn("clash", F.lit(True))
-    )
-    parted = small.join(clash, KEY, "left").withColumn("part", F.when(F.col("clash"), F.col("text_sha256")).otherwise(F.lit("")))
-    classes = parted.groupBy(*KEY, "part").agg(F.max("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size"))
-    return parted.join(classes, [*KEY, "part"]).select(
+    clash = pieces.groupBy(*KEY, "nth").agg(F.min("piece").alias("least"), F.max("piece").alias("most")).where("least <> most")
+    clash = stored(spark, clash.select(*KEY).distinct(), "clash")
+    keys = list(KEY)
+    if clash.limit(1).count():
+        # equal fingerprints, different texts: part those groups by their full digest
+        part = F.when(F.col("clash"), F.col("text_sha256")).otherwise(F.lit(""))
+        small = stored(spark, small.join(clash.withColumn("clash", F.lit(True)), KEY, "left").withColumn("part", part).drop("clash"), "parted")
+        keys.append("part")
+        classes = stored(spark, small.groupBy(*keys).agg(F.max("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size")), "classes")
+    # both sides are read from files, so a hot class is one skewed join partition that Spark can split
+    return small.join(classes, keys).select(
         "doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), "text_sha256", "n_bytes"
     )
 

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from farspread.llm import decontaminate, exact_dedup
+from farspread.llm import decontaminate, exact_dedup, mixing
 
 
 def _docs(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -23,8 +23,13 @@ def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return hits.select("doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated")
 
 
+def op6_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(_docs(spark, sf_dir)).select("doc_id", "size", "source_size", "target", "taken", "copies", "source")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_exact_dedup": op3_exact_dedup,
+    "op6_mixing": op6_mixing,
     "op9_decontamination": op9_decontamination,
 }
 
