@@ -8,7 +8,8 @@ token total and the document total, until all but two or three units are 0 or 1.
 
 A source is cut into hashed blocks that walk independently; the units a block leaves undecided
 form the (thousands of times smaller) input of the next level, and so on until a source has one
-block, whose last units are the landing problem: the 0/1 choice nearest to the token total.
+block, whose last units are the landing problem: the 0/1 choice nearest to the token total among
+all choices for at most LANDING + 3 units.
 
 Sources are few by nature: one row of totals for each is brought to the driver.
 
@@ -20,8 +21,6 @@ ignored.
 
 from __future__ import annotations
 
-import itertools
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -32,6 +31,8 @@ from farspread.llm.frames import group_tables, pick, stored
 WORD = r"[^\x20\x09-\x0D]+"
 BLOCK_ROWS = 20_000
 TINY = 1e-9
+#: Units that a source's last block keeps for the landing problem (it tries 2**(LANDING + 3) choices at most).
+LANDING = 10
 
 
 def water_fill(sizes: list[int], weights: list[float], most: float) -> list[float]:
@@ -87,15 +88,16 @@ def flight(p: list[float], x: list[float], rng: np.random.Generator) -> list[flo
 
 
 def landing(p: list[float], x: list[float]) -> list[float]:
-    """0/1 values for the last fractional units, nearest to their token and document totals."""
+    """0/1 values for the last fractional units, nearest to their token and then document totals."""
     at = [i for i, v in enumerate(p) if TINY < v < 1 - TINY]
-    if not at:
-        return [float(round(v)) for v in p]
-    words, docs = sum(p[i] * x[i] for i in at), sum(p[i] for i in at)
-    best = min(itertools.product((0.0, 1.0), repeat=len(at)), key=lambda c: (abs(sum(v * x[i] for v, i in zip(c, at)) - words), abs(sum(c) - docs), c))
     out = [float(round(v)) for v in p]
-    for v, i in zip(best, at):
-        out[i] = v
+    if at:
+        choice = (np.arange(1 << len(at))[:, None] >> np.arange(len(at))) & 1
+        sizes, share = np.array([x[i] for i in at]), np.array([p[i] for i in at])
+        words = np.abs(choice @ sizes - share @ sizes)
+        best = np.lexsort((np.abs(choice.sum(axis=1) - share.sum()), np.round(words, 6)))[0]
+        for i, v in zip(at, choice[best]):
+            out[i] = float(v)
     return out
 
 
@@ -142,13 +144,16 @@ def _walk(seed: int, level: int):
     def run(table: pa.Table) -> dict:
         ids = table["doc_id"].fill_null(-1).to_numpy()
         coin, size = table["coin"].to_numpy(), table["size"].to_numpy()
-        # the largest units first, so that what is left undecided is small
-        order = np.lexsort((ids, coin, -size))
+        order = np.lexsort((size, ids, coin))
         table = table.take(pa.array(order))
         x = [float(v) for v in size[order]]
         key = [seed & 0xFFFF, level, int(coin[order[0]]) & 0x7FFFFFFF, len(order)]
-        p = flight(table["p"].to_pylist(), x, np.random.Generator(np.random.PCG64(key)))
-        if table["blocks"][0].as_py() <= 1:
+        p, rng = table["p"].to_pylist(), np.random.Generator(np.random.PCG64(key))
+        if table["blocks"][0].as_py() > 1:
+            p = flight(p, x, rng)
+        else:
+            # a few units wait for the landing, so that its choices come close to the totals
+            p = p[:LANDING] + flight(p[LANDING:], x[LANDING:], rng)
             p = landing(p, x)
         return {n: p if n == "p" else table[n] for n in table.column_names if n != "slot"}
 
