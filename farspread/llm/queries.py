@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from farspread.llm import decontaminate, exact_dedup, mixing, suffix_dedup
+from farspread.llm import decontaminate, exact_dedup, minhash_join, mixing, suffix_dedup
 
 
 def _docs(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -23,6 +23,10 @@ def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return hits.select("doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated")
 
 
+def op4_minhash_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash_join.near_classes(_docs(spark, sf_dir)).select("doc_id", "n_shingles", "component_id", "kept", "n_links")
+
+
 def op6_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(_docs(spark, sf_dir)).select("doc_id", "size", "source_size", "target", "taken", "copies", "source")
 
@@ -33,6 +37,7 @@ def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_exact_dedup": op3_exact_dedup,
+    "op4_minhash_join": op4_minhash_join,
     "op6_mixing": op6_mixing,
     "op9_decontamination": op9_decontamination,
     "op10_suffix_dedup": op10_suffix_dedup,
@@ -43,6 +48,28 @@ ORACLES: dict[str, str] = {
 SELECT doc_id, max(doc_id) OVER w AS keep_id, count(*) OVER w AS group_size,
        doc_id = max(doc_id) OVER w AS kept, sha256(coalesce(text, '')) AS text_sha256
 FROM documents WINDOW w AS (PARTITION BY coalesce(text, ''))
+""",
+    "op4_minhash_join": r"""
+WITH RECURSIVE w AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'),
+                                    '[^\x20\x09-\x0D]+') AS w FROM documents),
+sh AS (
+  SELECT DISTINCT doc_id, hash(array_to_string(w[i:i + 4], ' ')) AS s
+  FROM (SELECT doc_id, w, unnest(range(1, greatest(len(w) - 4, 1) + 1)) AS i FROM w WHERE len(w) > 0)),
+n AS (SELECT doc_id, count(*) AS n FROM sh GROUP BY 1),
+same AS (SELECT doc_id, n, min(doc_id) OVER (PARTITION BY n, k) AS rep
+         FROM (SELECT doc_id, count(*) AS n, bit_xor(s) AS k, sum(s::HUGEINT) AS z FROM sh GROUP BY 1)),
+rsh AS (SELECT sh.doc_id, s, n.n FROM sh JOIN n USING (doc_id) WHERE doc_id IN (SELECT rep FROM same)),
+link AS (
+  SELECT x.doc_id AS a, y.doc_id AS b FROM rsh x JOIN rsh y ON x.s = y.s AND x.doc_id < y.doc_id
+  GROUP BY x.doc_id, y.doc_id, x.n, y.n HAVING 100 * count(*) >= 85 * (x.n + y.n - count(*))),
+edge AS (SELECT a, b FROM link UNION SELECT b, a FROM link),
+reach AS (SELECT rep AS a, rep AS b FROM same UNION SELECT reach.a, edge.b FROM reach JOIN edge ON reach.b = edge.a),
+comp AS (SELECT a AS rep, min(b) AS component_id FROM reach GROUP BY 1),
+deg AS (SELECT a AS rep, count(*) AS n_links FROM edge GROUP BY 1)
+SELECT w.doc_id, coalesce(n.n, 0) AS n_shingles, coalesce(comp.component_id, w.doc_id) AS component_id,
+       w.doc_id = coalesce(comp.component_id, w.doc_id) AS kept, coalesce(n_links, 0) AS n_links
+FROM w LEFT JOIN n USING (doc_id) LEFT JOIN same USING (doc_id) LEFT JOIN comp USING (rep) LEFT JOIN deg USING (rep)
 """,
     "op9_decontamination": r"""
 WITH dw AS (
