@@ -8,10 +8,13 @@ only that prefix is posted.  The order comes from a count sketch of fixed size,
 fills.  Lists of a pair's value are merged bucket by bucket:
 
 *  a list of up to `short` sets gives its pairs;
-*  a longer list (a template, a large group of near copies) gives each member's pair with the
-   list's first set, and its members go to a second, exact join on their shingles: each posts its
-   rarest shingles (prefix filter for the threshold), and pairs are made only between members that
-   the links found so far have not yet put into one component.
+*  a longer list (a template, a large group of near copies) gives no pairs of its own.  Its members
+   are compared with its first set, the pivot.  Two members that both link with the pivot are in
+   one component already.  For any other pair at the threshold, of sizes n and m and differing from
+   the pivot in D and E shingles, the two differences must share at least
+   (D + E - (n + m) * (1 - t) / (1 + t)) / 2 shingles, which is positive; so each member posts only
+   the rarest part of its difference (a prefix filter again), and near copies that were edited in
+   different places never meet.
 
 Candidate pairs are screened by counting all signature agreements and then confirmed on the full
 64-bit shingle sets.  Components of the confirmed links are found by label propagation in tables.
@@ -37,8 +40,8 @@ SHINGLE = 5
 COORDS = 64
 MATCH = 38
 SHORT = 48
-#: Slots of the count sketch that orders coordinate values (64k counters, whatever the input).
-SKETCH = 1 << 16
+#: Slots of the count sketch that orders coordinate values (256k counters, whatever the input).
+SKETCH = 1 << 18
 _RNG = np.random.Generator(np.random.PCG64(4711))
 _MUL = (_RNG.integers(0, 1 << 31, COORDS) * 2 + 1).astype(np.uint32)
 _XOR = _RNG.integers(0, 1 << 32, COORDS).astype(np.uint32)
@@ -104,28 +107,32 @@ def _pairs_of(sig: np.ndarray) -> np.ndarray:
     return mix64((np.arange(COORDS, dtype=np.uint64)[None, :] << np.uint64(32)) | sig.astype(np.uint64))
 
 
-def _sketch(sets: DataFrame) -> np.ndarray:
-    """How often coordinate values occur, in SKETCH counters summed over all sets."""
+def _sketch(frame: DataFrame, codes, *columns: str) -> np.ndarray:
+    """How often 64-bit codes occur, in SKETCH counters summed over all rows on executors."""
 
     def count(batches):
-        total = np.zeros(SKETCH, np.int64)
+        total = np.zeros(SKETCH, np.int32)
         with np.errstate(over="ignore"):
             for b in batches:
                 if b.num_rows:
-                    total += np.bincount((_pairs_of(_signatures(b)) & np.uint64(SKETCH - 1)).astype(np.int64).reshape(-1), minlength=SKETCH)
+                    total += np.bincount((codes(b) & np.uint64(SKETCH - 1)).astype(np.int64).reshape(-1), minlength=SKETCH).astype(np.int32)
         part = total.reshape(64, -1)
         yield pa.RecordBatch.from_arrays([pa.array(np.arange(64, dtype=np.int32)), pa.array([x.tobytes() for x in part], pa.binary())], names=["block", "counts"])
 
     def add(table: pa.Table) -> dict:
-        return {"block": table["block"][:1], "counts": [np.sum([np.frombuffer(x, np.int64) for x in table["counts"].to_pylist()], axis=0).tobytes()]}
+        return {"block": table["block"][:1], "counts": [np.sum([np.frombuffer(x, np.int32) for x in table["counts"].to_pylist()], axis=0, dtype=np.int32).tobytes()]}
 
-    rows = group_tables(sets.select("sig").mapInArrow(count, "block int, counts binary"), ["block"], add, "block int, counts binary").collect()
-    out = np.zeros((64, SKETCH // 64), np.int64)
+    rows = group_tables(frame.select(*columns).mapInArrow(count, "block int, counts binary"), ["block"], add, "block int, counts binary").collect()
+    out = np.zeros((64, SKETCH // 64), np.int32)
     for r in rows:
-        out[r["block"]] = np.frombuffer(r["counts"], np.int64)
+        out[r["block"]] = np.frombuffer(r["counts"], np.int32)
     return out.reshape(-1)
 
 
+def _coordinate_codes(batch) -> np.ndarray:
+    return _pairs_of(_signatures(batch))
+
+
 def _posted(sets: DataFrame, counts, prefix: int, buckets: int) -> DataFrame:
     def run(batch: pa.RecordBatch):
         code = _pairs_of(_signatures(batch))
@@ -152,7 +159,7 @@ def _lists(code: np.ndarray, owner: np.ndarray) -> tuple[np.ndarray, np.ndarray,
 
 
 def _merge_lists(posted: DataFrame, short: int) -> DataFrame:
-    """Candidate pairs (a < b) of each bucket's lists; members of long lists come as (key, null)."""
+    """Pairs (a, b) of each bucket's short lists, and (pivot, member) pairs of its long ones (star)."""
 
     def run(table: pa.Table) -> dict:
         code = np.frombuffer(b"".join(table["code"].to_pylist()), np.uint64)
@@ -164,19 +171,13 @@ def _merge_lists(posted: DataFrame, short: int) -> DataFrame:
             i, j = np.triu_indices(int(size), 1)
             left.append(owner[(at[:, None] + i[None, :]).reshape(-1)])
             right.append(owner[(at[:, None] + j[None, :]).reshape(-1)])
-        long_ = []
-        for at, size in zip(first[n > short], n[n > short]):
-            members = owner[at : at + size]
-            left.append(np.full(size - 1, members[0]))
-            right.append(members[1:])
-            long_.append(members)
-        a = np.concatenate(left) if left else np.zeros(0, np.int64)
-        b = np.concatenate(right) if right else np.zeros(0, np.int64)
-        pairs = np.unique(np.stack((a, b), axis=1), axis=0)
-        hot = np.unique(np.concatenate(long_)) if long_ else np.zeros(0, np.int64)
-        return {"a": np.concatenate((pairs[:, 0], hot)), "b": pa.array(np.concatenate((pairs[:, 1], hot)), mask=np.concatenate((np.zeros(len(pairs), bool), np.ones(len(hot), bool))))}
+        pairs = np.stack([np.concatenate(x) if x else np.zeros(0, np.int64) for x in (left, right)], axis=1)
+        stars = [np.stack((np.full(size - 1, owner[at]), owner[at + 1 : at + size]), axis=1) for at, size in zip(first[n > short], n[n > short])]
+        pairs, star = np.unique(pairs, axis=0), np.unique(np.concatenate([np.zeros((0, 2), np.int64), *stars]), axis=0)
+        both = np.concatenate((pairs, star))
+        return {"a": both[:, 0], "b": both[:, 1], "star": np.arange(len(both)) >= len(pairs)}
 
-    return group_tables(posted, ["bucket"], run, "a bigint, b bigint")
+    return group_tables(posted, ["bucket"], run, "a bigint, b bigint, star boolean")
 
 
 def _screen(pairs: DataFrame, sets: DataFrame, match: int, percent: int) -> DataFrame:
@@ -237,74 +238,92 @@ def _confirm(pairs: DataFrame, bodies: DataFrame, percent: int) -> DataFrame:
     return map_batches(pairs.select("a", "b").join(a, "a").join(b, "b"), run, "a bigint, b bigint")
 
 
-def _exact_pairs(bodies: DataFrame, comps: DataFrame, percent: int, buckets: int) -> DataFrame:
-    """Pairs of different components among the given sets that share one of their rarest shingles.
+def _differences(stars: DataFrame, bodies: DataFrame, percent: int) -> DataFrame:
+    """Each member of a long list against its pivot: linked or not, and the shingles in one of them only."""
+    a = bodies.select(F.col("key").alias("a"), F.col("body").alias("body_a"))
+    b = bodies.select(F.col("key").alias("b"), F.col("body").alias("body_b"))
 
-    Prefix filter: sets at the threshold share a shingle among the n - ceil(n * percent / 100) + 1
-    first of each, under one order of all shingles (here: rarest first by a count sketch).
-    """
-    spark = bodies.sparkSession
+    def run(batch: pa.RecordBatch):
+        linked, delta, size = [], [], []
+        for x, y in zip(batch.column("body_a").to_pylist(), batch.column("body_b").to_pylist()):
+            x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
+            d = np.setxor1d(x, y, assume_unique=True)
+            union = (len(x) + len(y) + len(d)) // 2
+            linked.append(100 * (union - len(d)) >= percent * union)
+            delta.append(d.tobytes())
+            size.append(len(y))
+        yield {"a": batch.column("a"), "b": batch.column("b"), "linked": linked, "size": np.array(size, np.int64), "delta": delta}
 
-    def count(batches):
-        total = np.zeros(SKETCH, np.int64)
-        for b in batches:
-            for x in b.column("body").to_pylist():
-                np.add.at(total, (np.frombuffer(x, np.uint64) & np.uint64(SKETCH - 1)).astype(np.int64), 1)
-        part = total.reshape(64, -1)
-        yield pa.RecordBatch.from_arrays([pa.array(np.arange(64, dtype=np.int32)), pa.array([x.tobytes() for x in part], pa.binary())], names=["block", "counts"])
+    # a pivot has as many rows as its lists: the join on it reads files on both sides, so Spark can split it
+    return map_batches(stars.join(b, "b").join(a, "a").select("a", "b", "body_a", "body_b"), run, "a bigint, b bigint, linked boolean, size bigint, delta binary")
 
-    def add(table: pa.Table) -> dict:
-        return {"block": table["block"][:1], "counts": [np.sum([np.frombuffer(x, np.int64) for x in table["counts"].to_pylist()], axis=0).tobytes()]}
 
-    rows = group_tables(bodies.select("body").mapInArrow(count, "block int, counts binary"), ["block"], add, "block int, counts binary").collect()
-    sketch = np.zeros((64, SKETCH // 64), np.int64)
-    for r in rows:
-        sketch[r["block"]] = np.frombuffer(r["counts"], np.int64)
-    counts = spark.sparkContext.broadcast(sketch.reshape(-1))
+def _delta_codes(batch) -> np.ndarray:
+    pivot = batch.column("a").to_numpy().view(np.uint64)
+    parts = [np.frombuffer(d, np.uint64) ^ mix64(pivot[i : i + 1]) for i, d in enumerate(batch.column("delta").to_pylist())]
+    return mix64(np.concatenate(parts)) if parts else np.zeros(0, np.uint64)
+
+
+POSTINGS = {"code": np.uint64, "owner": np.int64, "size": np.int32, "apart": np.int32, "state": np.int8}
+
+
+def _star_pairs(apart: DataFrame, percent: int, buckets: int) -> DataFrame:
+    """Pairs of members of one pivot that share a shingle of the rarest part of their differences."""
+    counts = apart.sparkSession.sparkContext.broadcast(_sketch(apart, _delta_codes, "a", "delta"))
 
     def post(batch: pa.RecordBatch):
-        code, owner, comp, size = [], [], [], []
-        for key, body, c in zip(batch.column("key").to_pylist(), batch.column("body").to_pylist(), batch.column("comp").to_pylist()):
-            x = np.frombuffer(body, np.uint64)
-            weight = counts.value[(x & np.uint64(SKETCH - 1)).astype(np.int64)]
-            chosen = x[np.lexsort((x, weight))[: len(x) - -(-len(x) * percent // 100) + 1]]
-            code.append(chosen)
-            owner.append(np.full(len(chosen), key))
-            comp.append(np.full(len(chosen), c))
-            size.append(np.full(len(chosen), len(x)))
-        code, owner, comp, size = (np.concatenate(v) for v in (code, owner, comp, size))
-        yield scatter((mix64(code) % np.uint64(buckets)).astype(np.int64), {"code": code, "owner": owner.astype(np.int64), "comp": comp.astype(np.int64), "size": size.astype(np.int64)})
+        out = {n: [] for n in POSTINGS}
+        codes = _delta_codes(batch)
+        at = 0
+        for owner, linked, size, delta in zip(*(batch.column(n).to_pylist() for n in ("b", "linked", "size", "delta"))):
+            n = len(delta) // 8
+            code = codes[at : at + n]
+            at += n
+            # the most two members at the threshold can differ in, given this one's size
+            slack = (100 - percent) / (100 + percent) * size * (1 + 100 / percent)
+            code = code[np.lexsort((code, counts.value[(code & np.uint64(SKETCH - 1)).astype(np.int64)]))][: int(slack) + 1]
+            out["code"].append(code)
+            out["owner"].append(np.full(len(code), owner))
+            out["size"].append(np.full(len(code), size))
+            out["apart"].append(np.full(len(code), n))
+            # the member that differs less from the pivot needs half that prefix only
+            out["state"].append(2 * linked + (np.arange(len(code)) <= int(slack / 2)))
+        cols = {n: np.concatenate(v).astype(POSTINGS[n]) for n, v in out.items()}
+        yield scatter((cols["code"] % np.uint64(buckets)).astype(np.int64), cols)
 
     def merge(table: pa.Table) -> dict:
-        x = {n: np.frombuffer(b"".join(table[n].to_pylist()), np.uint64 if n == "code" else np.int64) for n in ("code", "owner", "comp", "size")}
-        order = np.lexsort((x["owner"], x["comp"], x["code"]))
+        x = {n: np.frombuffer(b"".join(table[n].to_pylist()), t) for n, t in POSTINGS.items()}
+        order = np.lexsort((x["owner"], x["apart"], x["code"]))
         x = {n: v[order] for n, v in x.items()}
         code = x["code"]
         first = np.flatnonzero(np.concatenate(([True], code[1:] != code[:-1]))) if len(code) else np.zeros(0, np.int64)
+        ends = np.append(first[1:], len(code))
         out = [np.zeros((0, 2), np.int64)]
-        for at, z in zip(first, np.append(first[1:], len(code))):
-            comp = x["comp"][at:z]
-            if z - at > 1 and comp[0] != comp[-1]:
-                owner, size = x["owner"][at:z], x["size"][at:z]
-                # members of the own component come first in order: only later components are paired
-                nxt = np.searchsorted(comp, comp, side="right")
-                for i in range(z - at):
-                    j = np.arange(nxt[i], z - at)
-                    j = j[np.minimum(size[j], size[i]) * 100 >= np.maximum(size[j], size[i]) * percent]
-                    if len(j):
-                        out.append(np.stack((np.minimum(owner[j], owner[i]), np.maximum(owner[j], owner[i])), axis=1))
+        for at, z in zip(first[ends - first > 1], ends[ends - first > 1]):
+            owner, size, apart, state = (x[n][at:z] for n in ("owner", "size", "apart", "state"))
+            size, apart = size.astype(np.int64), apart.astype(np.int64)
+            for i in np.flatnonzero(state & 1):
+                # partners differ from the pivot at least as much; ties are taken from both sides
+                lo = np.searchsorted(apart, apart[i])
+                j = np.arange(lo, z - at)
+                slack = (100 - percent) / (100 + percent) * (size[i] + size[j])
+                ok = (j != i) & (np.minimum(size[j], size[i]) * 100 >= np.maximum(size[j], size[i]) * percent) & (apart[j] - apart[i] <= slack + 1e-6)
+                ok &= ~((state[j] >= 2) & (state[i] >= 2))
+                j = j[ok]
+                if len(j):
+                    out.append(np.stack((np.minimum(owner[j], owner[i]), np.maximum(owner[j], owner[i])), axis=1))
         pairs = np.unique(np.concatenate(out), axis=0)
         return {"a": pairs[:, 0], "b": pairs[:, 1]}
 
-    schema = "bucket int, code binary, owner binary, comp binary, size binary"
-    labelled = bodies.join(comps, bodies["key"] == comps["node"], "left").select("key", "body", F.coalesce("comp", "key").alias("comp"))
-    return group_tables(map_batches(labelled, post, schema), ["bucket"], merge, "a bigint, b bigint").distinct()
+    schema = "bucket int, code binary, owner binary, size binary, apart binary, state binary"
+    return group_tables(map_batches(apart, post, schema), ["bucket"], merge, "a bigint, b bigint").where("a <> b").distinct()
 
 
 def near_classes(docs: DataFrame, k: int = SHINGLE, percent: int = 85, match: int = MATCH, short: int = SHORT) -> DataFrame:
     """One row per input row: doc_id, n_shingles, component_id, kept, set_key, n_links.
 
-    n_links counts the confirmed links of the row's set with other sets.
+    n_links counts the confirmed links of the row's set with other sets; inside a long list, links between
+    members that both link with its pivot are not looked for.
     """
     spark = docs.sparkSession
     buckets = buckets_for(docs, 8 << 20)
@@ -314,20 +333,19 @@ def near_classes(docs: DataFrame, k: int = SHINGLE, percent: int = 85, match: in
         rows.where("n_shingles > 0").groupBy("key").agg(F.min("doc_id").alias("least_id"), F.max("n_shingles").alias("n_shingles"), F.min("sig").alias("sig")),
         "sets",
     )
-    counts = spark.sparkContext.broadcast(_sketch(sets))
+    counts = spark.sparkContext.broadcast(_sketch(sets, _coordinate_codes, "sig"))
     merged = stored(spark, _merge_lists(_posted(sets, counts, COORDS - match + 1, buckets), short), "lists")
-    pairs = merged.where("b is not null").distinct()
-    hot = merged.where("b is null").select(F.col("a").alias("key")).distinct()
-    likely = stored(spark, _screen(pairs, sets, match, percent), "likely")
-    wanted = likely.select(F.col("a").alias("key")).union(likely.select(F.col("b").alias("key"))).union(hot).distinct()
+    stars = stored(spark, merged.where("star").select("a", "b").distinct(), "stars")
+    likely = stored(spark, _screen(merged.where("not star").select("a", "b").distinct(), sets, match, percent), "likely")
+    ends = [f.select(F.col(c).alias("key")) for f in (likely, stars) for c in ("a", "b")]
+    wanted = ends[0].union(ends[1]).union(ends[2]).union(ends[3]).distinct()
     bodies = stored(spark, _sets_of(docs, wanted, k, sets), "bodies")
     links = stored(spark, _confirm(likely, bodies, percent), "links")
-    if hot.limit(1).count():
-        comps = components(spark, links)
-        among = bodies.join(hot, "key", "left_semi")
-        rest = _screen(_exact_pairs(among, comps, percent, buckets), sets, match, percent)
-        more = stored(spark, _confirm(rest, bodies, percent), "links")
-        links = links.union(more)
+    if stars.limit(1).count():
+        apart = stored(spark, _differences(stars, bodies, percent), "differences")
+        rest = stored(spark, _screen(_star_pairs(apart, percent, buckets), sets, match, percent), "likely")
+        more = _confirm(rest, bodies, percent).union(apart.where("linked").select("a", "b"))
+        links = stored(spark, links.union(more).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "links")
     comps = components(spark, links)
     degree = links.select(F.col("a").alias("node")).union(links.select(F.col("b").alias("node"))).groupBy("node").agg(F.count(F.lit(1)).alias("n_links"))
     named = comps.join(sets.select(F.col("key").alias("node"), "least_id"), "node")
