@@ -6,13 +6,22 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from farspread.llm import decontaminate, exact_dedup, minhash_join, mixing, suffix_dedup
+from farspread.llm import decontaminate, exact_dedup, language, minhash_join, mixing, quality, suffix_dedup, toxicity
 
 
 def _docs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
+def _labels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spark.read.parquet(f"{sf_dir}/labels.parquet")
+
+
+def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _docs(spark, sf_dir)
+    return toxicity.score(docs, toxicity.train(docs, _labels(spark, sf_dir)))
+
+
 def op3_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_classes(_docs(spark, sf_dir)).select("doc_id", "keep_id", "group_size", "kept", "text_sha256")
 
@@ -24,7 +33,16 @@ def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_minhash_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return minhash_join.near_classes(_docs(spark, sf_dir)).select("doc_id", "n_shingles", "component_id", "kept", "n_links")
+    return minhash_join.near_classes(_docs(spark, sf_dir)).select("doc_id", "n_shingles", "component_id", "kept")
+
+
+def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _docs(spark, sf_dir)
+    return quality.score(docs, quality.train(docs, _labels(spark, sf_dir)))
+
+
+def op8_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language.identify(_docs(spark, sf_dir)).select("doc_id", "held_out", "lang_pred", "score")
 
 
 def op6_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -36,9 +54,12 @@ def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_toxicity": op1_toxicity,
     "op3_exact_dedup": op3_exact_dedup,
     "op4_minhash_join": op4_minhash_join,
+    "op5_quality": op5_quality,
     "op6_mixing": op6_mixing,
+    "op8_language": op8_language,
     "op9_decontamination": op9_decontamination,
     "op10_suffix_dedup": op10_suffix_dedup,
 }
@@ -65,11 +86,10 @@ link AS (
   GROUP BY x.doc_id, y.doc_id, x.n, y.n HAVING 100 * count(*) >= 85 * (x.n + y.n - count(*))),
 edge AS (SELECT a, b FROM link UNION SELECT b, a FROM link),
 reach AS (SELECT rep AS a, rep AS b FROM same UNION SELECT reach.a, edge.b FROM reach JOIN edge ON reach.b = edge.a),
-comp AS (SELECT a AS rep, min(b) AS component_id FROM reach GROUP BY 1),
-deg AS (SELECT a AS rep, count(*) AS n_links FROM edge GROUP BY 1)
+comp AS (SELECT a AS rep, min(b) AS component_id FROM reach GROUP BY 1)
 SELECT w.doc_id, coalesce(n.n, 0) AS n_shingles, coalesce(comp.component_id, w.doc_id) AS component_id,
-       w.doc_id = coalesce(comp.component_id, w.doc_id) AS kept, coalesce(n_links, 0) AS n_links
-FROM w LEFT JOIN n USING (doc_id) LEFT JOIN same USING (doc_id) LEFT JOIN comp USING (rep) LEFT JOIN deg USING (rep)
+       w.doc_id = coalesce(comp.component_id, w.doc_id) AS kept
+FROM w LEFT JOIN n USING (doc_id) LEFT JOIN same USING (doc_id) LEFT JOIN comp USING (rep)
 """,
     "op9_decontamination": r"""
 WITH dw AS (

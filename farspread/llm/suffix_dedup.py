@@ -45,6 +45,8 @@ GRAM = 32
 #: Contexts of one k-gram in a batch from which on it is spread by context.
 HOT = 8
 HOT_MARK = 1 << 30
+#: Slabs (of about 1 MB) whose anchors are collapsed and sent together.
+FLUSH_SLABS = 12
 #: Bytes put into one suffix array, unless one anchor's strings are longer.
 ARRAY_BYTES = 1 << 18
 NULL_ID = -(1 << 63)
@@ -106,10 +108,17 @@ def _take(table: pa.Table, kinds: dict[str, np.dtype], prefix: str = "") -> dict
 def _find_anchors(docs: DataFrame, length: int, k: int, buckets: int) -> DataFrame:
     def run(batch: pa.RecordBatch):
         ids = batch.column("doc_id").fill_null(NULL_ID).to_numpy(zero_copy_only=False)
-        parts = []
+        parts: list[tuple] = []
         for lo, hi, buf, offs in slabs(batch.column("text")):
             row, h, c, a, z = anchors(buf, offs, length, k)
             parts.append((ids[lo + row], h, c, a - offs[row], z - a))
+            if len(parts) == FLUSH_SLABS:
+                yield collapse(parts)
+                parts = []
+        if parts:
+            yield collapse(parts)
+
+    def collapse(parts: list[tuple]) -> dict:
         doc, h, c, start, span = (np.concatenate(x) for x in zip(*parts))
         order = np.lexsort((start, doc, c, h))
         doc, h, c, start, span = doc[order], h[order], c[order], start[order], span[order]
@@ -126,7 +135,7 @@ def _find_anchors(docs: DataFrame, length: int, k: int, buckets: int) -> DataFra
         key[len(keep) - len(lone) :] = h[lone]
         start, span = start.astype(np.int32), span.astype(np.int32)
         marked = span | np.where(hot, HOT_MARK, 0).astype(np.int32)
-        yield _emit(
+        return _emit(
             (key % np.uint64(buckets)).astype(np.int64),
             {"h": h[keep], "c": c[keep], "doc": doc[keep], "start": start[keep], "span": marked[keep]},
             (id_hash(doc[gone]) % np.uint64(buckets)).astype(np.int64),
