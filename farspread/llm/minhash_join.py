@@ -1,8 +1,8 @@
 """Near-duplicate documents by a signature-coordinate inverted join.
 
 Every distinct shingle set gets a minhash signature of `coords` 32-bit values.  Two sets at the
-link threshold agree in so many coordinates that fewer than `match` agreements are five standard
-deviations away.  Sets are posted under (coordinate, value) pairs, rarest first: two sets with
+link threshold agree in so many coordinates that fewer than `match` agreements are more
+than five standard deviations away.  Sets are posted under (coordinate, value) pairs, rarest first: two sets with
 `match` agreements share one of their coords - match + 1 rarest pairs under any common order, so
 only that prefix is posted.  The order comes from a count sketch of fixed size, which any input
 fills.  Lists of a pair's value are merged bucket by bucket:
@@ -38,8 +38,9 @@ from farspread.llm.textkit import LOWER, NONSPACE, mix64, prefix_sums, shingle_h
 
 SHINGLE = 5
 COORDS = 64
-MATCH = 38
 SHORT = 48
+#: Standard deviations by which a pair at the threshold may fall short of its expected agreements.
+SIGMAS = 5.7
 #: Slots of the count sketch that orders coordinate values (256k counters, whatever the input).
 SKETCH = 1 << 18
 _RNG = np.random.Generator(np.random.PCG64(4711))
@@ -264,11 +265,16 @@ def _delta_codes(batch) -> np.ndarray:
     return mix64(np.concatenate(parts)) if parts else np.zeros(0, np.uint64)
 
 
-POSTINGS = {"code": np.uint64, "owner": np.int64, "size": np.int32, "apart": np.int32, "state": np.int8}
+POSTINGS = {"code": np.uint64, "owner": np.int64, "size": np.int32, "apart": np.int32, "rank": np.int32, "linked": np.int8}
 
 
 def _star_pairs(apart: DataFrame, percent: int, buckets: int) -> DataFrame:
-    """Pairs of members of one pivot that share a shingle of the rarest part of their differences."""
+    """Pairs of members of one pivot that share a shingle of the rarest part of their differences.
+
+    Two members need o = (D + E - slack) / 2 common shingles, slack being the most they may differ
+    in; in one order of all shingles the first common one then has rank D - o at most in the first
+    and E - o at most in the second.
+    """
     counts = apart.sparkSession.sparkContext.broadcast(_sketch(apart, _delta_codes, "a", "delta"))
 
     def post(batch: pa.RecordBatch):
@@ -286,8 +292,8 @@ def _star_pairs(apart: DataFrame, percent: int, buckets: int) -> DataFrame:
             out["owner"].append(np.full(len(code), owner))
             out["size"].append(np.full(len(code), size))
             out["apart"].append(np.full(len(code), n))
-            # the member that differs less from the pivot needs half that prefix only
-            out["state"].append(2 * linked + (np.arange(len(code)) <= int(slack / 2)))
+            out["rank"].append(np.arange(len(code)))
+            out["linked"].append(np.full(len(code), linked))
         cols = {n: np.concatenate(v).astype(POSTINGS[n]) for n, v in out.items()}
         yield scatter((cols["code"] % np.uint64(buckets)).astype(np.int64), cols)
 
@@ -300,26 +306,31 @@ def _star_pairs(apart: DataFrame, percent: int, buckets: int) -> DataFrame:
         ends = np.append(first[1:], len(code))
         out = [np.zeros((0, 2), np.int64)]
         for at, z in zip(first[ends - first > 1], ends[ends - first > 1]):
-            owner, size, apart, state = (x[n][at:z] for n in ("owner", "size", "apart", "state"))
-            size, apart = size.astype(np.int64), apart.astype(np.int64)
-            for i in np.flatnonzero(state & 1):
-                # partners differ from the pivot at least as much; ties are taken from both sides
-                lo = np.searchsorted(apart, apart[i])
-                j = np.arange(lo, z - at)
-                slack = (100 - percent) / (100 + percent) * (size[i] + size[j])
-                ok = (j != i) & (np.minimum(size[j], size[i]) * 100 >= np.maximum(size[j], size[i]) * percent) & (apart[j] - apart[i] <= slack + 1e-6)
-                ok &= ~((state[j] >= 2) & (state[i] >= 2))
-                j = j[ok]
-                if len(j):
-                    out.append(np.stack((np.minimum(owner[j], owner[i]), np.maximum(owner[j], owner[i])), axis=1))
+            owner, size, apart, rank, linked = (x[n][at:z].astype(np.int64) for n in ("owner", "size", "apart", "rank", "linked"))
+            for i in range(z - at - 1):
+                # the first shingle that two members share stands early enough in both of them
+                j = slice(i + 1, z - at)
+                slack = (100 - percent) / (100 + percent) * (size[i] + size[j]) + 1e-6
+                more = apart[j] - apart[i]
+                ok = (2 * rank[i] <= slack - more) & (2 * rank[j] <= slack + more) & ((linked[j] & linked[i]) == 0)
+                ok &= np.minimum(size[j], size[i]) * 100 >= np.maximum(size[j], size[i]) * percent
+                k = i + 1 + np.flatnonzero(ok)
+                if len(k):
+                    out.append(np.stack((np.minimum(owner[k], owner[i]), np.maximum(owner[k], owner[i])), axis=1))
         pairs = np.unique(np.concatenate(out), axis=0)
         return {"a": pairs[:, 0], "b": pairs[:, 1]}
 
-    schema = "bucket int, code binary, owner binary, size binary, apart binary, state binary"
+    schema = "bucket int, code binary, owner binary, size binary, apart binary, rank binary, linked binary"
     return group_tables(map_batches(apart, post, schema), ["bucket"], merge, "a bigint, b bigint").where("a <> b").distinct()
 
 
-def near_classes(docs: DataFrame, k: int = SHINGLE, percent: int = 85, match: int = MATCH, short: int = SHORT) -> DataFrame:
+def least_match(percent: int) -> int:
+    """Coordinates in which a pair at the threshold agrees, less SIGMAS standard deviations."""
+    t = percent / 100
+    return int(COORDS * t - SIGMAS * (COORDS * t * (1 - t)) ** 0.5)
+
+
+def near_classes(docs: DataFrame, k: int = SHINGLE, percent: int = 85, short: int = SHORT) -> DataFrame:
     """One row per input row: doc_id, n_shingles, component_id, kept, set_key, n_links.
 
     n_links counts the confirmed links of the row's set with other sets; inside a long list, links between
@@ -327,6 +338,7 @@ def near_classes(docs: DataFrame, k: int = SHINGLE, percent: int = 85, match: in
     """
     spark = docs.sparkSession
     buckets = buckets_for(docs, 8 << 20)
+    match = least_match(percent)
     rows = stored(spark, _described(docs, k), "signatures")
     sets = stored(
         spark,
