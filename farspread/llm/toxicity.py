@@ -35,6 +35,8 @@ from farspread.llm.textkit import ALNUM, LOWER, mix64, slabs, word_spans
 BUCKETS = 1 << 20
 #: Training documents that must have an n-gram before it counts.
 MIN_DOCS = 3
+#: Documents of each class in the first, whole-document round.
+FIRST_DOCS = 600
 DIM = 8
 TOP = 2
 GRAMS = (3, 4, 5)
@@ -115,40 +117,45 @@ class SubwordSoftmax:
         return 1.0 / (1.0 + np.exp(-x))
 
 
+def _collapsed(passage: np.ndarray, bucket: np.ndarray, weight: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(passage * BUCKETS + bucket, summed weight), sorted and each key once."""
+    key = passage.astype(np.int64) * BUCKETS + bucket
+    order = np.argsort(key, kind="stable")
+    key = key[order]
+    cut = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1]))) if len(key) else np.zeros(0, np.int64)
+    return key[cut], (np.add.reduceat(weight[order], cut) if len(cut) else np.zeros(0)).astype(np.float32)
+
+
 class _Bags:
     """Passages as weighted n-grams, with the two orders needed for sums by passage and by n-gram."""
 
-    def __init__(self, passage: np.ndarray, bucket: np.ndarray, weight: np.ndarray, passages: int) -> None:
-        key = passage.astype(np.int64) * BUCKETS + bucket
-        order = np.argsort(key, kind="stable")
-        key = key[order]
-        cut = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1]))) if len(key) else np.zeros(0, np.int64)
-        self.weight = np.add.reduceat(weight[order], cut) if len(cut) else np.zeros(0)
-        self.passage, bucket = key[cut] // BUCKETS, key[cut] % BUCKETS
-        self.used, self.column = np.unique(bucket, return_inverse=True)
+    def __init__(self, key: np.ndarray, weight: np.ndarray, passages: int) -> None:
+        self.weight = weight
+        self.passage, bucket = (key // BUCKETS).astype(np.int32), (key % BUCKETS).astype(np.int32)
+        self.used, column = np.unique(bucket, return_inverse=True)
+        self.column = column.astype(np.int32)
         self.passages = passages
-        self.by_column = np.argsort(self.column, kind="stable")
+        self.by_column = np.argsort(self.column, kind="stable").astype(np.int32)
         self.first_column = np.searchsorted(self.column[self.by_column], np.arange(len(self.used)))
         self.has = np.unique(self.passage)
         self.first_passage = np.searchsorted(self.passage, self.has)
 
     def embed(self, table: np.ndarray) -> np.ndarray:
         out = np.zeros((self.passages, table.shape[1]), np.float32)
-        out[self.has] = np.add.reduceat(table[self.column] * self.weight[:, None].astype(np.float32), self.first_passage, axis=0)
+        out[self.has] = np.add.reduceat(table[self.column] * self.weight[:, None], self.first_passage, axis=0)
         return out
 
     def back(self, gradient: np.ndarray) -> np.ndarray:
-        part = gradient[self.passage[self.by_column]] * self.weight[self.by_column, None].astype(np.float32)
+        part = gradient[self.passage[self.by_column]] * self.weight[self.by_column, None]
         return np.add.reduceat(part, self.first_column, axis=0)
 
 
 def _bags(text_bytes: list[np.ndarray], chosen: np.ndarray | None) -> _Bags:
     """All words of each text, or only its chosen words."""
-    passage, bucket, weight = [], [], []
+    keys, weights = [], []
     for lo in range(0, len(text_bytes), 64):
         part = text_bytes[lo : lo + 64]
-        offs = np.concatenate(([0], np.cumsum([len(x) for x in part])))
-        b, owner, words, first = subwords(np.concatenate(part), offs)
+        b, owner, words, first = subwords(*_joined(part))
         row = np.repeat(np.arange(len(part)), np.diff(first))
         count = np.maximum(np.diff(first), 1)
         grams = np.bincount(owner, minlength=words)
@@ -160,10 +167,25 @@ def _bags(text_bytes: list[np.ndarray], chosen: np.ndarray | None) -> _Bags:
             b, owner = b[keep], owner[keep]
             count = np.full(len(part), TOP)
         r = row[owner]
-        passage.append(lo + r)
-        bucket.append(b)
-        weight.append(1.0 / (grams[owner] * count[r]))
-    return _Bags(np.concatenate(passage), np.concatenate(bucket), np.concatenate(weight), len(text_bytes))
+        k, w = _collapsed(lo + r, b, 1.0 / (grams[owner] * count[r]))
+        keys.append(k)
+        weights.append(w)
+    return _Bags(np.concatenate(keys), np.concatenate(weights), len(text_bytes))
+
+
+def _joined(part: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    return np.concatenate(part), np.concatenate(([0], np.cumsum([len(x) for x in part])))
+
+
+def _document_counts(raw: list[np.ndarray]) -> np.ndarray:
+    """Number of texts that have each n-gram."""
+    out = np.zeros(BUCKETS, np.int32)
+    for lo in range(0, len(raw), 64):
+        b, owner, _, first = subwords(*_joined(raw[lo : lo + 64]))
+        row = np.repeat(np.arange(len(first) - 1), np.diff(first))
+        key, _ = _collapsed(row[owner], b, np.zeros(len(b)))
+        out += np.bincount(key % BUCKETS, minlength=BUCKETS).astype(np.int32)
+    return out
 
 
 def fit(texts: list[str], y: np.ndarray, rounds: int = 3, steps: tuple[int, int] = (40, 40), rate: float = 0.05, decay: float = 1e-5, seed: int = 7, prior: float = 0.5) -> SubwordSoftmax:
@@ -174,17 +196,21 @@ def fit(texts: list[str], y: np.ndarray, rounds: int = 3, steps: tuple[int, int]
         return model
     raw = [np.frombuffer(t.encode(), np.uint8) for t in texts]
     rng = np.random.Generator(np.random.PCG64(seed))
-    table = rng.normal(0, 0.1, (BUCKETS, DIM)).astype(np.float32)
+    table = rng.standard_normal((BUCKETS, DIM), dtype=np.float32) * np.float32(0.1)
     soft = np.zeros((DIM, 2), np.float32)
     soft[:, 1] = rng.normal(0, 0.5, DIM)
     bias = np.zeros(2, np.float32)
     target = np.stack((1 - y, y), axis=1).astype(np.float32)
-    share = target / (2 * target.sum(axis=0, keepdims=True))
-    cost = share.sum(axis=1, keepdims=True)
     scale = 20.0
     chosen = None
+    known = _document_counts(raw) >= MIN_DOCS
+    # whole documents are only the start: some of each class are enough
+    start = np.sort(np.concatenate([np.flatnonzero(y == v)[:FIRST_DOCS] for v in (0, 1)]))
     for r in range(rounds + 1):
-        bags = _bags(raw, chosen)
+        use = start if r == 0 else np.arange(len(raw))
+        bags = _bags([raw[i] for i in use], chosen)
+        aim = target[use]
+        cost = (aim / (2 * aim.sum(axis=0, keepdims=True))).sum(axis=1, keepdims=True)
         own = table[bags.used]
         params = [own, soft, bias]
         moments = [(np.zeros_like(p), np.zeros_like(p)) for p in params]
@@ -194,7 +220,7 @@ def fit(texts: list[str], y: np.ndarray, rounds: int = 3, steps: tuple[int, int]
             logit -= logit.max(axis=1, keepdims=True)
             prob = np.exp(logit)
             prob /= prob.sum(axis=1, keepdims=True)
-            err = (prob - target) * cost
+            err = (prob - aim) * cost
             grads = [bags.back(scale * (err @ params[1].T)) + decay * params[0], scale * (hidden.T @ err) + decay * params[1], err.sum(axis=0)]
             for k, (p, g) in enumerate(zip(params, grads)):
                 m, v = moments[k]
@@ -205,15 +231,12 @@ def fit(texts: list[str], y: np.ndarray, rounds: int = 3, steps: tuple[int, int]
         soft, bias = params[1], params[2]
         model.gram = (scale * (table @ (soft[:, 1] - soft[:, 0]))).astype(np.float32)
         # n-grams of too few training documents keep no opinion
-        if r == 0:
-            known = np.zeros(BUCKETS, bool)
-            known[bags.used] = np.bincount(bags.column, minlength=len(bags.used)) >= MIN_DOCS
         model.gram[~known] = 0.0
         model.bias = float(bias[1] - bias[0])
         value, chosen = np.empty(len(raw)), np.empty((len(raw), TOP), np.int64)
         for lo in range(0, len(raw), 64):
             part = raw[lo : lo + 64]
-            value[lo : lo + 64], chosen[lo : lo + 64] = model.worst(np.concatenate(part), np.concatenate(([0], np.cumsum([len(x) for x in part]))))
+            value[lo : lo + 64], chosen[lo : lo + 64] = model.worst(*_joined(part))
     # logistic calibration of the worst-passage value, classes weighted by how often they occur
     cost = np.where(y == 1, prior / max(y.sum(), 1), (1 - prior) / max((1 - y).sum(), 1))
     centre, spread = value.mean(), value.std() + 1e-9
