@@ -361,18 +361,13 @@ def merged(start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 RESULT = "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string, spans array<struct<start:bigint,stop:bigint>>, kept_text string"
 
 
-def repeated_bytes(docs: DataFrame, length: int = LENGTH, k: int = GRAM, with_text: bool = False) -> DataFrame:
-    """Per document row: doc_id, n_bytes, n_removed, n_spans, kept_sha256, spans, kept_text.
+def remove_covered(docs: DataFrame, covers: DataFrame, buckets: int, with_text: bool = False, least_run: int = 0) -> DataFrame:
+    """Take covered byte intervals out of documents; runs shorter than least_run stay.
 
-    kept_text (bytes that do not decode are replaced) is null unless asked for.
+    Only documents that may have an interval (by a filter of fixed size) are shuffled.
     """
     spark = docs.sparkSession
-    buckets = buckets_for(docs, 4 << 20)
-    marks = stored(spark, _meet_anchors(_find_anchors(docs, length, k, buckets), buckets), "marks")
     share = spark.sparkContext.broadcast
-    texts = _texts(docs, share(_ids_in(marks, "doc")), buckets, True)
-    settled = stored(spark, _settle(_cut(marks.select("bucket", "h", "doc", "start", "span"), texts, buckets), length, buckets), "covers")
-    covers = marks.where("c_doc is not null").select("bucket", "c_doc", "c_start", "c_span").unionByName(settled)
     bits = share(_ids_in(covers, "c_doc"))
 
     def apply(rows: pa.Table, table: pa.Table) -> dict:
@@ -386,7 +381,8 @@ def repeated_bytes(docs: DataFrame, length: int = LENGTH, k: int = GRAM, with_te
             raw = text.as_py().encode()
             a, z = merged(start[lo[i] : hi[i]], end[lo[i] : hi[i]])
             a, z = np.minimum(a, len(raw)), np.minimum(z, len(raw))
-            a, z = a[z > a], z[z > a]
+            wide = z - a > max(least_run - 1, 0)
+            a, z = a[wide], z[wide]
             edge = [0, *np.stack((a, z), axis=1).reshape(-1).tolist(), len(raw)]
             left = b"".join(raw[edge[j] : edge[j + 1]] for j in range(0, len(edge), 2))
             out["n_bytes"].append(len(raw))
@@ -417,3 +413,18 @@ def repeated_bytes(docs: DataFrame, length: int = LENGTH, k: int = GRAM, with_te
     whole = F.coalesce("text", F.lit(""))
     digested = pick(docs, "doc_id", "text").select("doc_id", whole.alias("text") if with_text else F.lit(None).cast("string").alias("text"), F.octet_length(whole).cast("bigint").alias("n_bytes"), F.sha2(whole, 256).alias("sha"))
     return touched.unionByName(map_batches(digested, clean, RESULT))
+
+
+def repeated_bytes(docs: DataFrame, length: int = LENGTH, k: int = GRAM, with_text: bool = False) -> DataFrame:
+    """Per document row: doc_id, n_bytes, n_removed, n_spans, kept_sha256, spans, kept_text.
+
+    kept_text (bytes that do not decode are replaced) is null unless asked for.
+    """
+    spark = docs.sparkSession
+    buckets = buckets_for(docs, 4 << 20)
+    marks = stored(spark, _meet_anchors(_find_anchors(docs, length, k, buckets), buckets), "marks")
+    share = spark.sparkContext.broadcast
+    texts = _texts(docs, share(_ids_in(marks, "doc")), buckets, True)
+    settled = stored(spark, _settle(_cut(marks.select("bucket", "h", "doc", "start", "span"), texts, buckets), length, buckets), "covers")
+    covers = marks.where("c_doc is not null").select("bucket", "c_doc", "c_start", "c_span").unionByName(settled)
+    return remove_covered(docs, covers, buckets, with_text)
