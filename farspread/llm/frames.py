@@ -147,25 +147,34 @@ def stored(spark: SparkSession, frame: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(frame.schema).parquet(path)
 
 
-def components(spark: SparkSession, edges: DataFrame, a: str = "a", b: str = "b", rounds: int = 60) -> DataFrame:
+def components(spark: SparkSession, edges: DataFrame, a: str = "a", b: str = "b", rounds: int = 40) -> DataFrame:
     """Connected components of an undirected edge table: (node, comp), comp = smallest node.
 
-    Every round lowers each node's label to the smallest label around it and then follows the
-    label's own label; labels are aggregated with map-side combine, so a node with very many
-    edges needs no group in memory.  Each round is written to the shared folder.
+    Each round points every node at its smallest neighbour (an aggregate that combines map-side, so
+    a node with very many edges needs no group in memory), follows the pointers to their roots by
+    doubling, and contracts the edges to the roots; few edges are left after the first round.
+    Every table between rounds is written to the shared folder.
     """
-    edges = edges.select(F.col(a).alias("u"), F.col(b).alias("v")).where("u <> v")
-    both = stored(spark, edges.union(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))).distinct(), "edges")
-    labels = both.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("near")).select("node", F.least("node", "near").alias("comp"))
-    labels = stored(spark, labels, "labels")
+    edges = stored(spark, edges.select(F.least(a, b).alias("u"), F.greatest(a, b).alias("v")).where("u <> v").distinct(), "edges")
+    labels = None
     for _ in range(rounds):
-        near = both.join(labels, both["v"] == labels["node"]).groupBy("u").agg(F.min("comp").alias("near"))
-        lower = labels.join(near, labels["node"] == near["u"]).select("node", F.col("comp").alias("old"), F.least("comp", "near").alias("low"))
-        jump = labels.select(F.col("node").alias("at"), F.col("comp").alias("next"))
-        moved = lower.join(jump, lower["low"] == jump["at"], "left").select("node", "old", F.least("low", F.coalesce("next", "low")).alias("comp"))
-        moved = stored(spark, moved, "labels")
-        changed = moved.where("old <> comp").limit(1).count()
-        labels = moved.select("node", "comp")
-        if not changed:
+        both = edges.union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
+        roots = stored(spark, both.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("near")).select("node", F.least("node", "near").alias("comp")), "roots")
+        while True:
+            jump = roots.select(F.col("node").alias("at"), F.col("comp").alias("next"))
+            moved = stored(spark, roots.join(jump, roots["comp"] == jump["at"]).select("node", F.col("next").alias("comp"), (F.col("next") < F.col("comp")).alias("moved")), "roots")
+            roots = moved.select("node", "comp")
+            if not moved.where("moved").limit(1).count():
+                break
+        if labels is None:
+            labels = roots
+        else:
+            up = roots.select(F.col("node").alias("at"), F.col("comp").alias("next"))
+            labels = stored(spark, labels.join(up, labels["comp"] == up["at"], "left").select("node", F.coalesce("next", "comp").alias("comp")), "labels")
+        at = roots.select(F.col("node").alias("at"), F.col("comp").alias("root"))
+        left = edges.join(at, edges["u"] == at["at"]).select(F.col("root").alias("p"), "v")
+        both_ends = left.join(at, left["v"] == at["at"]).select("p", F.col("root").alias("q")).where("p <> q")
+        edges = stored(spark, both_ends.select(F.least("p", "q").alias("u"), F.greatest("p", "q").alias("v")).distinct(), "edges")
+        if not edges.limit(1).count():
             return labels
     raise RuntimeError("components did not settle; raise rounds")
