@@ -7,14 +7,15 @@ than five standard deviations away.  Sets are posted under (coordinate, value) p
 only that prefix is posted.  The order comes from a count sketch of fixed size, which any input
 fills.  Lists of a pair's value are merged bucket by bucket:
 
-*  a list of up to `short` sets gives its pairs;
+*  a list of up to `short` sets gives the pairs of its first set, and its other pairs where those
+   have left two members in different components;
 *  a longer list (a template, a large group of near copies) gives no pairs of its own.  Its members
    are compared with its first set, the pivot.  Two members that both link with the pivot are in
    one component already.  For any other pair at the threshold, of sizes n and m and differing from
    the pivot in D and E shingles, the two differences must share at least
    (D + E - (n + m) * (1 - t) / (1 + t)) / 2 shingles, which is positive; so each member posts only
    the rarest part of its difference (a prefix filter again), and near copies that were edited in
-   different places never meet.
+   different places never meet.  Members that are in one component by then are not paired.
 
 Candidate pairs are screened by counting all signature agreements and then confirmed on the full
 64-bit shingle sets.  Components of the confirmed links are found by label propagation in tables.
@@ -159,26 +160,31 @@ def _lists(code: np.ndarray, owner: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     return owner, first, np.diff(np.append(first, len(code)))
 
 
+#: What a pair of a list is: its first set with a member (short or long list), or two other members of a short list.
+SPOKE, STAR, RIM = 0, 1, 2
+
+
 def _merge_lists(posted: DataFrame, short: int) -> DataFrame:
-    """Pairs (a, b) of each bucket's short lists, and (pivot, member) pairs of its long ones (star)."""
+    """(a, b, kind) pairs of each bucket's lists; long lists have pairs with their first set only."""
 
     def run(table: pa.Table) -> dict:
         code = np.frombuffer(b"".join(table["code"].to_pylist()), np.uint64)
         owner = np.frombuffer(b"".join(table["owner"].to_pylist()), np.int64)
         owner, first, n = _lists(code, owner)
-        left, right = [], []
-        for size in np.unique(n[(n > 1) & (n <= short)]):
+        found: list[list[np.ndarray]] = [[np.zeros((0, 2), np.int64)] for _ in range(3)]
+        for size in np.unique(n[n > 1]):
             at = first[n == size]
-            i, j = np.triu_indices(int(size), 1)
-            left.append(owner[(at[:, None] + i[None, :]).reshape(-1)])
-            right.append(owner[(at[:, None] + j[None, :]).reshape(-1)])
-        pairs = np.stack([np.concatenate(x) if x else np.zeros(0, np.int64) for x in (left, right)], axis=1)
-        stars = [np.stack((np.full(size - 1, owner[at]), owner[at + 1 : at + size]), axis=1) for at, size in zip(first[n > short], n[n > short])]
-        pairs, star = np.unique(pairs, axis=0), np.unique(np.concatenate([np.zeros((0, 2), np.int64), *stars]), axis=0)
-        both = np.concatenate((pairs, star))
-        return {"a": both[:, 0], "b": both[:, 1], "star": np.arange(len(both)) >= len(pairs)}
+            members = owner[at[:, None] + np.arange(size)[None, :]]
+            lead = np.stack((np.repeat(members[:, 0], size - 1), members[:, 1:].reshape(-1)), axis=1)
+            found[STAR if size > short else SPOKE].append(lead)
+            if 2 < size <= short:
+                i, j = np.triu_indices(int(size) - 1, 1)
+                found[RIM].append(np.stack((members[:, 1 + i].reshape(-1), members[:, 1 + j].reshape(-1)), axis=1))
+        pairs = [np.unique(np.concatenate(f), axis=0) for f in found]
+        every = np.concatenate(pairs)
+        return {"a": every[:, 0], "b": every[:, 1], "kind": np.repeat(np.arange(3, dtype=np.int32), [len(p) for p in pairs])}
 
-    return group_tables(posted, ["bucket"], run, "a bigint, b bigint, star boolean")
+    return group_tables(posted, ["bucket"], run, "a bigint, b bigint, kind int")
 
 
 def _screen(pairs: DataFrame, sets: DataFrame, match: int, percent: int) -> DataFrame:
@@ -265,11 +271,14 @@ def _delta_codes(batch) -> np.ndarray:
     return mix64(np.concatenate(parts)) if parts else np.zeros(0, np.uint64)
 
 
-POSTINGS = {"code": np.uint64, "owner": np.int64, "size": np.int32, "apart": np.int32, "rank": np.int32, "linked": np.int8}
+POSTINGS = {"code": np.uint64, "owner": np.int64, "comp": np.int64, "size": np.int32, "apart": np.int32, "rank": np.int32}
+#: Pairs held before repeats among them are dropped.
+HELD = 1 << 20
 
 
 def _star_pairs(apart: DataFrame, percent: int, buckets: int) -> DataFrame:
-    """Pairs of members of one pivot that share a shingle of the rarest part of their differences.
+    """Pairs of members of one pivot, in different components so far, that share a shingle of the
+    rarest part of their differences.
 
     Two members need o = (D + E - slack) / 2 common shingles, slack being the most they may differ
     in; in one order of all shingles the first common one then has rank D - o at most in the first
@@ -281,7 +290,7 @@ def _star_pairs(apart: DataFrame, percent: int, buckets: int) -> DataFrame:
         out = {n: [] for n in POSTINGS}
         codes = _delta_codes(batch)
         at = 0
-        for owner, linked, size, delta in zip(*(batch.column(n).to_pylist() for n in ("b", "linked", "size", "delta"))):
+        for owner, comp, size, delta in zip(*(batch.column(n).to_pylist() for n in ("b", "comp", "size", "delta"))):
             n = len(delta) // 8
             code = codes[at : at + n]
             at += n
@@ -293,7 +302,7 @@ def _star_pairs(apart: DataFrame, percent: int, buckets: int) -> DataFrame:
             out["size"].append(np.full(len(code), size))
             out["apart"].append(np.full(len(code), n))
             out["rank"].append(np.arange(len(code)))
-            out["linked"].append(np.full(len(code), linked))
+            out["comp"].append(np.full(len(code), comp))
         cols = {n: np.concatenate(v).astype(POSTINGS[n]) for n, v in out.items()}
         yield scatter((cols["code"] % np.uint64(buckets)).astype(np.int64), cols)
 
@@ -304,23 +313,29 @@ def _star_pairs(apart: DataFrame, percent: int, buckets: int) -> DataFrame:
         code = x["code"]
         first = np.flatnonzero(np.concatenate(([True], code[1:] != code[:-1]))) if len(code) else np.zeros(0, np.int64)
         ends = np.append(first[1:], len(code))
-        out = [np.zeros((0, 2), np.int64)]
+        out, held = [np.zeros((0, 2), np.int64)], 0
         for at, z in zip(first[ends - first > 1], ends[ends - first > 1]):
-            owner, size, apart, rank, linked = (x[n][at:z].astype(np.int64) for n in ("owner", "size", "apart", "rank", "linked"))
+            owner, comp, size, apart, rank = (x[n][at:z].astype(np.int64) for n in ("owner", "comp", "size", "apart", "rank"))
+            if (comp == comp[0]).all():
+                continue
             for i in range(z - at - 1):
                 # the first shingle that two members share stands early enough in both of them
                 j = slice(i + 1, z - at)
                 slack = (100 - percent) / (100 + percent) * (size[i] + size[j]) + 1e-6
                 more = apart[j] - apart[i]
-                ok = (2 * rank[i] <= slack - more) & (2 * rank[j] <= slack + more) & ((linked[j] & linked[i]) == 0)
+                ok = (2 * rank[i] <= slack - more) & (2 * rank[j] <= slack + more) & (comp[j] != comp[i])
                 ok &= np.minimum(size[j], size[i]) * 100 >= np.maximum(size[j], size[i]) * percent
                 k = i + 1 + np.flatnonzero(ok)
                 if len(k):
                     out.append(np.stack((np.minimum(owner[k], owner[i]), np.maximum(owner[k], owner[i])), axis=1))
+                    held += len(k)
+                    if held > HELD:
+                        out = [np.unique(np.concatenate(out), axis=0)]
+                        held = 0
         pairs = np.unique(np.concatenate(out), axis=0)
         return {"a": pairs[:, 0], "b": pairs[:, 1]}
 
-    schema = "bucket int, code binary, owner binary, size binary, apart binary, rank binary, linked binary"
+    schema = "bucket int, code binary, owner binary, comp binary, size binary, apart binary, rank binary"
     return group_tables(map_batches(apart, post, schema), ["bucket"], merge, "a bigint, b bigint").where("a <> b").distinct()
 
 
@@ -331,11 +346,7 @@ def least_match(percent: int) -> int:
 
 
 def near_classes(docs: DataFrame, k: int = SHINGLE, percent: int = 85, short: int = SHORT) -> DataFrame:
-    """One row per input row: doc_id, n_shingles, component_id, kept, set_key, n_links.
-
-    n_links counts the confirmed links of the row's set with other sets; inside a long list, links between
-    members that both link with its pivot are not looked for.
-    """
+    """One row per input row: doc_id, n_shingles, component_id, kept, set_key."""
     spark = docs.sparkSession
     buckets = buckets_for(docs, 8 << 20)
     match = least_match(percent)
@@ -347,27 +358,31 @@ def near_classes(docs: DataFrame, k: int = SHINGLE, percent: int = 85, short: in
     )
     counts = spark.sparkContext.broadcast(_sketch(sets, _coordinate_codes, "sig"))
     merged = stored(spark, _merge_lists(_posted(sets, counts, COORDS - match + 1, buckets), short), "lists")
-    stars = stored(spark, merged.where("star").select("a", "b").distinct(), "stars")
-    likely = stored(spark, _screen(merged.where("not star").select("a", "b").distinct(), sets, match, percent), "likely")
-    ends = [f.select(F.col(c).alias("key")) for f in (likely, stars) for c in ("a", "b")]
-    wanted = ends[0].union(ends[1]).union(ends[2]).union(ends[3]).distinct()
+    of = lambda kind: merged.where(F.col("kind") == kind).select("a", "b").distinct()
+    stars = stored(spark, of(STAR), "stars")
+    spokes = stored(spark, _screen(of(SPOKE), sets, match, percent), "spokes")
+    rims = stored(spark, _screen(of(RIM), sets, match, percent), "rims")
+    wanted = spokes.select("a", "b").union(rims.select("a", "b")).union(stars).select(F.explode(F.array("a", "b")).alias("key")).distinct()
     bodies = stored(spark, _sets_of(docs, wanted, k, sets), "bodies")
-    links = stored(spark, _confirm(likely, bodies, percent), "links")
-    if stars.limit(1).count():
-        apart = stored(spark, _differences(stars, bodies, percent), "differences")
-        rest = stored(spark, _screen(_star_pairs(apart, percent, buckets), sets, match, percent), "likely")
-        more = _confirm(rest, bodies, percent).union(apart.where("linked").select("a", "b"))
-        links = stored(spark, links.union(more).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "links")
+    apart = stored(spark, _differences(stars, bodies, percent), "differences")
+    links = stored(spark, _confirm(spokes, bodies, percent).union(apart.where("linked").select("a", "b")), "links")
+    # whatever these links have joined needs no further pair
+    comps = components(spark, links)
+    at = lambda c: comps.select(F.col("node").alias(f"at_{c}"), F.col("comp").alias(f"comp_{c}"))
+    named = rims.join(at("a"), F.col("a") == F.col("at_a"), "left").join(at("b"), F.col("b") == F.col("at_b"), "left")
+    open_rims = named.where(F.coalesce("comp_a", "a") != F.coalesce("comp_b", "b")).select("a", "b")
+    labelled = apart.join(at("b"), F.col("b") == F.col("at_b"), "left").select("a", "b", "size", "delta", F.coalesce("comp_b", "b").alias("comp"))
+    open_stars = _screen(_star_pairs(stored(spark, labelled, "differences"), percent, buckets), sets, match, percent).select("a", "b")
+    links = links.union(stored(spark, _confirm(open_rims.union(open_stars).distinct(), bodies, percent), "links"))
     comps = components(spark, links)
-    degree = links.select(F.col("a").alias("node")).union(links.select(F.col("b").alias("node"))).groupBy("node").agg(F.count(F.lit(1)).alias("n_links"))
     named = comps.join(sets.select(F.col("key").alias("node"), "least_id"), "node")
     head = named.groupBy("comp").agg(F.min("least_id").alias("component_id"))
-    label = named.join(head, "comp").join(degree, "node", "left").select(F.col("node").alias("key"), "component_id", "n_links")
-    label = stored(spark, sets.join(label, "key", "left").select("key", F.coalesce("component_id", "least_id").alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links")), "classes")
+    label = named.join(head, "comp").select(F.col("node").alias("key"), "component_id")
+    label = stored(spark, sets.join(label, "key", "left").select("key", F.coalesce("component_id", "least_id").alias("component_id")), "classes")
     linked = rows.where("n_shingles > 0").select("doc_id", "n_shingles", "key").join(label, "key")
-    alone = rows.where("n_shingles = 0").select("key", "doc_id", "n_shingles", F.col("doc_id").alias("component_id"), F.lit(0).cast("bigint").alias("n_links"))
-    out = linked.select("key", "doc_id", "n_shingles", "component_id", "n_links").union(alone)
-    return out.select("doc_id", "n_shingles", "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"), F.col("key").alias("set_key"), "n_links")
+    alone = rows.where("n_shingles = 0").select("key", "doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
+    out = linked.select("key", "doc_id", "n_shingles", "component_id").union(alone)
+    return out.select("doc_id", "n_shingles", "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"), F.col("key").alias("set_key"))
 
 
 def drop_near_copies(docs: DataFrame, **options) -> DataFrame:
