@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+import ctypes
+import ctypes.util
 from collections.abc import Callable, Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -16,6 +19,20 @@ FILTER_BITS = 1 << 25
 _BLOCK = 1 << 15
 
 
+def give_back() -> None:
+    """Return freed memory to the system: Python workers are reused, and what one keeps others lack."""
+    pa.default_memory_pool().release_unused()
+    if (libc := _libc()) is not None:
+        libc.malloc_trim(0)
+
+
+@lru_cache(maxsize=1)
+def _libc():
+    name = ctypes.util.find_library("c")
+    libc = ctypes.CDLL(name) if name else None
+    return libc if hasattr(libc, "malloc_trim") else None
+
+
 def plan_bytes(frame: DataFrame) -> int:
     """The optimizer's size estimate of a frame, taken from file sizes without running a job."""
     return int(str(frame._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
@@ -45,6 +62,9 @@ def map_batches(frame: DataFrame, fn: Callable[[pa.RecordBatch], Iterator[dict]]
                 if batch.num_rows:
                     for out in fn(batch):
                         yield pa.RecordBatch.from_arrays([_array(out[f.name], f.type) for f in arrow], schema=arrow)
+                        del out
+                    del batch
+                    give_back()
 
     return frame.mapInArrow(run, schema)
 
@@ -59,7 +79,11 @@ def group_tables(frame: DataFrame, keys: list[str], fn: Callable[[pa.Table], dic
     def run(table: pa.Table) -> pa.Table:
         with np.errstate(over="ignore"):
             out = fn(table)
-            return pa.Table.from_arrays([_array(out[f.name], f.type) for f in arrow], schema=arrow)
+            done = pa.Table.from_arrays([_array(out[f.name], f.type) for f in arrow], schema=arrow)
+            del out
+            if table.nbytes > 1 << 20:
+                give_back()
+            return done
 
     return frame.groupBy(*keys).applyInArrow(run, schema)
 

@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from farspread.llm.frames import buckets_for, gather, group_tables, id_hash, map_batches, membership, passes, pick, scatter, stored
+from farspread.llm.frames import buckets_for, gather, give_back, group_tables, id_hash, map_batches, membership, passes, pick, scatter, stored
 from farspread.llm.suffix_groups import equal_windows, suffix_array
 from farspread.llm.textkit import mix64, prefix_sums, slabs, sliding_min, span_hash
 
@@ -202,7 +202,10 @@ def _cogroup(left: DataFrame, right: DataFrame, fn, schema: str) -> DataFrame:
     def run(a: pa.Table, b: pa.Table) -> pa.Table:
         with np.errstate(over="ignore"):
             out = fn(a, b) if a.num_rows else {f.name: [] for f in arrow}
-            return pa.Table.from_arrays([_array(out[f.name], f.type) for f in arrow], schema=arrow)
+            done = pa.Table.from_arrays([_array(out[f.name], f.type) for f in arrow], schema=arrow)
+            del out
+            give_back()
+            return done
 
     return left.groupBy("bucket").cogroup(right.groupBy("bucket")).applyInArrow(run, schema)
 
