@@ -66,7 +66,7 @@ class ContextTrees:
             ok = kept[at] == grams[l][3] // m if len(kept) else np.zeros(len(at), bool)
             np.add.at(four, (at[ok], (grams[l][3] % m)[ok]), 1)
             self.bits[m * m :, :, k] = self._refine(length[kept % (m * m)], four)
-        self.bits = self.bits.reshape(-1, len(self.languages))
+        self.bits = self.bits.reshape((m * m + len(kept)) * m, len(self.languages))
 
     def _grams(self, texts: list[bytes]) -> list[np.ndarray]:
         out: list[list[np.ndarray]] = [[], [], [], []]
