@@ -129,7 +129,7 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (1.0, 2.0, 3.0), most: flo
         if all(row[5] <= 1 for row in plan):
             break
         # at most three units of each block are left, so the next level needs that many fewer blocks
-        plan = [(*row[:5], max(1, -(-3 * row[5] // block_rows)) if row[5] > 1 else 0) for row in plan]
+        plan = [(*row[:5], max(1, min(row[5] // 2, -(-3 * row[5] // block_rows))) if row[5] > 1 else 0) for row in plan]
         again = spark.createDataFrame([(row[0], row[5]) for row in plan], "src string, next bigint")
         units = left.join(F.broadcast(again), left["source"].eqNullSafe(again["src"])).drop("src", "blocks").withColumnRenamed("next", "blocks")
         level += 1
