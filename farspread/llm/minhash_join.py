@@ -367,13 +367,16 @@ def near_classes(docs: DataFrame, k: int = SHINGLE, percent: int = 85, short: in
     apart = stored(spark, _differences(stars, bodies, percent), "differences")
     links = stored(spark, _confirm(spokes, bodies, percent).union(apart.where("linked").select("a", "b")), "links")
     # whatever these links have joined needs no further pair
+    at = lambda comps, c: comps.select(F.col("node").alias(f"at_{c}"), F.col("comp").alias(f"comp_{c}"))
     comps = components(spark, links)
-    at = lambda c: comps.select(F.col("node").alias(f"at_{c}"), F.col("comp").alias(f"comp_{c}"))
-    named = rims.join(at("a"), F.col("a") == F.col("at_a"), "left").join(at("b"), F.col("b") == F.col("at_b"), "left")
+    named = rims.join(at(comps, "a"), F.col("a") == F.col("at_a"), "left").join(at(comps, "b"), F.col("b") == F.col("at_b"), "left")
     open_rims = named.where(F.coalesce("comp_a", "a") != F.coalesce("comp_b", "b")).select("a", "b")
-    labelled = apart.join(at("b"), F.col("b") == F.col("at_b"), "left").select("a", "b", "size", "delta", F.coalesce("comp_b", "b").alias("comp"))
-    open_stars = _screen(_star_pairs(stored(spark, labelled, "differences"), percent, buckets), sets, match, percent).select("a", "b")
-    links = links.union(stored(spark, _confirm(open_rims.union(open_stars).distinct(), bodies, percent), "links"))
+    links = stored(spark, links.union(_confirm(open_rims, bodies, percent)), "links")
+    if stars.limit(1).count():
+        comps = components(spark, links)
+        labelled = apart.join(at(comps, "b"), F.col("b") == F.col("at_b"), "left").select("a", "b", "size", "delta", F.coalesce("comp_b", "b").alias("comp"))
+        open_stars = _screen(_star_pairs(stored(spark, labelled, "differences"), percent, buckets), sets, match, percent)
+        links = stored(spark, links.union(_confirm(open_stars, bodies, percent)), "links")
     comps = components(spark, links)
     named = comps.join(sets.select(F.col("key").alias("node"), "least_id"), "node")
     head = named.groupBy("comp").agg(F.min("least_id").alias("component_id"))
