@@ -72,6 +72,29 @@ def _by_pick(one: Callable[[np.ndarray, np.ndarray], np.ndarray]) -> Block:
     return block
 
 
+def _by_axis(part: Callable[[np.ndarray, np.ndarray], np.ndarray], combine: Callable) -> Block:
+    """A block kernel that goes through the coordinates: long contiguous rows, no small inner axis."""
+
+    def block(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        if not len(a) or not len(b):
+            return np.zeros((len(a), len(b)), np.int64)
+        out = part(a[:, 0][:, None], b[:, 0][None, :])
+        for k in range(1, a.shape[1]):
+            combine(out, part(a[:, k][:, None], b[:, k][None, :]), out=out)
+        return out
+
+    return block
+
+
+def _gap(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    d = x - y
+    return np.abs(d, out=d)
+
+
+def _differs(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    return (x != y).astype(np.int64)
+
+
 def _l2(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     a, b = np.asarray(a, np.float64), np.asarray(b, np.float64)
     if not len(a) or not len(b):
@@ -145,13 +168,13 @@ def _hierarchy_one(a: np.ndarray, x: np.ndarray) -> np.ndarray:
 
 
 METRICS: dict[str, Metric] = {
-    "abs1d": Metric("abs1d", "scalar", True, lambda a, b: F.abs(a - b), _by_pick(lambda a, x: np.abs(a[:, 0] - x[0]))),
-    "l1": Metric("l1", "vector", True, lambda a, b: _fold(a, b, lambda x, y: F.abs(x - y), lambda s, v: s + v, F.lit(0).cast("bigint")), _by_pick(lambda a, x: np.abs(a - x).sum(axis=1))),
-    "linf": Metric("linf", "vector", True, lambda a, b: F.array_max(F.zip_with(a, b, lambda x, y: F.abs(x - y))), _by_pick(lambda a, x: np.abs(a - x).max(axis=1))),
+    "abs1d": Metric("abs1d", "scalar", True, lambda a, b: F.abs(a - b), _by_axis(_gap, np.add)),
+    "l1": Metric("l1", "vector", True, lambda a, b: _fold(a, b, lambda x, y: F.abs(x - y), lambda s, v: s + v, F.lit(0).cast("bigint")), _by_axis(_gap, np.add)),
+    "linf": Metric("linf", "vector", True, lambda a, b: F.array_max(F.zip_with(a, b, lambda x, y: F.abs(x - y))), _by_axis(_gap, np.maximum)),
     "l2": Metric("l2", "vector", False, lambda a, b: F.sqrt(_fold(a, b, lambda x, y: (x - y) * (x - y), lambda s, v: s + v, F.lit(0.0))), _l2),
     "angular": Metric("angular", "vector", False, lambda a, b: F.acos(F.greatest(F.lit(-1.0), F.least(F.lit(1.0), _fold(a, b, lambda x, y: x * y, lambda s, v: s + v, F.lit(0.0))))), _angular),
-    "hamming": Metric("hamming", "vector", True, lambda a, b: F.size(F.filter(F.zip_with(a, b, lambda x, y: x != y), lambda v: v)).cast("bigint"), _by_pick(lambda a, x: (a != x).sum(axis=1))),
-    "discrete": Metric("discrete", "scalar", True, lambda a, b: (a != b).cast("bigint"), _by_pick(lambda a, x: (a[:, 0] != x[0]).astype(np.int64))),
+    "hamming": Metric("hamming", "vector", True, lambda a, b: F.size(F.filter(F.zip_with(a, b, lambda x, y: x != y), lambda v: v)).cast("bigint"), _by_axis(_differs, np.add)),
+    "discrete": Metric("discrete", "scalar", True, lambda a, b: (a != b).cast("bigint"), _by_axis(_differs, np.add)),
     "jaccard": Metric(
         "jaccard", "set", False,
         lambda a, b: F.when(F.size(F.array_union(a, b)) == 0, F.lit(0.0)).otherwise(F.lit(1.0) - F.size(F.array_intersect(a, b)) / F.size(F.array_union(a, b))),

@@ -16,38 +16,48 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from farspread.functions.hashing import P, hash_col
+from farspread.functions.hashing import P, hash_col, hash_np
 from farspread.functions.metrics import Metric
 from farspread.operators.degrees import approx_degrees, inclusion_weight
 from farspread.operators.ledger import Ledger
 from farspread.operators.points import PointSet
 from farspread.operators.tgraph import greedy_mis_np, remove_closed_nbrs
-from farspread.plans.arrow import group_arrow, stored, stored_with
+from farspread.plans.arrow import group_arrow, map_arrow, stored, stored_with
 
 _COARSE = 1 << 20
 _SECOND = 7_000_003
 
 
-def inclusion(id_: Column, pv: Column, seed: int, round_: int, j: Column | int) -> Column:
-    """In sample j with probability 1/(2 pv); isolated vertices always.
+def inclusion(ids: np.ndarray, pv: np.ndarray, seed: int, round_: int, j: int) -> np.ndarray:
+    """Mask of the vertices in sample j: probability 1/(2 pv) each, isolated vertices always.
 
-    The hash is compared with P / (2 pv), never multiplied by pv.  For very large pv the quotient
+    The hash is compared with P // (2 pv), never multiplied by pv.  For very large pv that quotient
     is coarse: a second hash then settles the remainder, so the probability never becomes zero.
     """
-    h = hash_col(id_, seed, round_, j)
-    fine = h < F.floor(F.lit(P) / (F.lit(2) * pv)).cast("bigint")
-    limb = F.floor(pv / F.lit(_COARSE)).cast("bigint") + F.lit(1)
-    coarse = (h < F.lit(P // (2 * _COARSE))) & (hash_col(id_, seed + _SECOND, round_, j) < F.floor(F.lit(P) / limb).cast("bigint"))
-    return (pv <= 0) | F.when(pv < _COARSE, fine).otherwise(coarse)
+    h = hash_np(ids, seed, round_, j)
+    out = h < P // (2 * np.maximum(pv, 1))
+    big = np.flatnonzero(pv >= _COARSE)
+    if len(big):
+        out[big] = (h[big] < P // (2 * _COARSE)) & (hash_np(ids[big], seed + _SECOND, round_, j) < P // (pv[big] // _COARSE + 1))
+    return out | (pv <= 0)
 
 
 def biased_samples(degrees: DataFrame, j_count: int, seed: int, round_: int = 0) -> DataFrame:
-    """(…, js): the numbers of the samples that took each vertex; vertices in none are dropped where they are."""
-    js = F.filter(F.sequence(F.lit(1), F.lit(j_count)), lambda j: inclusion(F.col("id"), F.col("pv"), seed, round_, j))
-    return degrees.withColumn("js", js).where(F.size("js") > 0)
+    """(id, shard, coord, pv, js): the numbers of the samples that took each vertex; vertices in none
+    are dropped where they are."""
+
+    def run(batch: pa.RecordBatch) -> dict:
+        ids, pv = batch.column("id").to_numpy(), batch.column("pv").to_numpy()
+        mask = np.stack([inclusion(ids, pv, seed, round_, j) for j in range(1, j_count + 1)], axis=1)
+        keep = np.flatnonzero(mask.any(axis=1))
+        some = batch.take(pa.array(keep))
+        return {n: some.column(n) for n in ("id", "shard", "coord", "pv")} | {"js": pa.array([(np.flatnonzero(mask[i]) + 1).tolist() for i in keep], pa.list_(pa.int32()))}
+
+    kind = dict(degrees.dtypes)["coord"]
+    return map_arrow(degrees.select("id", "shard", "coord", "pv"), run, f"id bigint, shard int, coord {kind}, pv bigint, js array<int>")
 
 
 def sample_mass(degrees: DataFrame) -> float:

@@ -510,6 +510,8 @@ QUERIES: dict[str, Query] = {
     "w7_kcenter_lineitem": _run("kcenter", "lineitem_feat", 16, 16, warm_start=True, p_inv=64),
     "w8_diversity_events": _run("diversity", "event_user", 8),
     "w9_kcenter_event_times": _run("kcenter", "event_time", 8, warm_start=True),
+    "w10_diversity_documents": _run("diversity", "doc_words", 10, warm_start=True),
+    "w11_ksupplier_documents_benchmark": _run_supplier("doc_words", "bench_words", 5, warm_start=True),
     "w12_diversity_urls": _run("diversity", "url_tokens", 8),
     "w13_kcenter_conversations": _run("kcenter", "conv_feat", 5),
     "w15_kcenter_nation_hierarchy": _run("kcenter", "nation_hier", 5),
