@@ -39,11 +39,13 @@ from farspread.llm.textkit import LOWER, NONSPACE, mix64, prefix_sums, shingle_h
 
 SHINGLE = 5
 COORDS = 64
-SHORT = 48
+SHORT = 32
 #: Standard deviations by which a pair at the threshold may fall short of its expected agreements.
 SIGMAS = 5.7
 #: Slots of the count sketch that orders coordinate values (256k counters, whatever the input).
 SKETCH = 1 << 18
+#: The same for the shingles of differences, of which there are more.
+DELTA_SKETCH = 1 << 20
 _RNG = np.random.Generator(np.random.PCG64(4711))
 _MUL = (_RNG.integers(0, 1 << 31, COORDS) * 2 + 1).astype(np.uint32)
 _XOR = _RNG.integers(0, 1 << 32, COORDS).astype(np.uint32)
@@ -109,23 +111,30 @@ def _pairs_of(sig: np.ndarray) -> np.ndarray:
     return mix64((np.arange(COORDS, dtype=np.uint64)[None, :] << np.uint64(32)) | sig.astype(np.uint64))
 
 
-def _sketch(frame: DataFrame, codes, *columns: str) -> np.ndarray:
-    """How often 64-bit codes occur, in SKETCH counters summed over all rows on executors."""
+def _sketch(frame: DataFrame, codes, *columns: str, slots: int = SKETCH) -> np.ndarray:
+    """How often 64-bit codes occur, in a fixed number of counters summed over all rows on executors.
+
+    A task sends only the counters it has used, so small tasks send little.
+    """
 
     def count(batches):
-        total = np.zeros(SKETCH, np.int32)
+        total = np.zeros(slots, np.int32)
         with np.errstate(over="ignore"):
             for b in batches:
                 if b.num_rows:
-                    total += np.bincount((codes(b) & np.uint64(SKETCH - 1)).astype(np.int64).reshape(-1), minlength=SKETCH).astype(np.int32)
-        part = total.reshape(64, -1)
-        yield pa.RecordBatch.from_arrays([pa.array(np.arange(64, dtype=np.int32)), pa.array([x.tobytes() for x in part], pa.binary())], names=["block", "counts"])
+                    total += np.bincount((codes(b) & np.uint64(slots - 1)).astype(np.int64).reshape(-1), minlength=slots).astype(np.int32)
+        used = np.flatnonzero(total)
+        size = slots // 64
+        rows = scatter(used // size, {"at": (used % size).astype(np.int32), "counts": total[used]})
+        if len(used):
+            yield pa.RecordBatch.from_arrays([pa.array(rows["bucket"]), pa.array(rows["at"], pa.binary()), pa.array(rows["counts"], pa.binary())], names=["block", "at", "counts"])
 
     def add(table: pa.Table) -> dict:
-        return {"block": table["block"][:1], "counts": [np.sum([np.frombuffer(x, np.int32) for x in table["counts"].to_pylist()], axis=0, dtype=np.int32).tobytes()]}
+        at, n = (np.frombuffer(b"".join(table[c].to_pylist()), np.int32) for c in ("at", "counts"))
+        return {"block": table["block"][:1], "counts": [np.bincount(at, n, slots // 64).astype(np.int32).tobytes()]}
 
-    rows = group_tables(frame.select(*columns).mapInArrow(count, "block int, counts binary"), ["block"], add, "block int, counts binary").collect()
-    out = np.zeros((64, SKETCH // 64), np.int32)
+    rows = group_tables(frame.select(*columns).mapInArrow(count, "block int, at binary, counts binary"), ["block"], add, "block int, counts binary").collect()
+    out = np.zeros((64, slots // 64), np.int32)
     for r in rows:
         out[r["block"]] = np.frombuffer(r["counts"], np.int32)
     return out.reshape(-1)
@@ -284,7 +293,7 @@ def _star_pairs(apart: DataFrame, percent: int, buckets: int) -> DataFrame:
     in; in one order of all shingles the first common one then has rank D - o at most in the first
     and E - o at most in the second.
     """
-    counts = apart.sparkSession.sparkContext.broadcast(_sketch(apart, _delta_codes, "a", "delta"))
+    counts = apart.sparkSession.sparkContext.broadcast(_sketch(apart, _delta_codes, "a", "delta", slots=DELTA_SKETCH))
 
     def post(batch: pa.RecordBatch):
         out = {n: [] for n in POSTINGS}
@@ -296,7 +305,7 @@ def _star_pairs(apart: DataFrame, percent: int, buckets: int) -> DataFrame:
             at += n
             # the most two members at the threshold can differ in, given this one's size
             slack = (100 - percent) / (100 + percent) * size * (1 + 100 / percent)
-            code = code[np.lexsort((code, counts.value[(code & np.uint64(SKETCH - 1)).astype(np.int64)]))][: int(slack) + 1]
+            code = code[np.lexsort((code, counts.value[(code & np.uint64(DELTA_SKETCH - 1)).astype(np.int64)]))][: int(slack) + 1]
             out["code"].append(code)
             out["owner"].append(np.full(len(code), owner))
             out["size"].append(np.full(len(code), size))
