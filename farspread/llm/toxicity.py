@@ -127,27 +127,20 @@ def _collapsed(passage: np.ndarray, bucket: np.ndarray, weight: np.ndarray) -> t
 
 
 class _Bags:
-    """Passages as weighted n-grams, with the two orders needed for sums by passage and by n-gram."""
+    """Passages as weighted n-grams; sums run one dimension at a time, which keeps temporaries small."""
 
     def __init__(self, key: np.ndarray, weight: np.ndarray, passages: int) -> None:
         self.weight = weight
-        self.passage, bucket = (key // BUCKETS).astype(np.int32), (key % BUCKETS).astype(np.int32)
-        self.used, column = np.unique(bucket, return_inverse=True)
+        self.passage = (key // BUCKETS).astype(np.int32)
+        self.used, column = np.unique((key % BUCKETS).astype(np.int32), return_inverse=True)
         self.column = column.astype(np.int32)
         self.passages = passages
-        self.by_column = np.argsort(self.column, kind="stable").astype(np.int32)
-        self.first_column = np.searchsorted(self.column[self.by_column], np.arange(len(self.used)))
-        self.has = np.unique(self.passage)
-        self.first_passage = np.searchsorted(self.passage, self.has)
 
     def embed(self, table: np.ndarray) -> np.ndarray:
-        out = np.zeros((self.passages, table.shape[1]), np.float32)
-        out[self.has] = np.add.reduceat(table[self.column] * self.weight[:, None], self.first_passage, axis=0)
-        return out
+        return np.stack([np.bincount(self.passage, table[self.column, d] * self.weight, self.passages) for d in range(table.shape[1])], axis=1).astype(np.float32)
 
     def back(self, gradient: np.ndarray) -> np.ndarray:
-        part = gradient[self.passage[self.by_column]] * self.weight[self.by_column, None]
-        return np.add.reduceat(part, self.first_column, axis=0)
+        return np.stack([np.bincount(self.column, gradient[self.passage, d] * self.weight, len(self.used)) for d in range(gradient.shape[1])], axis=1).astype(np.float32)
 
 
 def _bags(text_bytes: list[np.ndarray], chosen: np.ndarray | None) -> _Bags:
