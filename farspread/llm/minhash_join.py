@@ -370,16 +370,19 @@ def near_classes(docs: DataFrame, k: int = SHINGLE, percent: int = 85, short: in
     of = lambda kind: merged.where(F.col("kind") == kind).select("a", "b").distinct()
     stars = stored(spark, of(STAR), "stars")
     spokes = stored(spark, _screen(of(SPOKE), sets, match, percent), "spokes")
-    rims = stored(spark, _screen(of(RIM), sets, match, percent), "rims")
-    wanted = spokes.select("a", "b").union(rims.select("a", "b")).union(stars).select(F.explode(F.array("a", "b")).alias("key")).distinct()
+    ends = lambda pairs: pairs.select(F.explode(F.array("a", "b")).alias("key"))
+    wanted = stored(spark, ends(spokes).union(ends(stars)).distinct(), "wanted")
     bodies = stored(spark, _sets_of(docs, wanted, k, sets), "bodies")
     apart = stored(spark, _differences(stars, bodies, percent), "differences")
     links = stored(spark, _confirm(spokes, bodies, percent).union(apart.where("linked").select("a", "b")), "links")
     # whatever these links have joined needs no further pair
     at = lambda comps, c: comps.select(F.col("node").alias(f"at_{c}"), F.col("comp").alias(f"comp_{c}"))
     comps = components(spark, links)
-    named = rims.join(at(comps, "a"), F.col("a") == F.col("at_a"), "left").join(at(comps, "b"), F.col("b") == F.col("at_b"), "left")
+    named = of(RIM).join(at(comps, "a"), F.col("a") == F.col("at_a"), "left").join(at(comps, "b"), F.col("b") == F.col("at_b"), "left")
     open_rims = named.where(F.coalesce("comp_a", "a") != F.coalesce("comp_b", "b")).select("a", "b")
+    open_rims = stored(spark, _screen(open_rims, sets, match, percent), "rims")
+    rest = stored(spark, ends(open_rims).distinct().join(wanted, "key", "left_anti"), "wanted")
+    bodies = bodies.union(stored(spark, _sets_of(docs, rest, k, sets), "bodies"))
     links = stored(spark, links.union(_confirm(open_rims, bodies, percent)), "links")
     if stars.limit(1).count():
         comps = components(spark, links)
