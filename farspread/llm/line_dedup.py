@@ -8,8 +8,13 @@ occurrences); each join gives a pair of documents and a shift between them.  Alo
 two line sequences are compared both ways as far as they agree, and of every run of at least
 `window` equal lines the later copy is deleted.
 
-A run counts if it matches around a first occurrence of one of its selected lines; matches with
-third documents are found through their own first occurrences.
+A run counts if it matches around the first occurrence of one of its selected lines.  A run whose
+selected lines all occurred earlier among other neighbours is not compared with its real earlier
+copy.  `every` finds those too, and exactly: the key is the run itself.  Each `window` lines in a
+row that hold one that is not blank are looked up as a whole, and all but the first occurrence
+are deleted; `window` blank lines are looked up together with the lines up to the nearest one
+that is not blank, before and after.  So of every run of at least `window` equal lines, not all
+of them blank, any earlier occurrence counts.
 
 Edge cases: null text is one empty line and loses nothing; blank lines are never selected but may
 stand inside a run; a document of fewer than `window` lines has one window and cannot hold a run,
@@ -47,12 +52,9 @@ def _selected(hashes: str, lines: str, window: int) -> Column:
     return F.filter(F.array_distinct(every), lambda s: s["h"] < F.lit(_NONE))
 
 
-def repeated_lines(docs: DataFrame, window: int = WINDOW, with_text: bool = False) -> DataFrame:
-    """Per document row: doc_id, n_lines, n_removed, kept_sha256, and kept_text if asked for."""
-    spark = docs.sparkSession
-    text = F.coalesce(F.col("text"), F.lit(""))
-    keyed = pick(docs, "doc_id", "text").select("doc_id", F.coalesce("doc_id", F.lit(-(1 << 63))).alias("d"), text.alias("text"), F.xxhash64(text).alias("x"))
-    lines = keyed.withColumn("lines", F.split("text", "\n", -1))
+def _gone_around_first(lines: DataFrame, window: int) -> DataFrame:
+    """(d, x, line) of all lines in a run of `window` lines around the first occurrence of a selected one."""
+    spark = lines.sparkSession
     hashed = lines.select("d", "x", F.transform("lines", line_hash).alias("hashes"), "lines")
     plain = stored(spark, hashed.select("d", "x", "hashes", _selected("hashes", "lines", window).alias("picked")), "lines")
     marks = plain.select("d", "x", F.explode("picked").alias("m")).select("d", "x", F.col("m.h").alias("h"), (-F.col("m.back")).alias("pos")).distinct()
@@ -69,7 +71,45 @@ def repeated_lines(docs: DataFrame, window: int = WINDOW, with_text: bool = Fals
     equal = F.filter(F.sequence(lo, F.greatest(hi, lo)), same)
     # a line is deleted if it stands in `window` equal lines in a row
     run = lambda i: F.exists(F.sequence(i - F.lit(window - 1), i), lambda a: F.forall(F.sequence(a, a + F.lit(window - 1)), lambda j: F.array_contains(F.col("equal"), j)))
-    gone = pairs.withColumn("equal", equal).where(F.size("equal") >= window).select("d", "x", F.explode(F.filter("equal", run)).alias("line")).distinct()
+    return pairs.withColumn("equal", equal).where(F.size("equal") >= window).select("d", "x", F.explode(F.filter("equal", run)).alias("line")).distinct()
+
+
+def _stretches(hashes: str, blank: str, window: int) -> Column:
+    """(first line, line after the last) of all windows, blank ones with the way to the nearest other line."""
+    n = F.size(hashes)
+    solid = lambda j: ~F.get(F.col(blank), j)
+
+    def at(i: Column) -> Column:
+        z = i + F.lit(window)
+        before = F.array_max(F.filter(F.sequence(F.lit(0), i), solid))
+        after = F.array_min(F.filter(F.sequence(i, n - F.lit(1)), solid))
+        reach = lambda a, z: F.struct(a.alias("a"), z.alias("z"))
+        return F.when(F.exists(F.sequence(i, z - F.lit(1)), solid), F.array(reach(i, z))).otherwise(F.array(reach(before, z), reach(i, after + F.lit(1))))
+
+    every = F.flatten(F.transform(F.sequence(F.lit(0), n - F.lit(window)), at))
+    return F.when(n >= window, F.filter(every, lambda s: s["a"].isNotNull() & s["z"].isNotNull()))
+
+
+def _gone_every(lines: DataFrame, window: int) -> DataFrame:
+    """(d, x, line) of all lines in a run of `window` lines that stands earlier anywhere."""
+    hashed = lines.select("d", "x", F.transform("lines", line_hash).alias("hashes"), F.transform("lines", lambda s: F.trim(s) == "").alias("blank"))
+    runs = hashed.select("d", "x", "hashes", F.explode(_stretches("hashes", "blank", window)).alias("s")).select("d", "x", "s.*", F.slice("hashes", F.col("s.a") + F.lit(1), F.col("s.z") - F.col("s.a")).alias("run"))
+    runs = stored(lines.sparkSession, runs.select("d", "x", "a", "z", F.xxhash64(F.lit(1), "run").alias("k"), F.xxhash64(F.lit(2), "run").alias("k2")), "runs")
+    first = runs.groupBy("k", "k2").agg(F.min(F.struct("d", "x", "a")).alias("f"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    first = stored(lines.sparkSession, first.select("k", "k2", "f.*").toDF("k", "k2", "d0", "x0", "a0"), "first")
+    again = runs.join(first, ["k", "k2"]).where(~((F.col("d") == F.col("d0")) & (F.col("x") == F.col("x0")) & (F.col("a") == F.col("a0"))))
+    return again.select("d", "x", F.explode(F.sequence("a", F.col("z") - F.lit(1))).alias("line")).distinct()
+
+
+def repeated_lines(docs: DataFrame, window: int = WINDOW, with_text: bool = False, every: bool = False) -> DataFrame:
+    """Per document row: doc_id, n_lines, n_removed, kept_sha256, and kept_text if asked for.
+
+    every: compare with all earlier occurrences of a run, not only around first ones of its lines.
+    """
+    text = F.coalesce(F.col("text"), F.lit(""))
+    keyed = pick(docs, "doc_id", "text").select("doc_id", F.coalesce("doc_id", F.lit(-(1 << 63))).alias("d"), text.alias("text"), F.xxhash64(text).alias("x"))
+    lines = keyed.withColumn("lines", F.split("text", "\n", -1))
+    gone = _gone_every(lines, window) if every else _gone_around_first(lines, window)
     lost = gone.groupBy("d", "x").agg(F.collect_set("line").alias("gone"))
     both = lines.join(lost, ["d", "x"], "left")
     kept = F.when(F.col("gone").isNull(), F.col("text")).otherwise(F.array_join(F.filter("lines", lambda _, i: ~F.array_contains("gone", i)), "\n"))

@@ -220,6 +220,38 @@ def test_repeated_lines(docs, none):
     assert not re.search("Python|Pandas|Arrow", plan)
 
 
+def lines_brute(rows, window):
+    """Every run of `window` lines or more, not all blank, against all that stands before it."""
+    docs = [(d, t.split("\n")) for d, t in sorted({(d, t or "") for d, t in rows})]
+    out = {}
+    for k, (d, own) in enumerate(docs):
+        gone = set()
+        for i in range(len(own)):
+            for m in range(k + 1):
+                for j in range(i if m == k else len(docs[m][1])):
+                    n = 0
+                    while i + n < len(own) and j + n < len(docs[m][1]) and own[i + n] == docs[m][1][j + n]:
+                        n += 1
+                    if n >= window and any(x.strip(" ") for x in own[i : i + n]):
+                        gone |= set(range(i, i + n))
+        out[d] = "\n".join(x for i, x in enumerate(own) if i not in gone)
+    return out
+
+
+@pytest.mark.parametrize("window", [2, 3])
+def test_repeated_lines_every_occurrence(spark, none, window):
+    a, b = sorted(["one", "two"], key=lambda t: hashlib.md5(t.encode()).hexdigest())
+    rng = np.random.default_rng(window)
+    # the least line of the run occurred first with another neighbour
+    rows = [(1, f"{a}\nother"), (2, f"{a}\n{b}"), (3, f"{a}\n{b}"), (4, None), (5, ""), (6, "\n\n\n")]
+    rows += [(i, "\n".join(rng.choice(["", " ", "a", "b", "c", "d", "e"], int(rng.integers(1, 14)), p=[0.3, 0.1, 0.2, 0.1, 0.1, 0.1, 0.1]))) for i in range(10, 70)]
+    got = line_dedup.repeated_lines(spark.createDataFrame([*rows, rows[2]], "doc_id bigint, text string"), window, with_text=True, every=True).collect()
+    want = lines_brute(rows, window)
+    assert len(got) == len(rows) + 1 and {r["doc_id"]: r["kept_text"] for r in got} == want
+    assert window > 2 or want[3] == ""
+    assert line_dedup.repeated_lines(none, every=True).count() == 0
+
+
 def item_rows():
     w = corpus()[4][1].split()
     return [(1, " ".join(w[3:18])), (2, "two WORDS"), (3, None), (4, ""), (5, "never seen words at all in any of these texts here"), (None, " ".join(w[:12])), (1, " ".join(w[3:18]))]
