@@ -14,7 +14,9 @@ copy.  `every` finds those too, and exactly: the key is the run itself.  Each `w
 row that hold one that is not blank are looked up as a whole, and all but the first occurrence
 are deleted; `window` blank lines are looked up together with the lines up to the nearest one
 that is not blank, before and after.  So of every run of at least `window` equal lines, not all
-of them blank, any earlier occurrence counts.
+of them blank, any earlier occurrence counts.  With `alone`, a line of at least that many words is
+a run of its own, whatever its neighbours: a passage written as one line is found as well.  Shorter
+lines that repeat among other neighbours stay.
 
 Edge cases: null text is one empty line and loses nothing; blank lines are never selected but may
 stand inside a run; a document of fewer than `window` lines has one window and cannot hold a run,
@@ -31,6 +33,9 @@ from pyspark.sql import functions as F
 from farspread.llm.frames import pick, stored
 
 WINDOW = 2
+#: Words from which on a single line is a passage.
+ALONE = 50
+WORD = r"[^\x20\x09-\x0D]+"
 _NONE = 1 << 62
 
 
@@ -90,10 +95,14 @@ def _stretches(hashes: str, blank: str, window: int) -> Column:
     return F.when(n >= window, F.filter(every, lambda s: s["a"].isNotNull() & s["z"].isNotNull()))
 
 
-def _gone_every(lines: DataFrame, window: int) -> DataFrame:
-    """(d, x, line) of all lines in a run of `window` lines that stands earlier anywhere."""
-    hashed = lines.select("d", "x", F.transform("lines", line_hash).alias("hashes"), F.transform("lines", lambda s: F.trim(s) == "").alias("blank"))
-    runs = hashed.select("d", "x", "hashes", F.explode(_stretches("hashes", "blank", window)).alias("s")).select("d", "x", "s.*", F.slice("hashes", F.col("s.a") + F.lit(1), F.col("s.z") - F.col("s.a")).alias("run"))
+def _gone_every(lines: DataFrame, window: int, alone: int | None) -> DataFrame:
+    """(d, x, line) of all lines in a run of `window` lines, or of one of `alone` words, that stands earlier anywhere."""
+    single = F.array() if alone is None else F.transform("lines", lambda s, i: F.when(F.regexp_count(s, F.lit(WORD)) >= alone, F.struct(i.alias("a"), (i + F.lit(1)).alias("z"))))
+    hashed = lines.select("d", "x", F.transform("lines", line_hash).alias("hashes"), F.transform("lines", lambda s: F.trim(s) == "").alias("blank"), single.alias("single"))
+    stretches = _stretches("hashes", "blank", window)
+    if alone is not None:
+        stretches = F.concat(F.coalesce(stretches, F.array()), F.filter("single", lambda s: s.isNotNull()))
+    runs = hashed.select("d", "x", "hashes", F.explode(stretches).alias("s")).select("d", "x", "s.*", F.slice("hashes", F.col("s.a") + F.lit(1), F.col("s.z") - F.col("s.a")).alias("run"))
     runs = stored(lines.sparkSession, runs.select("d", "x", "a", "z", F.xxhash64(F.lit(1), "run").alias("k"), F.xxhash64(F.lit(2), "run").alias("k2")), "runs")
     first = runs.groupBy("k", "k2").agg(F.min(F.struct("d", "x", "a")).alias("f"), F.count(F.lit(1)).alias("n")).where("n > 1")
     first = stored(lines.sparkSession, first.select("k", "k2", "f.*").toDF("k", "k2", "d0", "x0", "a0"), "first")
@@ -101,15 +110,16 @@ def _gone_every(lines: DataFrame, window: int) -> DataFrame:
     return again.select("d", "x", F.explode(F.sequence("a", F.col("z") - F.lit(1))).alias("line")).distinct()
 
 
-def repeated_lines(docs: DataFrame, window: int = WINDOW, with_text: bool = False, every: bool = False) -> DataFrame:
+def repeated_lines(docs: DataFrame, window: int = WINDOW, with_text: bool = False, every: bool = False, alone: int | None = None) -> DataFrame:
     """Per document row: doc_id, n_lines, n_removed, kept_sha256, and kept_text if asked for.
 
     every: compare with all earlier occurrences of a run, not only around first ones of its lines.
+    alone: as every, and a line of at least so many words is a run of its own.
     """
     text = F.coalesce(F.col("text"), F.lit(""))
     keyed = pick(docs, "doc_id", "text").select("doc_id", F.coalesce("doc_id", F.lit(-(1 << 63))).alias("d"), text.alias("text"), F.xxhash64(text).alias("x"))
     lines = keyed.withColumn("lines", F.split("text", "\n", -1))
-    gone = _gone_every(lines, window) if every else _gone_around_first(lines, window)
+    gone = _gone_every(lines, window, alone) if every or alone is not None else _gone_around_first(lines, window)
     lost = gone.groupBy("d", "x").agg(F.collect_set("line").alias("gone"))
     both = lines.join(lost, ["d", "x"], "left")
     kept = F.when(F.col("gone").isNull(), F.col("text")).otherwise(F.array_join(F.filter("lines", lambda _, i: ~F.array_contains("gone", i)), "\n"))

@@ -41,6 +41,10 @@ def op2_line_dedup_every(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.repeated_lines(_docs(spark, sf_dir), every=True)
 
 
+def op2_line_dedup_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.repeated_lines(_docs(spark, sf_dir), alone=line_dedup.ALONE)
+
+
 def op7_chunk_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chunk_dedup.repeated_chunks(_docs(spark, sf_dir)).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
 
@@ -80,6 +84,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_toxicity": op1_toxicity,
     "op2_line_dedup": op2_line_dedup,
     "op2_line_dedup_every": op2_line_dedup_every,
+    "op2_line_dedup_passages": op2_line_dedup_passages,
     "op3_exact_dedup": op3_exact_dedup,
     "op4_minhash_join": op4_minhash_join,
     "op5_quality": op5_quality,
@@ -135,6 +140,27 @@ n AS (SELECT d, count(*) AS n, list(p) AS ps FROM gone GROUP BY 1)
 SELECT l.d AS doc_id, CAST(len(lines) AS BIGINT) AS n_lines, coalesce(n.n, 0) AS n_removed,
        sha256(coalesce(array_to_string(list_transform(list_filter(range(len(lines)), lambda i: NOT list_contains(coalesce(ps, []), i)), lambda i: lines[i + 1]), chr(10)), '')) AS kept_sha256
 FROM l LEFT JOIN n USING (d)
+""",
+    "op2_line_dedup_passages": r"""
+WITH l AS (
+  SELECT doc_id AS d, string_split(coalesce(text, ''), chr(10)) AS lines FROM documents),
+h AS (SELECT d, lines, list_filter(range(len(lines)), lambda j: trim(lines[j + 1], ' ') <> '') AS solid FROM l),
+win AS (SELECT *, unnest(range(len(lines) - 1)) AS i FROM h),
+near AS (
+  SELECT *, list_max(list_filter(solid, lambda j: j < i)) AS before, list_min(list_filter(solid, lambda j: j > i)) AS after,
+         list_contains(solid, i) OR list_contains(solid, i + 1) AS own FROM win),
+run AS (
+  SELECT d, lines, i AS a, i + 2 AS z FROM near WHERE own
+  UNION ALL SELECT d, lines, before, i + 2 FROM near WHERE NOT own AND before IS NOT NULL
+  UNION ALL SELECT d, lines, i, after + 1 FROM near WHERE NOT own AND after IS NOT NULL
+  UNION ALL SELECT d, lines, p, p + 1 FROM (SELECT d, lines, unnest(solid) AS p FROM h)
+  WHERE len(regexp_extract_all(lines[p + 1], '[^\x20\x09-\x0D]+')) >= 50),
+nth AS (SELECT d, a, z, row_number() OVER (PARTITION BY lines[a + 1:z] ORDER BY d, a) AS r FROM run),
+gone AS (SELECT DISTINCT d, unnest(range(a, z)) AS p FROM nth WHERE r > 1),
+n AS (SELECT d, count(*) AS n, list(p) AS ps FROM gone GROUP BY 1)
+SELECT l.d AS doc_id, CAST(len(lines) AS BIGINT) AS n_lines, coalesce(n.n, 0) AS n_removed,
+       sha256(coalesce(array_to_string(list_transform(list_filter(range(len(lines)), lambda i: NOT list_contains(coalesce(ps, []), i)), lambda i: lines[i + 1]), chr(10)), '')) AS kept_sha256
+FROM l LEFT JOIN n USING (d)
 """,
     "op3_exact_dedup": """
 SELECT doc_id, max(doc_id) OVER w AS keep_id, count(*) OVER w AS group_size,

@@ -252,6 +252,15 @@ def test_repeated_lines_every_occurrence(spark, none, window):
     assert line_dedup.repeated_lines(none, every=True).count() == 0
 
 
+def test_repeated_long_line(spark):
+    long, short = prose(RNG, 50), prose(RNG, 49)
+    rows = [(1, f"a\n{long}\nb"), (2, f"c\n{long}\nd"), (3, f"e\n{short}"), (4, f"{short}\nf"), (5, long), (6, "")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = {r["doc_id"]: r["kept_text"] for r in line_dedup.repeated_lines(df, with_text=True, alone=50).collect()}
+    assert got == dict(rows) | {2: "c\nd", 5: ""}
+    assert all(r["n_removed"] == 0 for r in line_dedup.repeated_lines(df, every=True).collect())
+
+
 def item_rows():
     w = corpus()[4][1].split()
     return [(1, " ".join(w[3:18])), (2, "two WORDS"), (3, None), (4, ""), (5, "never seen words at all in any of these texts here"), (None, " ".join(w[:12])), (1, " ".join(w[3:18]))]
