@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from farspread.llm.frames import group_tables, map_batches, pick
+from farspread.llm.frames import group_tables, map_batches, pick, text_digest
 from farspread.llm.textkit import ALNUM, LOWER, prefix_sums, slabs, span_hash, word_spans
 
 WINDOW = 10
@@ -121,7 +121,7 @@ def _blocks(items: DataFrame, block_bytes: int) -> list[list[tuple[int, str | No
     return [[(r[0], r[1]) for r in picked.where(slot == k).collect()] for k in range(n)]
 
 
-HITS = "doc_id bigint, text_crc bigint, n_words bigint, spans binary, items array<bigint>"
+HITS = "doc_id bigint, digest bigint, text_crc bigint, n_words bigint, spans binary, items array<bigint>"
 
 
 def _search(docs: DataFrame, phrases, window: int) -> DataFrame:
@@ -154,13 +154,14 @@ def _search(docs: DataFrame, phrases, window: int) -> DataFrame:
             raw = buf.tobytes()
             yield {
                 "doc_id": ids.slice(lo, hi - lo),
+                "digest": batch.column("digest").slice(lo, hi - lo),
                 "text_crc": np.array([zlib.crc32(raw[offs[i] : offs[i + 1]]) for i in range(hi - lo)], np.int64) if found.many else np.zeros(hi - lo, np.int64),
                 "n_words": np.diff(first),
                 "spans": spans,
                 "items": owners,
             }
 
-    return map_batches(pick(docs, "doc_id", "text"), run, HITS)
+    return map_batches(pick(docs, "doc_id", "text").withColumn("digest", text_digest(F.col("text"))), run, HITS)
 
 
 def _covered(spans: bytes) -> int:
@@ -179,6 +180,11 @@ def phrase_hits(docs: DataFrame, items: DataFrame, window: int = WINDOW, block_b
 
     spans holds (start, end) word intervals of the exact matches.
     """
+    return _hits(docs, items, window, block_bytes).drop("digest")
+
+
+def _hits(docs: DataFrame, items: DataFrame, window: int, block_bytes: int) -> DataFrame:
+    """phrase_hits with a digest of the text."""
     spark = docs.sparkSession
     parts = []
     blocks = _blocks(items, block_bytes)
@@ -196,19 +202,21 @@ def phrase_hits(docs: DataFrame, items: DataFrame, window: int = WINDOW, block_b
             n = table.num_rows // every
             return {
                 "doc_id": [table["doc_id"][0].as_py()] * n,
+                "digest": [table["digest"][0].as_py()] * n,
                 "text_crc": [0] * n,
                 "n_words": [table["n_words"][0].as_py()] * n,
                 "spans": [b"".join(dict.fromkeys(table["spans"].to_pylist()))] * n,
                 "items": [sorted({x for v in table["items"].to_pylist() for x in v})] * n,
             }
 
-        hits = group_tables(hits, ["doc_id", "text_crc", "n_words"], merge, HITS)
+        hits = group_tables(hits, ["doc_id", "digest", "text_crc", "n_words"], merge, HITS)
 
     def finish(batch: pa.RecordBatch):
         n_hit = np.array([_covered(x) for x in batch.column("spans").to_pylist()], np.int64)
         owners = batch.column("items").to_pylist()
         yield {
             "doc_id": batch.column("doc_id"),
+            "digest": batch.column("digest"),
             "n_words": batch.column("n_words"),
             "n_hit": n_hit,
             "n_items": np.array([len(x) for x in owners], np.int64),
@@ -218,7 +226,7 @@ def phrase_hits(docs: DataFrame, items: DataFrame, window: int = WINDOW, block_b
             "spans": batch.column("spans"),
         }
 
-    return map_batches(hits, finish, "doc_id bigint, n_words bigint, n_hit bigint, n_items bigint, items_sha256 string, contaminated boolean, item_ids array<bigint>, spans binary")
+    return map_batches(hits, finish, "doc_id bigint, digest bigint, n_words bigint, n_hit bigint, n_items bigint, items_sha256 string, contaminated boolean, item_ids array<bigint>, spans binary")
 
 
 def proximity_hits(docs: DataFrame, queries: list[str], span: int) -> DataFrame:
@@ -253,7 +261,10 @@ def proximity_hits(docs: DataFrame, queries: list[str], span: int) -> DataFrame:
 
 
 def drop_contaminated(docs: DataFrame, items: DataFrame, window: int = WINDOW, most: float = 0.0) -> DataFrame:
-    """The documents whose share of hit words is at most `most`, all columns kept."""
-    bad = phrase_hits(docs, items, window).where(F.col("n_hit") > F.lit(most) * F.col("n_words"))
-    bad = bad.select(F.col("doc_id").alias("__bad_id")).distinct()
-    return docs.join(bad, docs["doc_id"].eqNullSafe(bad["__bad_id"]), "left_anti")
+    """The documents whose share of hit words is at most `most`, all columns kept.
+
+    Rows are dropped by doc_id and text, as rows may share an id or have none.
+    """
+    bad = _hits(docs, items, window, BLOCK_BYTES).where(F.col("n_hit") > F.lit(most) * F.col("n_words"))
+    bad = bad.select(F.col("doc_id").alias("__bad_id"), F.col("digest").alias("__bad_text")).distinct()
+    return docs.join(bad, docs["doc_id"].eqNullSafe(bad["__bad_id"]) & (text_digest(docs["text"]) == bad["__bad_text"]), "left_anti")

@@ -21,6 +21,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from farspread.llm.frames import map_batches, membership, passes, pick, stored
@@ -168,6 +169,10 @@ def exact_classes(docs: DataFrame) -> DataFrame:
 
 def drop_exact_copies(docs: DataFrame) -> DataFrame:
     """The rows that stay, all columns kept: of equal texts the one with the largest doc_id."""
-    kept = exact_classes(docs).where("kept").select(F.col("doc_id").alias("__kept_id"), F.col("text_sha256").alias("__kept_sha")).distinct()
+    kept = exact_classes(docs).where("kept").groupBy(F.col("doc_id").alias("__kept_id"), F.col("text_sha256").alias("__kept_sha")).agg(F.count(F.lit(1)).alias("__n"))
     digest = F.sha2(F.coalesce(docs["text"], F.lit("")), 256)
-    return docs.join(kept, docs["doc_id"].eqNullSafe(kept["__kept_id"]) & (digest == kept["__kept_sha"]), "left_semi")
+    both = docs.join(kept, docs["doc_id"].eqNullSafe(kept["__kept_id"]) & (digest == kept["__kept_sha"]))
+    # copies without an id, and repeated rows, share the largest id: one of them stays
+    nth = F.row_number().over(Window.partitionBy("__kept_id", "__kept_sha").orderBy("__n"))
+    more = both.where("__n > 1").withColumn("__nth", nth).where("__nth = 1").drop("__nth")
+    return both.where("__n = 1").unionByName(more).select(*docs.columns)

@@ -9,7 +9,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from farspread.llm.textkit import mix64
@@ -49,6 +49,11 @@ def pick(docs: DataFrame, *names: str) -> DataFrame:
     return docs.select(*[docs[n] for n in names])
 
 
+def text_digest(text: Column) -> Column:
+    """Tells rows that share a doc_id apart by their texts."""
+    return F.xxhash64(F.coalesce(text, F.lit("")))
+
+
 def map_batches(frame: DataFrame, fn: Callable[[pa.RecordBatch], Iterator[dict]], schema: str) -> DataFrame:
     """mapInArrow over record batches; fn yields dicts of columns."""
     from pyspark.sql.pandas.types import to_arrow_schema

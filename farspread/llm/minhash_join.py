@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from farspread.llm.frames import buckets_for, components, group_tables, map_batches, membership, passes, pick, scatter, stored
+from farspread.llm.frames import buckets_for, components, group_tables, map_batches, membership, passes, pick, scatter, stored, text_digest
 from farspread.llm.textkit import LOWER, NONSPACE, mix64, prefix_sums, shingle_hash, slabs, span_hash, word_spans
 
 SHINGLE = 5
@@ -95,11 +95,13 @@ def _described(docs: DataFrame, k: int) -> DataFrame:
             yield {
                 "doc_id": batch.column("doc_id").slice(lo, hi - lo),
                 "n_shingles": np.diff(first),
+                "digest": batch.column("digest").slice(lo, hi - lo),
                 "key": set_keys(sets, first),
                 "sig": [x.tobytes() for x in sig],
             }
 
-    return map_batches(pick(docs, "doc_id", "text"), run, "doc_id bigint, n_shingles bigint, key bigint, sig binary")
+    rows = pick(docs, "doc_id", "text").withColumn("digest", text_digest(F.col("text")))
+    return map_batches(rows, run, "doc_id bigint, n_shingles bigint, digest bigint, key bigint, sig binary")
 
 
 def _signatures(batch) -> np.ndarray:
@@ -355,7 +357,7 @@ def least_match(percent: int) -> int:
 
 
 def near_classes(docs: DataFrame, k: int = SHINGLE, percent: int = 85, short: int = SHORT) -> DataFrame:
-    """One row per input row: doc_id, n_shingles, component_id, kept, set_key."""
+    """One row per input row: doc_id, n_shingles, component_id, kept, set_key, digest (of the text)."""
     spark = docs.sparkSession
     buckets = buckets_for(docs, 8 << 20)
     match = least_match(percent)
@@ -394,13 +396,16 @@ def near_classes(docs: DataFrame, k: int = SHINGLE, percent: int = 85, short: in
     head = named.groupBy("comp").agg(F.min("least_id").alias("component_id"))
     label = named.join(head, "comp").select(F.col("node").alias("key"), "component_id")
     label = stored(spark, sets.join(label, "key", "left").select("key", F.coalesce("component_id", "least_id").alias("component_id")), "classes")
-    linked = rows.where("n_shingles > 0").select("doc_id", "n_shingles", "key").join(label, "key")
-    alone = rows.where("n_shingles = 0").select("key", "doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
-    out = linked.select("key", "doc_id", "n_shingles", "component_id").union(alone)
-    return out.select("doc_id", "n_shingles", "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"), F.col("key").alias("set_key"))
+    linked = rows.where("n_shingles > 0").select("doc_id", "n_shingles", "key", "digest").join(label, "key")
+    alone = rows.where("n_shingles = 0").select("key", "doc_id", "n_shingles", F.col("doc_id").alias("component_id"), "digest")
+    out = linked.select("key", "doc_id", "n_shingles", "component_id", "digest").union(alone)
+    return out.select("doc_id", "n_shingles", "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"), F.col("key").alias("set_key"), "digest")
 
 
 def drop_near_copies(docs: DataFrame, **options) -> DataFrame:
-    """One document of each group of near copies (the smallest doc_id), all columns kept."""
-    gone = near_classes(docs, **options).where("not kept").select(F.col("doc_id").alias("__gone_id")).distinct()
-    return docs.join(gone, docs["doc_id"].eqNullSafe(gone["__gone_id"]), "left_anti")
+    """One document of each group of near copies (the smallest doc_id), all columns kept.
+
+    Rows are dropped by doc_id and text: rows that share an id with a dropped one, or have none, are judged by themselves.
+    """
+    gone = near_classes(docs, **options).where("not kept").select(F.col("doc_id").alias("__gone_id"), F.col("digest").alias("__gone_text")).distinct()
+    return docs.join(gone, docs["doc_id"].eqNullSafe(gone["__gone_id"]) & (text_digest(docs["text"]) == gone["__gone_text"]), "left_anti")

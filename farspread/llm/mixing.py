@@ -24,9 +24,10 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from farspread.llm.frames import group_tables, pick, stored
+from farspread.llm.frames import group_tables, pick, stored, text_digest
 
 WORD = r"[^\x20\x09-\x0D]+"
 BLOCK_ROWS = 20_000
@@ -102,9 +103,9 @@ def landing(p: list[float], x: list[float]) -> list[float]:
 
 
 def mix(docs: DataFrame, weights: tuple[float, ...] = (1.0, 2.0, 3.0), most: float = 3.0, block_rows: int = BLOCK_ROWS, seed: int = 42) -> DataFrame:
-    """One row per input row: doc_id, source, size, source_size, target, copies, taken."""
+    """One row per input row: doc_id, source, size, source_size, target, copies, digest (of the text), taken."""
     spark = docs.sparkSession
-    sized = stored(spark, pick(docs, "doc_id", "text", "source").select("doc_id", "source", F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("bigint").alias("size")), "sizes")
+    sized = stored(spark, pick(docs, "doc_id", "text", "source").select("doc_id", "source", F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("bigint").alias("size"), text_digest(F.col("text")).alias("digest")), "sizes")
     totals = sized.groupBy("source").agg(F.sum("size").alias("source_size"), F.count(F.lit(1)).alias("n")).collect()
     totals = sorted(totals, key=lambda r: (r["source"] is None, (r["source"] or "").encode()))
     targets = water_fill([r["source_size"] for r in totals], [weights[i % len(weights)] for i in range(len(totals))], most)
@@ -116,9 +117,9 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (1.0, 2.0, 3.0), most: flo
     # one row per source: bounded by the number of sources, which the driver already holds
     units = sized.join(F.broadcast(table), sized["source"].eqNullSafe(table["src"])).select(
         "doc_id", "source", "size", "source_size", "target", F.col("whole").cast("bigint").alias("whole"), F.col("part").alias("p"),
-        F.xxhash64(F.lit(seed), "doc_id", "size").alias("coin"), "blocks",
+        F.xxhash64(F.lit(seed), "doc_id", "size").alias("coin"), "blocks", "digest",
     )
-    schema = "doc_id bigint, source string, size bigint, source_size bigint, target double, whole bigint, p double, coin bigint, blocks bigint"
+    schema = "doc_id bigint, source string, size bigint, source_size bigint, target double, whole bigint, p double, coin bigint, blocks bigint, digest bigint"
     done, level = [], 0
     while True:
         slot = F.pmod(F.xxhash64(F.lit(level), "coin"), F.col("blocks"))
@@ -131,20 +132,20 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (1.0, 2.0, 3.0), most: flo
         # at most three units of each block are left, so the next level needs that many fewer blocks
         plan = [(*row[:5], max(1, min(row[5] // 2, -(-3 * row[5] // block_rows))) if row[5] > 1 else 0) for row in plan]
         again = spark.createDataFrame([(row[0], row[5]) for row in plan], "src string, next bigint")
-        units = left.join(F.broadcast(again), left["source"].eqNullSafe(again["src"])).drop("src", "blocks").withColumnRenamed("next", "blocks")
+        units = left.join(F.broadcast(again), left["source"].eqNullSafe(again["src"])).drop("src", "blocks").withColumnRenamed("next", "blocks").select(*walked.columns)
         level += 1
     out = done[0]
     for part in done[1:]:
         out = out.unionByName(part)
     copies = (F.col("whole") + F.round("p").cast("bigint")).alias("copies")
-    return out.select("doc_id", "source", "size", "source_size", "target", copies).withColumn("taken", F.col("copies") * F.col("size"))
+    return out.select("doc_id", "source", "size", "source_size", "target", copies, "digest").withColumn("taken", F.col("copies") * F.col("size"))
 
 
 def _walk(seed: int, level: int):
     def run(table: pa.Table) -> dict:
         ids = table["doc_id"].fill_null(-1).to_numpy()
         coin, size = table["coin"].to_numpy(), table["size"].to_numpy()
-        order = np.lexsort((size, ids, coin))
+        order = np.lexsort((table["digest"].to_numpy(), size, ids, coin))
         table = table.take(pa.array(order))
         x = [float(v) for v in size[order]]
         key = [seed & 0xFFFF, level, int(coin[order[0]]) & 0x7FFFFFFF, len(order)]
@@ -162,7 +163,13 @@ def _walk(seed: int, level: int):
 
 def apply_mix(docs: DataFrame, **options) -> DataFrame:
     """The rows taken at least once, all columns kept, with size, source_size, target, copies, taken."""
-    m = mix(docs, **options).where("copies > 0")
-    m = m.groupBy(F.col("doc_id").alias("__mix_id")).agg(*[F.max(c).alias(c) for c in ("size", "source_size", "target", "copies", "taken")])
+    # rows with equal doc_id, text and source are separate units, numbered where there are several
+    m = mix(docs, **options).groupBy(F.col("doc_id").alias("__id"), F.col("digest").alias("__text"), F.col("source").alias("__source"))
+    m = m.agg(*[F.max(c).alias(c) for c in ("size", "source_size", "target")], F.sort_array(F.collect_list("copies"), False).alias("__copies")).where(F.col("__copies")[0] > 0)
     base = docs.drop(*[c for c in ("size", "source_size", "target", "copies", "taken") if c in docs.columns])
-    return base.join(m, base["doc_id"].eqNullSafe(m["__mix_id"])).drop("__mix_id")
+    both = base.join(m, base["doc_id"].eqNullSafe(m["__id"]) & (text_digest(base["text"]) == m["__text"]) & base["source"].eqNullSafe(m["__source"]))
+    nth = F.row_number().over(Window.partitionBy("__id", "__text", "__source").orderBy("size"))
+    one = both.where(F.size("__copies") == 1).withColumn("copies", F.col("__copies")[0])
+    more = both.where(F.size("__copies") > 1).withColumn("__nth", nth).withColumn("copies", F.get("__copies", F.col("__nth") - 1)).drop("__nth")
+    out = one.unionByName(more).where("copies > 0").withColumn("taken", F.col("copies") * F.col("size"))
+    return out.drop("__id", "__text", "__source", "__copies")

@@ -338,6 +338,24 @@ def test_water_fill_and_flight():
     assert abs((means / 60).mean() - 0.3) < 1e-6 and (means / 60).std() < 0.08
 
 
+def test_filters_judge_rows_without_or_with_shared_ids(spark):
+    """A decision about one row leaves the others of its id alone, null ids included."""
+    rng = np.random.default_rng(40)
+    a, clean, other, twin = (prose(rng, 60) for _ in range(4))
+    rows = [(1, a), (None, a + " more"), (None, clean), (2, a + " again"), (2, other), (None, twin), (None, twin)]
+    df = spark.createDataFrame([(i, t, "en", "s", 0) for i, t in rows], SCHEMA)
+    texts = lambda x: sorted(r["text"] for r in x.collect())
+    assert texts(minhash_join.drop_near_copies(df)) == sorted([a, clean, other, twin, twin])
+    item = spark.createDataFrame([(1, twin), (2, a)], "item_id bigint, text string")
+    assert texts(decontaminate.drop_contaminated(df, item)) == sorted([clean, other])
+    assert texts(exact_dedup.drop_exact_copies(df)) == sorted(t for t in {t for _, t in rows})
+    sized = spark.createDataFrame([(None, prose(rng, n), "en", s, 0) for n, s in [(5, "a"), (7, "a"), (300, "b"), (9, "b"), (9, "c")] for _ in range(3)] + [(None, "w w", "en", "a", 0)] * 4, SCHEMA)
+    want, got = mixing.mix(sized).where("copies > 0"), mixing.apply_mix(sized)
+    names = ("source", "size", "target", "copies", "taken")
+    assert sorted(rows_of(want.select(*names))) == sorted(rows_of(got.select(*names)))
+    assert all(len(NEAR.findall(r["text"])) == r["size"] for r in got.collect())
+
+
 def labelled(spark):
     rng = np.random.default_rng(21)
     rows, labels = [], []
