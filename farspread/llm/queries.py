@@ -34,14 +34,6 @@ def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return line_dedup.repeated_lines(_docs(spark, sf_dir))
-
-
-def op2_line_dedup_every(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return line_dedup.repeated_lines(_docs(spark, sf_dir), every=True)
-
-
-def op2_line_dedup_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.repeated_lines(_docs(spark, sf_dir), alone=line_dedup.ALONE)
 
 
@@ -83,8 +75,6 @@ def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_toxicity": op1_toxicity,
     "op2_line_dedup": op2_line_dedup,
-    "op2_line_dedup_every": op2_line_dedup_every,
-    "op2_line_dedup_passages": op2_line_dedup_passages,
     "op3_exact_dedup": op3_exact_dedup,
     "op4_minhash_join": op4_minhash_join,
     "op5_quality": op5_quality,
@@ -99,51 +89,6 @@ ORACLES: dict[str, str] = {
     "op2_line_dedup": r"""
 WITH l AS (
   SELECT doc_id AS d, string_split(coalesce(text, ''), chr(10)) AS lines FROM documents),
-h AS (SELECT d, lines, list_transform(lines, lambda x: CAST('0x' || substr(md5(x), 1, 15) AS BIGINT)) AS hs FROM l),
-win AS (SELECT d, lines, hs, unnest(range(0, greatest(len(hs) - 2, 0) + 1)) AS i FROM h),
-pos AS (SELECT d, i, unnest(range(i, least(i + 2, len(hs)))) AS p, hs, lines FROM win),
-cand AS (SELECT d, i, p, CASE WHEN trim(lines[p + 1], ' ') = '' THEN 4611686018427387904 ELSE hs[p + 1] END AS h FROM pos),
-pick AS (
-  SELECT DISTINCT d, p, h FROM (SELECT *, row_number() OVER (PARTITION BY d, i ORDER BY h, p DESC) AS r FROM cand)
-  WHERE r = 1 AND h < 4611686018427387904),
-first AS (SELECT h, min((d, p)) AS f FROM pick GROUP BY h HAVING count(*) > 1),
-shift AS (
-  SELECT DISTINCT d, f[1] AS d0, p - f[2] AS s FROM pick JOIN first USING (h) WHERE NOT (d = f[1] AND p = f[2])),
-eq AS (
-  SELECT s.d, s.d0, s.s, p FROM (
-    SELECT shift.*, a.hs AS x, b.hs AS y, unnest(range(greatest(s, 0), least(len(a.hs), len(b.hs) + s))) AS p
-    FROM shift JOIN h a ON a.d = shift.d JOIN h b ON b.d = d0) s
-  WHERE x[p + 1] = y[p - s + 1]),
-gone AS (
-  SELECT DISTINCT e.d, e.p FROM eq e
-  WHERE EXISTS (SELECT 1 FROM eq o WHERE o.d = e.d AND o.d0 = e.d0 AND o.s = e.s AND o.p IN (e.p - 1, e.p + 1))),
-n AS (SELECT d, count(*) AS n, list(p) AS ps FROM gone GROUP BY 1)
-SELECT l.d AS doc_id, CAST(len(lines) AS BIGINT) AS n_lines, coalesce(n.n, 0) AS n_removed,
-       sha256(coalesce(array_to_string(list_transform(list_filter(range(len(lines)), lambda i: NOT list_contains(coalesce(ps, []), i)), lambda i: lines[i + 1]), chr(10)), '')) AS kept_sha256
-FROM l LEFT JOIN n USING (d)
-""",
-    "op2_line_dedup_every": r"""
-WITH l AS (
-  SELECT doc_id AS d, string_split(coalesce(text, ''), chr(10)) AS lines FROM documents),
-h AS (SELECT d, lines, list_filter(range(len(lines)), lambda j: trim(lines[j + 1], ' ') <> '') AS solid FROM l),
-win AS (SELECT *, unnest(range(len(lines) - 1)) AS i FROM h),
-near AS (
-  SELECT *, list_max(list_filter(solid, lambda j: j < i)) AS before, list_min(list_filter(solid, lambda j: j > i)) AS after,
-         list_contains(solid, i) OR list_contains(solid, i + 1) AS own FROM win),
-run AS (
-  SELECT d, lines, i AS a, i + 2 AS z FROM near WHERE own
-  UNION ALL SELECT d, lines, before, i + 2 FROM near WHERE NOT own AND before IS NOT NULL
-  UNION ALL SELECT d, lines, i, after + 1 FROM near WHERE NOT own AND after IS NOT NULL),
-nth AS (SELECT d, a, z, row_number() OVER (PARTITION BY lines[a + 1:z] ORDER BY d, a) AS r FROM run),
-gone AS (SELECT DISTINCT d, unnest(range(a, z)) AS p FROM nth WHERE r > 1),
-n AS (SELECT d, count(*) AS n, list(p) AS ps FROM gone GROUP BY 1)
-SELECT l.d AS doc_id, CAST(len(lines) AS BIGINT) AS n_lines, coalesce(n.n, 0) AS n_removed,
-       sha256(coalesce(array_to_string(list_transform(list_filter(range(len(lines)), lambda i: NOT list_contains(coalesce(ps, []), i)), lambda i: lines[i + 1]), chr(10)), '')) AS kept_sha256
-FROM l LEFT JOIN n USING (d)
-""",
-    "op2_line_dedup_passages": r"""
-WITH l AS (
-  SELECT doc_id AS d, string_split(coalesce(text, ''), chr(10)) AS lines FROM documents),
 h AS (SELECT d, lines, list_filter(range(len(lines)), lambda j: trim(lines[j + 1], ' ') <> '') AS solid FROM l),
 win AS (SELECT *, unnest(range(len(lines) - 1)) AS i FROM h),
 near AS (

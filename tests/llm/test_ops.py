@@ -245,11 +245,11 @@ def test_repeated_lines_every_occurrence(spark, none, window):
     # the least line of the run occurred first with another neighbour
     rows = [(1, f"{a}\nother"), (2, f"{a}\n{b}"), (3, f"{a}\n{b}"), (4, None), (5, ""), (6, "\n\n\n")]
     rows += [(i, "\n".join(rng.choice(["", " ", "a", "b", "c", "d", "e"], int(rng.integers(1, 14)), p=[0.3, 0.1, 0.2, 0.1, 0.1, 0.1, 0.1]))) for i in range(10, 70)]
-    got = line_dedup.repeated_lines(spark.createDataFrame([*rows, rows[2]], "doc_id bigint, text string"), window, with_text=True, every=True).collect()
+    got = line_dedup.repeated_lines(spark.createDataFrame([*rows, rows[2]], "doc_id bigint, text string"), window, with_text=True).collect()
     want = lines_brute(rows, window)
     assert len(got) == len(rows) + 1 and {r["doc_id"]: r["kept_text"] for r in got} == want
     assert window > 2 or want[3] == ""
-    assert line_dedup.repeated_lines(none, every=True).count() == 0
+    assert line_dedup.repeated_lines(none).count() == 0
 
 
 def test_repeated_long_line(spark):
@@ -258,7 +258,7 @@ def test_repeated_long_line(spark):
     df = spark.createDataFrame(rows, "doc_id bigint, text string")
     got = {r["doc_id"]: r["kept_text"] for r in line_dedup.repeated_lines(df, with_text=True, alone=50).collect()}
     assert got == dict(rows) | {2: "c\nd", 5: ""}
-    assert all(r["n_removed"] == 0 for r in line_dedup.repeated_lines(df, every=True).collect())
+    assert all(r["n_removed"] == 0 for r in line_dedup.repeated_lines(df).collect())
 
 
 def item_rows():
