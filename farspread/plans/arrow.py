@@ -48,15 +48,27 @@ def group_arrow(df: DataFrame, keys: list, fn: Callable[[pa.Table], dict], schem
 
 
 def shared_folder(spark: SparkSession, name: str) -> str:
-    root = spark.conf.get("spark.checkpoint.dir", None) or os.path.join(tempfile.gettempdir(), "farspread-shared")
+    """A fresh folder below spark.checkpoint.dir; a temporary one only in local mode, where all tasks see it."""
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
+    if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        root = os.path.join(tempfile.gettempdir(), "farspread-shared")
     return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
 
+def drop_at_exit(spark: SparkSession, path: str) -> None:
+    """Have the store delete an intermediate folder when the application ends: results are read from it until then."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(at)
+
+
 def stored(df: DataFrame, name: str = "points") -> DataFrame:
     """Write to the shared folder and read back: cuts lineage between rounds, survives lost executors."""
-    path = shared_folder(df.sparkSession, name)
+    spark, path = df.sparkSession, shared_folder(df.sparkSession, name)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    drop_at_exit(spark, path)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def stored_with(df: DataFrame, name: str, **metrics: Column) -> tuple[DataFrame, dict]:

@@ -55,9 +55,16 @@ def lineitem_feat(s: SparkSession, d: str) -> DataFrame:
 
 
 
+#: Event types are coordinates of a user; more of them than this are refused.
+MOST_TYPES = 1000
+
+
 def event_types(s: SparkSession, d: str) -> list[str]:
-    """The event types in order: few by nature."""
-    return [r[0] for r in load(s, d, "events", ["event_type"]).distinct().orderBy("event_type").limit(32).collect()]
+    """The event types in order; an error beyond MOST_TYPES, as each is a coordinate."""
+    kinds = [r[0] for r in load(s, d, "events", ["event_type"]).where("event_type is not null").distinct().limit(MOST_TYPES + 1).collect()]
+    if len(kinds) > MOST_TYPES:
+        raise ValueError(f"more than {MOST_TYPES} event types")
+    return sorted(kinds, key=lambda k: k.encode())
 
 
 def event_user(s: SparkSession, d: str) -> DataFrame:
