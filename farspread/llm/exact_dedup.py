@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from farspread.llm.frames import map_batches, membership, passes, pick, stored
+from farspread.llm.frames import filter_bits, map_batches, membership, passes, pick, stored
 from farspread.llm.textkit import slabs
 
 #: Primes below 2**31 and one base for each.
@@ -118,7 +118,7 @@ def exact_classes(docs: DataFrame) -> DataFrame:
     classes = stored(spark, small.groupBy(*KEY).agg(F.max("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size")), "classes")
     # Only rows whose fingerprint occurs more than once are compared.
     members = small.join(classes.where("group_size > 1").select(*KEY), KEY, "left_semi")
-    shared = spark.sparkContext.broadcast(membership(members, "doc_id"))
+    shared = spark.sparkContext.broadcast(membership(members, "doc_id", filter_bits(docs)))
 
     def compare(batch: pa.RecordBatch):
         ids = batch.column("doc_id").fill_null(0).to_numpy(zero_copy_only=False)

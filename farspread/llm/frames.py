@@ -13,9 +13,10 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from farspread.llm.textkit import mix64
+from farspread.plans.arrow import stored as stored_frame
 
-#: Bits of the fixed-size membership filter (2**25 bits are 4 MB, whatever the input).
-FILTER_BITS = 1 << 25
+#: Bits of a membership filter: at least 4 MB, and never above 64 MB whatever the input.
+LEAST_BITS, MOST_BITS = 1 << 25, 1 << 29
 _BLOCK = 1 << 15
 
 
@@ -125,25 +126,33 @@ def id_hash(ids: np.ndarray) -> np.ndarray:
         return mix64(ids.astype(np.int64).view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(0x1234567))
 
 
-def membership(frame: DataFrame, column: str) -> np.ndarray:
-    """A Bloom filter of fixed size (4 MB) over a BIGINT column, merged block-wise on executors.
+def filter_bits(docs: DataFrame) -> int:
+    """Filter size for the documents of a table: about 16 bits for 512 stored bytes, within fixed limits.
+
+    Beyond some 10**8 documents the filter thins less; what it lets through is settled by the join after it.
+    """
+    want = min(plan_bytes(docs) // 32, MOST_BITS)
+    return max(LEAST_BITS, 1 << max(want - 1, 1).bit_length())
+
+
+def membership(frame: DataFrame, column: str, bits: int = LEAST_BITS) -> np.ndarray:
+    """A Bloom filter of `bits` bits over a BIGINT column, merged block-wise on executors.
 
     It may pass keys that are not in the column and never drops one that is; it only thins what is
     shuffled next, exactness comes from the join that follows.
     """
 
-    def bits(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        have = np.zeros(FILTER_BITS, bool)
+    def fill(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        have = np.zeros(bits // 8, np.uint8)
         with np.errstate(over="ignore"):
             for batch in batches:
-                h = id_hash(batch.column(0).fill_null(0).to_numpy(zero_copy_only=False))
-                have[(h & np.uint64(FILTER_BITS - 1)).astype(np.int64)] = True
-                have[((h >> np.uint64(32)) & np.uint64(FILTER_BITS - 1)).astype(np.int64)] = True
-        blocks = have.reshape(-1, _BLOCK)
+                for at in _places(batch.column(0).fill_null(0).to_numpy(zero_copy_only=False), bits):
+                    np.bitwise_or.at(have, at >> 3, (128 >> (at & 7)).astype(np.uint8))
+        blocks = have.reshape(-1, _BLOCK // 8)
         used = np.flatnonzero(blocks.any(axis=1))
         for lo in range(0, len(used), 64):
             part = used[lo : lo + 64]
-            yield pa.RecordBatch.from_arrays([pa.array(part.astype(np.int32)), pa.array([np.packbits(blocks[k]).tobytes() for k in part], pa.binary())], names=["block", "bits"])
+            yield pa.RecordBatch.from_arrays([pa.array(part.astype(np.int32)), pa.array([blocks[k].tobytes() for k in part], pa.binary())], names=["block", "bits"])
 
     def merge(table: pa.Table) -> dict:
         out = np.zeros(_BLOCK // 8, np.uint8)
@@ -151,29 +160,28 @@ def membership(frame: DataFrame, column: str) -> np.ndarray:
             out |= np.frombuffer(x, np.uint8)
         return {"block": table["block"][:1], "bits": [out.tobytes()]}
 
-    rows = group_tables(frame.select(column).mapInArrow(bits, "block int, bits binary"), ["block"], merge, "block int, bits binary").collect()
-    out = np.zeros((FILTER_BITS // _BLOCK, _BLOCK // 8), np.uint8)
+    rows = group_tables(frame.select(column).mapInArrow(fill, "block int, bits binary"), ["block"], merge, "block int, bits binary").collect()
+    out = np.zeros((bits // _BLOCK, _BLOCK // 8), np.uint8)
     for r in rows:
         out[r["block"]] = np.frombuffer(r["bits"], np.uint8)
     return out.reshape(-1)
 
 
+def _places(ids: np.ndarray, bits: int) -> tuple[np.ndarray, np.ndarray]:
+    h, mask = id_hash(ids), np.uint64(bits - 1)
+    return (h & mask).astype(np.int64), ((h >> np.uint64(32)) & mask).astype(np.int64)
+
+
 def passes(filter_bytes: np.ndarray, ids: np.ndarray) -> np.ndarray:
-    h = id_hash(ids)
     ok = np.ones(len(ids), bool)
-    for part in (h & np.uint64(FILTER_BITS - 1), (h >> np.uint64(32)) & np.uint64(FILTER_BITS - 1)):
-        at = part.astype(np.int64)
+    for at in _places(ids, len(filter_bytes) * 8):
         ok &= (filter_bytes[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1 == 1
     return ok
 
 
 def stored(spark: SparkSession, frame: DataFrame, name: str) -> DataFrame:
     """Write a frame to the shared folder and read it back: cuts lineage, survives lost executors."""
-    from farspread.llm.textkit import shared_folder
-
-    path = shared_folder(spark, name)
-    frame.write.parquet(path)
-    return spark.read.schema(frame.schema).parquet(path)
+    return stored_frame(frame, name)
 
 
 def components(spark: SparkSession, edges: DataFrame, a: str = "a", b: str = "b", rounds: int = 40) -> DataFrame:

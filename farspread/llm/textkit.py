@@ -9,7 +9,6 @@ the slab or the partition.
 
 from __future__ import annotations
 
-import os
 from collections.abc import Iterator
 
 import numpy as np
@@ -160,14 +159,3 @@ def shingle_hash(words: np.ndarray, first: np.ndarray, k: int) -> tuple[np.ndarr
         h = (h ^ np.where(t < have, v, np.uint64(0))) * np.uint64(_INV)
         h ^= h >> np.uint64(31)
     return mix64(h + have.astype(np.uint64)), out_first
-
-
-def shared_folder(spark, name: str) -> str:
-    """A fresh folder below spark.checkpoint.dir; a temporary one only where that is unset."""
-    import tempfile
-    import uuid
-
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
-    if not root:
-        root = os.path.join(tempfile.gettempdir(), "farspread-shared")
-    return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
