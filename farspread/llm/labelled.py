@@ -5,9 +5,9 @@ from __future__ import annotations
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import Window
+from pyspark.sql import types as T
 
-from farspread.llm.frames import map_batches, pick
+from farspread.llm.frames import map_batches, pick, stored
 
 
 def fold(column: str, folds: int):
@@ -18,15 +18,29 @@ def fold(column: str, folds: int):
 def sample_ids(labels: DataFrame, label: str, per_class: int, classes: int = 2000) -> dict[int, object]:
     """doc_id -> label of at most `per_class` rows of each class, lowest hash of the id first.
 
-    Ids with more than one label are left out.  At most classes * per_class ids reach the driver;
-    more classes than that are an error.
+    Ids with more than one label are left out.  Each class gets a hash below which about `per_class`
+    of its ids lie, so only these reach the driver, and no task sees a class as a whole; should a class
+    have fewer below it (eight standard deviations off), its sample is that much smaller.  More than
+    `classes` classes are an error.
     """
     one = labels.where(F.col("doc_id").isNotNull() & F.col(label).isNotNull()).groupBy("doc_id").agg(F.min(label).alias("y"), F.max(label).alias("z")).where("y = z")
-    order = Window.partitionBy("y").orderBy(F.xxhash64("doc_id"), "doc_id")
-    rows = one.withColumn("nth", F.row_number().over(order)).where(F.col("nth") <= per_class).select("doc_id", "y").limit(per_class * classes + 1).collect()
-    if len(rows) > per_class * classes:
+    one = stored(labels.sparkSession, one.select("y", "doc_id", F.xxhash64("doc_id").alias("h")), "labelled")
+    sizes = one.groupBy("y").count().limit(classes + 1).collect()
+    if len(sizes) > classes:
         raise ValueError(f"more than {classes} classes")
-    return {r["doc_id"]: r["y"] for r in rows}
+    if not sizes:
+        return {}
+    want = per_class + 8 * int(per_class**0.5) + 64
+    cuts = [(r["y"], -(1 << 63) + ((1 << 64) * want) // r["count"] if r["count"] > want else (1 << 63) - 1) for r in sizes]
+    # at most `classes` rows
+    table = one.sparkSession.createDataFrame(cuts, T.StructType([one.schema["y"], T.StructField("cut", T.LongType())]))
+    few = one.join(F.broadcast(table), "y").where(F.col("h") <= F.col("cut")).select("y", "h", "doc_id").collect()
+    taken: dict[object, list[tuple]] = {}
+    for r in sorted(few, key=lambda r: (r["h"], r["doc_id"])):
+        own = taken.setdefault(r["y"], [])
+        if len(own) < per_class:
+            own.append(r["doc_id"])
+    return {i: y for y, own in taken.items() for i in own}
 
 
 def texts_of(docs: DataFrame, ids: dict[int, object], max_bytes: int) -> dict[int, str]:
