@@ -19,7 +19,8 @@ fills.  Lists of a pair's value are merged bucket by bucket:
 
 Candidate pairs are screened by counting all signature agreements and then confirmed on the full
 64-bit shingle sets.  Components of the confirmed links are found by label propagation in tables.
-Equal sets are one node from the start, so groups of copies cost one row each.
+Equal sets (by two independent 64-bit keys and the size) are one node from the start, so groups of
+copies cost one row each.
 
 Edge cases: null, empty or blank texts have no shingles and are linked with nothing; a text of
 fewer than `k` words is one shingle of all its words; ties go to the smaller id; repeated rows are
@@ -34,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from farspread.llm.frames import buckets_for, components, group_tables, map_batches, membership, passes, pick, scatter, stored, text_digest
+from farspread.llm.frames import buckets_for, components, filter_bits, group_tables, map_batches, membership, passes, pick, scatter, stored, text_digest
 from farspread.llm.textkit import LOWER, NONSPACE, mix64, prefix_sums, shingle_hash, slabs, span_hash, word_spans
 
 SHINGLE = 5
@@ -78,16 +79,51 @@ def signature(sets: np.ndarray, first: np.ndarray) -> np.ndarray:
     return out
 
 
-def set_keys(sets: np.ndarray, first: np.ndarray) -> np.ndarray:
-    """64-bit key of each set, independent of order (with the size it stands for the set)."""
+#: What makes the two keys of a set independent.
+_TWIST = (np.uint64(0), np.uint64(0x5851F42D4C957F2D))
+
+
+def set_keys(sets: np.ndarray, first: np.ndarray, second: bool = False) -> np.ndarray:
+    """64-bit key of each set, independent of order; with the second key and the size it stands for the set."""
     n = np.diff(first)
     out = np.zeros(len(n), np.uint64)
     has = np.flatnonzero(n)
     if len(has):
-        out[has] = mix64(np.add.reduceat(mix64(sets), first[:-1][has]) ^ mix64(n[has].astype(np.uint64)))
+        out[has] = mix64(np.add.reduceat(mix64(sets ^ _TWIST[second]), first[:-1][has]) ^ mix64(n[has].astype(np.uint64)))
     return out.view(np.int64)
 
 
+#: Keys shared by different sets, of which n**2 / 2**65 are expected; far more than that are an error.
+MOST_CLASHES = 1 << 16
+
+
+def _distinct_sets(spark, rows: DataFrame) -> tuple[DataFrame, DataFrame, np.ndarray]:
+    """(rows, one row per distinct set, clashing keys): sets are equal if both keys and the size are.
+
+    A key that stands for several sets is replaced, in the rows and wherever it is computed again, by
+    key XOR second key.
+    """
+
+    def grouped(of: DataFrame) -> tuple[DataFrame, list[int]]:
+        one = [F.min("doc_id").alias("least_id"), F.max("n_shingles").alias("n_shingles"), F.min("sig").alias("sig")]
+        alike = [F.min("n_shingles").alias("n_least"), F.min("check").alias("low"), F.max("check").alias("high")]
+        sets = stored(spark, of.where("n_shingles > 0").groupBy("key").agg(*one, *alike), "sets")
+        mixed = sets.where("low <> high or n_least <> n_shingles").select("key").limit(MOST_CLASHES + 1).collect()
+        return sets.select("key", "least_id", "n_shingles", "sig"), [r["key"] for r in mixed]
+
+    sets, mixed = grouped(rows)
+    if mixed:
+        if len(mixed) > MOST_CLASHES:
+            raise RuntimeError("more clashing keys than chance can give")
+        table = F.broadcast(spark.createDataFrame([(k,) for k in mixed], "clash bigint"))
+        key = F.when(F.col("clash").isNull(), F.col("key")).otherwise(F.col("key").bitwiseXOR(F.col("check")))
+        rows = stored(spark, rows.join(table, rows["key"] == F.col("clash"), "left").withColumn("key", key).drop("clash"), "signatures")
+        sets, again = grouped(rows)
+        if again:
+            raise RuntimeError("keys still clash")
+    return rows, sets, np.array(mixed, np.int64)
+
+
 def _described(docs: DataFrame, k: int) -> DataFrame:
     def run(batch: pa.RecordBatch):
         for lo, hi, sets, first in shingle_sets(batch.column("text"), k):
@@ -97,11 +133,12 @@ def _described(docs: DataFrame, k: int) -> DataFrame:
                 "n_shingles": np.diff(first),
                 "digest": batch.column("digest").slice(lo, hi - lo),
                 "key": set_keys(sets, first),
+                "check": set_keys(sets, first, True),
                 "sig": [x.tobytes() for x in sig],
             }
 
     rows = pick(docs, "doc_id", "text").withColumn("digest", text_digest(F.col("text")))
-    return map_batches(rows, run, "doc_id bigint, n_shingles bigint, digest bigint, key bigint, sig binary")
+    return map_batches(rows, run, "doc_id bigint, n_shingles bigint, digest bigint, key bigint, check bigint, sig binary")
 
 
 def _signatures(batch) -> np.ndarray:
@@ -133,12 +170,12 @@ def _sketch(frame: DataFrame, codes, *columns: str, slots: int = SKETCH) -> np.n
 
     def add(table: pa.Table) -> dict:
         at, n = (np.frombuffer(b"".join(table[c].to_pylist()), np.int32) for c in ("at", "counts"))
-        return {"block": table["block"][:1], "counts": [np.bincount(at, n, slots // 64).astype(np.int32).tobytes()]}
+        return {"block": table["block"][:1], "counts": [np.bincount(at, n, slots // 64).astype(np.int64).tobytes()]}
 
     rows = group_tables(frame.select(*columns).mapInArrow(count, "block int, at binary, counts binary"), ["block"], add, "block int, counts binary").collect()
-    out = np.zeros((64, slots // 64), np.int32)
+    out = np.zeros((64, slots // 64), np.int64)
     for r in rows:
-        out[r["block"]] = np.frombuffer(r["counts"], np.int32)
+        out[r["block"]] = np.frombuffer(r["counts"], np.int64)
     return out.reshape(-1)
 
 
@@ -213,19 +250,20 @@ def _screen(pairs: DataFrame, sets: DataFrame, match: int, percent: int) -> Data
     return map_batches(both, run, "a bigint, b bigint, n_a bigint, n_b bigint")
 
 
-def _sets_of(docs: DataFrame, wanted: DataFrame, k: int, sizes: DataFrame) -> DataFrame:
+def _sets_of(docs: DataFrame, wanted: DataFrame, k: int, sizes: DataFrame, clashes: np.ndarray) -> DataFrame:
     """(key, body): the full shingle sets of the wanted nodes, one row each."""
     spark = docs.sparkSession
     ids = sizes.join(wanted, "key", "left_semi").select("least_id")
-    bits = spark.sparkContext.broadcast(membership(ids, "least_id"))
+    bits = spark.sparkContext.broadcast(membership(ids, "least_id", filter_bits(docs)))
 
     def run(batch: pa.RecordBatch):
         ids = batch.column("doc_id").fill_null(0).to_numpy(zero_copy_only=False)
         keep = pa.array(np.flatnonzero(passes(bits.value, ids)))
         if len(keep):
             for lo, hi, sets, first in shingle_sets(batch.column("text").take(keep), k):
+                key = set_keys(sets, first)
                 yield {
-                    "key": set_keys(sets, first),
+                    "key": np.where(np.isin(key, clashes), key ^ set_keys(sets, first, True), key) if len(clashes) else key,
                     "body": [sets[a:z].tobytes() for a, z in zip(first[:-1], first[1:])],
                     "doc_id": batch.column("doc_id").take(keep).slice(lo, hi - lo),
                 }
@@ -361,12 +399,7 @@ def near_classes(docs: DataFrame, k: int = SHINGLE, percent: int = 85, short: in
     spark = docs.sparkSession
     buckets = buckets_for(docs, 8 << 20)
     match = least_match(percent)
-    rows = stored(spark, _described(docs, k), "signatures")
-    sets = stored(
-        spark,
-        rows.where("n_shingles > 0").groupBy("key").agg(F.min("doc_id").alias("least_id"), F.max("n_shingles").alias("n_shingles"), F.min("sig").alias("sig")),
-        "sets",
-    )
+    rows, sets, clashes = _distinct_sets(spark, stored(spark, _described(docs, k), "signatures"))
     counts = spark.sparkContext.broadcast(_sketch(sets, _coordinate_codes, "sig"))
     merged = stored(spark, _merge_lists(_posted(sets, counts, COORDS - match + 1, buckets), short), "lists")
     of = lambda kind: merged.where(F.col("kind") == kind).select("a", "b").distinct()
@@ -374,7 +407,7 @@ def near_classes(docs: DataFrame, k: int = SHINGLE, percent: int = 85, short: in
     spokes = stored(spark, _screen(of(SPOKE), sets, match, percent), "spokes")
     ends = lambda pairs: pairs.select(F.explode(F.array("a", "b")).alias("key"))
     wanted = stored(spark, ends(spokes).union(ends(stars)).distinct(), "wanted")
-    bodies = stored(spark, _sets_of(docs, wanted, k, sets), "bodies")
+    bodies = stored(spark, _sets_of(docs, wanted, k, sets, clashes), "bodies")
     apart = stored(spark, _differences(stars, bodies, percent), "differences")
     links = stored(spark, _confirm(spokes, bodies, percent).union(apart.where("linked").select("a", "b")), "links")
     # whatever these links have joined needs no further pair
@@ -384,7 +417,7 @@ def near_classes(docs: DataFrame, k: int = SHINGLE, percent: int = 85, short: in
     open_rims = named.where(F.coalesce("comp_a", "a") != F.coalesce("comp_b", "b")).select("a", "b")
     open_rims = stored(spark, _screen(open_rims, sets, match, percent), "rims")
     rest = stored(spark, ends(open_rims).distinct().join(wanted, "key", "left_anti"), "wanted")
-    bodies = bodies.union(stored(spark, _sets_of(docs, rest, k, sets), "bodies"))
+    bodies = bodies.union(stored(spark, _sets_of(docs, rest, k, sets, clashes), "bodies"))
     links = stored(spark, links.union(_confirm(open_rims, bodies, percent)), "links")
     if stars.limit(1).count():
         comps = components(spark, links)
