@@ -11,7 +11,8 @@ form the (thousands of times smaller) input of the next level, and so on until a
 block, whose last units are the landing problem: the 0/1 choice nearest to the token total among
 all choices for at most LANDING + 3 units.
 
-Sources are few by nature: one row of totals for each is brought to the driver.
+One row of totals for each source is brought to the driver and broadcast; more than MOST_SOURCES
+sources are an error.
 
 Edge cases: null text has size 0; a null source is a source of its own, ordered last; sources
 without words have target 0 and nothing is taken; repeated rows are separate units, and a null
@@ -34,6 +35,8 @@ BLOCK_ROWS = 20_000
 TINY = 1e-9
 #: Units that a source's last block keeps for the landing problem (it tries 2**(LANDING + 3) choices at most).
 LANDING = 10
+#: Sources beyond which the table of totals would no longer be small.
+MOST_SOURCES = 1 << 18
 
 
 def water_fill(sizes: list[int], weights: list[float], most: float) -> list[float]:
@@ -106,7 +109,9 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (1.0, 2.0, 3.0), most: flo
     """One row per input row: doc_id, source, size, source_size, target, copies, digest (of the text), taken."""
     spark = docs.sparkSession
     sized = stored(spark, pick(docs, "doc_id", "text", "source").select("doc_id", "source", F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("bigint").alias("size"), text_digest(F.col("text")).alias("digest")), "sizes")
-    totals = sized.groupBy("source").agg(F.sum("size").alias("source_size"), F.count(F.lit(1)).alias("n")).collect()
+    totals = sized.groupBy("source").agg(F.sum("size").alias("source_size"), F.count(F.lit(1)).alias("n")).limit(MOST_SOURCES + 1).collect()
+    if len(totals) > MOST_SOURCES:
+        raise ValueError(f"more than {MOST_SOURCES} sources")
     totals = sorted(totals, key=lambda r: (r["source"] is None, (r["source"] or "").encode()))
     targets = water_fill([r["source_size"] for r in totals], [weights[i % len(weights)] for i in range(len(totals))], most)
     plan = [
@@ -114,7 +119,7 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (1.0, 2.0, 3.0), most: flo
         for r, t in zip(totals, targets)
     ]
     table = spark.createDataFrame(plan, "src string, source_size bigint, target double, whole double, part double, blocks bigint")
-    # one row per source: bounded by the number of sources, which the driver already holds
+    # one row per source, of which there are at most MOST_SOURCES
     units = sized.join(F.broadcast(table), sized["source"].eqNullSafe(table["src"])).select(
         "doc_id", "source", "size", "source_size", "target", F.col("whole").cast("bigint").alias("whole"), F.col("part").alias("p"),
         F.xxhash64(F.lit(seed), "doc_id", "size").alias("coin"), "blocks", "digest",
@@ -162,14 +167,20 @@ def _walk(seed: int, level: int):
 
 
 def apply_mix(docs: DataFrame, **options) -> DataFrame:
-    """The rows taken at least once, all columns kept, with size, source_size, target, copies, taken."""
+    """The rows taken at least once, all columns kept, with size, source_size, target, copies, taken.
+
+    Where the input has a column of such a name, it stays and the new one is called mix_<name>.
+    """
+    have = {c.lower() for c in docs.columns}
+    named = {c: c if c not in have else f"mix_{c}" for c in ("size", "source_size", "target", "copies", "taken")}
+    if clash := have & {v for k, v in named.items() if v != k}:
+        raise ValueError(f"columns {sorted(clash)} are taken")
     # rows with equal doc_id, text and source are separate units, numbered where there are several
     m = mix(docs, **options).groupBy(F.col("doc_id").alias("__id"), F.col("digest").alias("__text"), F.col("source").alias("__source"))
-    m = m.agg(*[F.max(c).alias(c) for c in ("size", "source_size", "target")], F.sort_array(F.collect_list("copies"), False).alias("__copies")).where(F.col("__copies")[0] > 0)
-    base = docs.drop(*[c for c in ("size", "source_size", "target", "copies", "taken") if c in docs.columns])
-    both = base.join(m, base["doc_id"].eqNullSafe(m["__id"]) & (text_digest(base["text"]) == m["__text"]) & base["source"].eqNullSafe(m["__source"]))
-    nth = F.row_number().over(Window.partitionBy("__id", "__text", "__source").orderBy("size"))
-    one = both.where(F.size("__copies") == 1).withColumn("copies", F.col("__copies")[0])
-    more = both.where(F.size("__copies") > 1).withColumn("__nth", nth).withColumn("copies", F.get("__copies", F.col("__nth") - 1)).drop("__nth")
-    out = one.unionByName(more).where("copies > 0").withColumn("taken", F.col("copies") * F.col("size"))
-    return out.drop("__id", "__text", "__source", "__copies")
+    m = m.agg(*[F.max(c).alias(f"__{c}") for c in ("size", "source_size", "target")], F.sort_array(F.collect_list("copies"), False).alias("__all")).where(F.col("__all")[0] > 0)
+    both = docs.join(m, docs["doc_id"].eqNullSafe(m["__id"]) & (text_digest(docs["text"]) == m["__text"]) & docs["source"].eqNullSafe(m["__source"]))
+    nth = F.row_number().over(Window.partitionBy("__id", "__text", "__source").orderBy("__size"))
+    one = both.where(F.size("__all") == 1).withColumn("__copies", F.col("__all")[0])
+    more = both.where(F.size("__all") > 1).withColumn("__nth", nth).withColumn("__copies", F.get("__all", F.col("__nth") - 1)).drop("__nth")
+    out = one.unionByName(more).where("__copies > 0").withColumn("__taken", F.col("__copies") * F.col("__size"))
+    return out.select(*docs.columns, *[F.col(f"__{k}").alias(v) for k, v in named.items()])
