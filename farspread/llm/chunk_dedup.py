@@ -11,9 +11,9 @@ Copies are collapsed within each input batch before the shuffle, so a digest tha
 corpus shares costs one row for each batch.
 
 Edge cases: null or empty texts have no chunks; a text shorter than `least` is one chunk; rows that
-repeat a doc_id and text are one document and get the same result; rows that share a doc_id with
-other texts each lose the union of what is found under that id, clipped to their length; a null
-doc_id ranks before all others; an empty table gives an empty result; further columns are ignored.
+repeat a doc_id and text are one document and get the same result; rows that share a doc_id (or have
+none) with other texts are documents of their own, ranked by a digest of the text; a null doc_id
+ranks before all others; an empty table gives an empty result; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -24,8 +24,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from farspread.llm.frames import buckets_for, group_tables, id_hash, map_batches, pick, stored
-from farspread.llm.suffix_dedup import FLUSH_SLABS, MARKS, NULL_ID, _emit, _runs, _take, remove_covered
+from farspread.llm.frames import buckets_for, group_tables, map_batches, stored
+from farspread.llm.suffix_dedup import COVERS, FLUSH_SLABS, MARKS, SCHEMA, _emit, _runs, _take, home, keys_of, remove_covered, tagged
 from farspread.llm.textkit import mix64, prefix_sums, slabs, span_hash
 
 ROLL = 32
@@ -66,14 +66,14 @@ def chunks(buf: np.ndarray, offs: np.ndarray, least: int = LEAST, bits: int = BI
 
 
 DIGESTS = {"h": np.dtype("<u8"), "c": np.dtype("<u8"), **MARKS}
-SCHEMA = "bucket int, h binary, c binary, doc binary, start binary, span binary, c_doc binary, c_start binary, c_span binary"
 
 
-def _first_and_later(h, c, doc, start, span):
-    order = np.lexsort((start, doc, c, h))
-    h, c, doc, start, span = (x[order] for x in (h, c, doc, start, span))
-    lead = _runs(h, c)
-    return (h, c, doc, start, span), np.flatnonzero(lead), np.flatnonzero(~lead & _runs(h, c, doc, start))
+def _first_and_later(x: dict[str, np.ndarray]) -> tuple[dict[str, np.ndarray], np.ndarray, np.ndarray]:
+    """Chunks in order of digest and place; which are the first of their digest, and which are copies."""
+    order = np.lexsort((x["start"], x["tag"], x["doc"], x["c"], x["h"]))
+    x = {n: v[order] for n, v in x.items()}
+    lead = _runs(x["h"], x["c"])
+    return x, np.flatnonzero(lead), np.flatnonzero(~lead & _runs(x["h"], x["c"], x["doc"], x["tag"], x["start"]))
 
 
 def repeated_chunks(docs: DataFrame, least: int = LEAST, bits: int = BITS, most: int = MOST, least_run: int = LEAST_RUN, with_text: bool = False) -> DataFrame:
@@ -81,12 +81,12 @@ def repeated_chunks(docs: DataFrame, least: int = LEAST, bits: int = BITS, most:
     buckets = buckets_for(docs, 4 << 20)
 
     def find(batch: pa.RecordBatch):
-        ids = batch.column("doc_id").fill_null(NULL_ID).to_numpy(zero_copy_only=False)
+        ids, tags = keys_of(batch)
         parts: list[tuple] = []
         for lo, hi, buf, offs in slabs(batch.column("text")):
             row, a, z = chunks(buf, offs, least, bits, most)
             if len(row):
-                parts.append((span_hash(prefix_sums(buf), a, z), span_hash(prefix_sums(_SECOND[buf]), a, z), ids[lo + row], (a - offs[row]).astype(np.int32), (z - a).astype(np.int32)))
+                parts.append((span_hash(prefix_sums(buf), a, z), span_hash(prefix_sums(_SECOND[buf]), a, z), ids[lo + row], tags[lo + row], (a - offs[row]).astype(np.int32), (z - a).astype(np.int32)))
             if len(parts) == FLUSH_SLABS:
                 yield collapse(parts)
                 parts = []
@@ -94,22 +94,18 @@ def repeated_chunks(docs: DataFrame, least: int = LEAST, bits: int = BITS, most:
             yield collapse(parts)
 
     def collapse(parts: list[tuple]) -> dict:
-        (h, c, doc, start, span), keep, gone = _first_and_later(*(np.concatenate(x) for x in zip(*parts)))
-        return _emit(
-            (mix64(h[keep]) % np.uint64(buckets)).astype(np.int64),
-            {"h": h[keep], "c": c[keep], "doc": doc[keep], "start": start[keep], "span": span[keep]},
-            (id_hash(doc[gone]) % np.uint64(buckets)).astype(np.int64),
-            {"doc": doc[gone], "start": start[gone], "span": span[gone]},
-        )
+        x, keep, gone = _first_and_later(dict(zip(DIGESTS, (np.concatenate(c) for c in zip(*parts)))))
+        copies = {n: x[n][gone] for n in MARKS}
+        return _emit((mix64(x["h"][keep]) % np.uint64(buckets)).astype(np.int64), {n: v[keep] for n, v in x.items()}, home(copies["doc"], copies["tag"], buckets), copies)
 
     def meet(table: pa.Table) -> dict:
-        x, covered = _take(table, DIGESTS), _take(table, MARKS, "c_")
-        (_, _, doc, start, span), _, gone = _first_and_later(*(x[n] for n in DIGESTS))
-        out = {n: np.concatenate((covered[n], v[gone])) for n, v in (("doc", doc), ("start", start), ("span", span))}
+        covered = _take(table, MARKS, "c_")
+        x, _, gone = _first_and_later(_take(table, DIGESTS))
+        out = {n: np.concatenate((covered[n], x[n][gone])) for n in MARKS}
         none = {n: np.zeros(0, t) for n, t in MARKS.items()}
-        rows = _emit(np.zeros(0, np.int64), none, (id_hash(out["doc"]) % np.uint64(buckets)).astype(np.int64), out)
-        return {n: rows[n] for n in ("bucket", "c_doc", "c_start", "c_span")}
+        rows = _emit(np.zeros(0, np.int64), none, home(out["doc"], out["tag"], buckets), out)
+        return {n: rows[n] for n in ("bucket", *(f"c_{m}" for m in MARKS))}
 
-    found = map_batches(pick(docs, "doc_id", "text"), find, SCHEMA)
-    covers = stored(docs.sparkSession, group_tables(found, ["bucket"], meet, "bucket int, c_doc binary, c_start binary, c_span binary"), "covers")
+    found = map_batches(tagged(docs), find, SCHEMA)
+    covers = stored(docs.sparkSession, group_tables(found, ["bucket"], meet, COVERS), "covers")
     return remove_covered(docs, covers, buckets, with_text, least_run)

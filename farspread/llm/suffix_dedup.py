@@ -21,10 +21,9 @@ Copies are collapsed inside each input batch before any shuffle, and a k-gram th
 a batch is spread by context, so no group follows a hot passage.
 
 Edge cases: null or empty texts have no bytes; texts shorter than `length` lose nothing; rows that
-repeat a doc_id and text are one document and get the same result; rows that share a doc_id with
-other texts each lose the union of the positions found under that id, clipped to their length; a
-null doc_id ranks before all others; an empty table gives an empty result; further columns are
-ignored.
+repeat a doc_id and text are one document and get the same result; rows that share a doc_id (or have
+none) with other texts are documents of their own, ranked by a digest of the text; a null doc_id
+ranks before all others; an empty table gives an empty result; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -36,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from farspread.llm.frames import buckets_for, gather, give_back, group_tables, id_hash, map_batches, membership, passes, pick, scatter, stored
+from farspread.llm.frames import buckets_for, filter_bits, gather, give_back, group_tables, id_hash, map_batches, membership, passes, pick, scatter, stored, text_digest
 from farspread.llm.suffix_groups import equal_windows, suffix_array
 from farspread.llm.textkit import mix64, prefix_sums, slabs, sliding_min, span_hash
 
@@ -84,9 +83,30 @@ def _runs(*keys: np.ndarray) -> np.ndarray:
     return out
 
 
-MARKS = {"doc": np.dtype("<i8"), "start": np.dtype("<i4"), "span": np.dtype("<i4")}
+#: A document is its id and, as ids may be missing or repeated, a digest of its text.
+MARKS = {"doc": np.dtype("<i8"), "tag": np.dtype("<i8"), "start": np.dtype("<i4"), "span": np.dtype("<i4")}
 ANCHORS = {"h": np.dtype("<u8"), "c": np.dtype("<u8"), **MARKS}
-SCHEMA = "bucket int, h binary, c binary, doc binary, start binary, span binary, c_doc binary, c_start binary, c_span binary"
+SCHEMA = "bucket int, h binary, c binary, doc binary, tag binary, start binary, span binary, c_doc binary, c_tag binary, c_start binary, c_span binary"
+COVERS = "bucket int, c_doc binary, c_tag binary, c_start binary, c_span binary"
+
+
+def home(doc: np.ndarray, tag: np.ndarray, buckets: int) -> np.ndarray:
+    """Bucket of a document."""
+    return (id_hash(doc ^ tag) % np.uint64(buckets)).astype(np.int64)
+
+
+def tagged(docs: DataFrame) -> DataFrame:
+    return pick(docs, "doc_id", "text").withColumn("tag", text_digest(F.col("text")))
+
+
+def keys_of(batch) -> tuple[np.ndarray, np.ndarray]:
+    return tuple(batch.column(n).fill_null(NULL_ID).to_numpy(zero_copy_only=False) for n in ("doc_id", "tag"))
+
+
+def ranges(doc: np.ndarray, tag: np.ndarray) -> dict[tuple[int, int], tuple[int, int]]:
+    """(first, end) rows of each document in columns sorted by document."""
+    first = np.flatnonzero(_runs(doc, tag))
+    return dict(zip(zip(doc[first].tolist(), tag[first].tolist()), zip(first.tolist(), np.append(first[1:], len(doc)).tolist())))
 
 
 def _emit(bucket: np.ndarray, cols: dict, c_bucket: np.ndarray, covers: dict) -> dict:
@@ -107,11 +127,11 @@ def _take(table: pa.Table, kinds: dict[str, np.dtype], prefix: str = "") -> dict
 
 def _find_anchors(docs: DataFrame, length: int, k: int, buckets: int) -> DataFrame:
     def run(batch: pa.RecordBatch):
-        ids = batch.column("doc_id").fill_null(NULL_ID).to_numpy(zero_copy_only=False)
+        ids, tags = keys_of(batch)
         parts: list[tuple] = []
         for lo, hi, buf, offs in slabs(batch.column("text")):
             row, h, c, a, z = anchors(buf, offs, length, k)
-            parts.append((ids[lo + row], h, c, a - offs[row], z - a))
+            parts.append((ids[lo + row], tags[lo + row], h, c, a - offs[row], z - a))
             if len(parts) == FLUSH_SLABS:
                 yield collapse(parts)
                 parts = []
@@ -119,12 +139,12 @@ def _find_anchors(docs: DataFrame, length: int, k: int, buckets: int) -> DataFra
             yield collapse(parts)
 
     def collapse(parts: list[tuple]) -> dict:
-        doc, h, c, start, span = (np.concatenate(x) for x in zip(*parts))
-        order = np.lexsort((start, doc, c, h))
-        doc, h, c, start, span = doc[order], h[order], c[order], start[order], span[order]
+        doc, tag, h, c, start, span = (np.concatenate(x) for x in zip(*parts))
+        order = np.lexsort((start, tag, doc, c, h))
+        doc, tag, h, c, start, span = (x[order] for x in (doc, tag, h, c, start, span))
         new_h = _runs(h)
         lead = _runs(h, c)
-        again = ~lead & _runs(h, c, doc, start)
+        again = ~lead & _runs(h, c, doc, tag, start)
         kinds = np.add.reduceat(lead, np.flatnonzero(new_h))[np.cumsum(new_h) - 1] if len(h) else np.zeros(0, np.int64)
         hot = kinds >= HOT
         gone = np.flatnonzero(again)
@@ -137,12 +157,12 @@ def _find_anchors(docs: DataFrame, length: int, k: int, buckets: int) -> DataFra
         marked = span | np.where(hot, HOT_MARK, 0).astype(np.int32)
         return _emit(
             (key % np.uint64(buckets)).astype(np.int64),
-            {"h": h[keep], "c": c[keep], "doc": doc[keep], "start": start[keep], "span": marked[keep]},
-            (id_hash(doc[gone]) % np.uint64(buckets)).astype(np.int64),
-            {"doc": doc[gone], "start": start[gone], "span": span[gone]},
+            {"h": h[keep], "c": c[keep], "doc": doc[keep], "tag": tag[keep], "start": start[keep], "span": marked[keep]},
+            home(doc[gone], tag[gone], buckets),
+            {"doc": doc[gone], "tag": tag[gone], "start": start[gone], "span": span[gone]},
         )
 
-    return map_batches(pick(docs, "doc_id", "text"), run, SCHEMA)
+    return map_batches(tagged(docs), run, SCHEMA)
 
 
 def _meet_anchors(found: DataFrame, buckets: int) -> DataFrame:
@@ -150,45 +170,45 @@ def _meet_anchors(found: DataFrame, buckets: int) -> DataFrame:
 
     def run(table: pa.Table) -> dict:
         x, cov = _take(table, ANCHORS), _take(table, MARKS, "c_")
-        order = np.lexsort((x["start"], x["doc"], x["c"], x["h"]))
+        order = np.lexsort((x["start"], x["tag"], x["doc"], x["c"], x["h"]))
         x = {n: v[order] for n, v in x.items()}
         new_h, lead = _runs(x["h"]), _runs(x["h"], x["c"])
-        again = ~lead & _runs(x["h"], x["c"], x["doc"], x["start"])
+        again = ~lead & _runs(x["h"], x["c"], x["doc"], x["tag"], x["start"])
         kinds = np.add.reduceat(lead, np.flatnonzero(new_h))[np.cumsum(new_h) - 1] if len(order) else np.zeros(0, np.int64)
         at = np.flatnonzero(new_h)
         hot = (np.add.reduceat(x["span"] >= HOT_MARK, at) > 0)[np.cumsum(new_h) - 1] if len(order) else np.zeros(0, bool)
         x["span"] = x["span"] & (HOT_MARK - 1)
         edge = np.flatnonzero(lead & ((kinds > 1) | hot))
         gone = np.flatnonzero(again)
-        doc = np.concatenate((cov["doc"], x["doc"][gone]))
-        covers = {"doc": doc, "start": np.concatenate((cov["start"], x["start"][gone])), "span": np.concatenate((cov["span"], x["span"][gone]))}
-        at = (id_hash(x["doc"][edge]) % np.uint64(buckets)).astype(np.int64)
-        return _emit(at, {"h": x["h"][edge], "doc": x["doc"][edge], "start": x["start"][edge], "span": x["span"][edge]}, (id_hash(doc) % np.uint64(buckets)).astype(np.int64), covers)
+        covers = {n: np.concatenate((cov[n], x[n][gone])) for n in MARKS}
+        edges = {n: x[n][edge] for n in PIECES}
+        return _emit(home(edges["doc"], edges["tag"], buckets), edges, home(covers["doc"], covers["tag"], buckets), covers)
 
     return group_tables(found, ["bucket"], run, SCHEMA.replace("c binary, ", "", 1))
 
 
-def _ids_in(frame: DataFrame, column: str) -> np.ndarray:
-    """Fixed-size membership filter over the ids packed in a binary column."""
+def _ids_in(frame: DataFrame, prefix: str, bits: int) -> np.ndarray:
+    """Membership filter over the documents packed in two binary columns."""
+    names = [f"{prefix}doc", f"{prefix}tag"]
 
     def run(batch: pa.RecordBatch):
-        ids = np.frombuffer(b"".join(x for x in batch.column(column).to_pylist() if x), np.int64)
-        yield {"doc": np.unique(ids)}
+        doc, tag = (np.frombuffer(b"".join(x for x in batch.column(n).to_pylist() if x), np.int64) for n in names)
+        yield {"doc": np.unique(doc ^ tag)}
 
-    return membership(map_batches(frame.where(F.col(column).isNotNull()).select(column), run, "doc bigint"), "doc")
+    return membership(map_batches(frame.where(F.col(names[0]).isNotNull()).select(*names), run, "doc bigint"), "doc", bits)
 
 
-def _texts(docs: DataFrame, bits, buckets: int, want: bool) -> DataFrame:
-    """Documents that pass (or fail) a membership filter, with their bucket."""
+def _texts(docs: DataFrame, bits, buckets: int) -> DataFrame:
+    """Documents that pass a membership filter, with their bucket."""
 
     def run(batch: pa.RecordBatch):
-        ids = batch.column("doc_id").fill_null(NULL_ID).to_numpy(zero_copy_only=False)
-        keep = np.flatnonzero(passes(bits.value, ids) == want)
+        ids, tags = keys_of(batch)
+        keep = np.flatnonzero(passes(bits.value, ids ^ tags))
         if len(keep):
-            text = batch.column("text").take(pa.array(keep))
-            yield {"bucket": (id_hash(ids[keep]) % np.uint64(buckets)).astype(np.int32), "doc_id": batch.column("doc_id").take(pa.array(keep)), "text": text.fill_null("")}
+            at = pa.array(keep)
+            yield {"bucket": home(ids[keep], tags[keep], buckets).astype(np.int32), "doc_id": batch.column("doc_id").take(at), "tag": tags[keep], "text": batch.column("text").take(at).fill_null("")}
 
-    return map_batches(pick(docs, "doc_id", "text"), run, "bucket int, doc_id bigint, text string")
+    return map_batches(tagged(docs), run, "bucket int, doc_id bigint, tag bigint, text string")
 
 
 def _cogroup(left: DataFrame, right: DataFrame, fn, schema: str) -> DataFrame:
@@ -211,7 +231,7 @@ def _cogroup(left: DataFrame, right: DataFrame, fn, schema: str) -> DataFrame:
 
 
 PIECES = {"h": np.dtype("<u8"), **MARKS}
-PIECE_SCHEMA = "bucket int, h binary, doc binary, start binary, span binary, bytes binary"
+PIECE_SCHEMA = "bucket int, h binary, doc binary, tag binary, start binary, span binary, bytes binary"
 
 
 def _cut(edges: DataFrame, texts: DataFrame, buckets: int) -> DataFrame:
@@ -219,21 +239,18 @@ def _cut(edges: DataFrame, texts: DataFrame, buckets: int) -> DataFrame:
 
     def run(docs: pa.Table, table: pa.Table) -> dict:
         x = _take(table, PIECES)
-        ids = docs["doc_id"].fill_null(NULL_ID).to_numpy()
-        order = np.lexsort((x["h"], x["doc"]))
+        order = np.lexsort((x["h"], x["tag"], x["doc"]))
         x = {n: v[order] for n, v in x.items()}
-        lo, hi = np.searchsorted(x["doc"], ids), np.searchsorted(x["doc"], ids, side="right")
-        where, data, seen = [], [], set()
-        for i, text in enumerate(docs["text"]):
-            if hi[i] > lo[i] and ids[i] not in seen:
-                seen.add(ids[i])
+        wanted, where, data = ranges(x["doc"], x["tag"]), [], []
+        for doc, tag, text in zip(docs["doc_id"].fill_null(NULL_ID).to_pylist(), docs["tag"].to_pylist(), docs["text"]):
+            # rows that repeat a document are cut once
+            lo, hi = wanted.pop((doc, tag), (0, 0))
+            if hi > lo:
                 raw = text.as_py().encode()
-                for j in range(lo[i], hi[i]):
+                for j in range(lo, hi):
                     a = int(x["start"][j])
-                    piece = raw[a : a + int(x["span"][j])]
-                    if len(piece) == x["span"][j]:
-                        where.append(j)
-                        data.append(piece)
+                    where.append(j)
+                    data.append(raw[a : a + int(x["span"][j])])
         w = np.array(where, np.int64)
         key = (mix64(x["h"][w]) % np.uint64(buckets)).astype(np.int64)
         out = scatter(key, {n: x[n][w] for n in PIECES})
@@ -270,7 +287,7 @@ def _settle(pieces: DataFrame, length: int, buckets: int) -> DataFrame:
         x = _take(table, PIECES)
         buf = np.frombuffer(b"".join(table["bytes"].to_pylist()), np.uint8)
         offs = np.concatenate(([0], np.cumsum(x["span"].astype(np.int64))))
-        docs, starts, spans = [], [], []
+        found: list[dict[str, np.ndarray]] = []
         if len(buf):
             n = x["span"] - length + 1
             piece = np.repeat(np.arange(len(n)), n)
@@ -289,15 +306,13 @@ def _settle(pieces: DataFrame, length: int, buckets: int) -> DataFrame:
             first = np.flatnonzero(_runs(piece[at]))
             last = np.append(first[1:], len(at)) - 1
             p, a, z = piece[at[first]], w[at[first]], w[at[last]] + length if len(at) else w[:0]
-            h, doc, begin = x["h"][p], x["doc"][p], x["start"][p] + (a - offs[:-1][p])
+            h, doc, tag, begin = x["h"][p], x["doc"][p], x["tag"][p], x["start"][p] + (a - offs[:-1][p])
             body = span_hash(sums, a, z)
-            order = np.lexsort((begin, doc, body, h))
-            p, a, z, h, doc, begin, body = (v[order] for v in (p, a, z, h, doc, begin, body))
+            order = np.lexsort((begin, tag, doc, body, h))
+            p, a, z, h, doc, tag, begin, body = (v[order] for v in (p, a, z, h, doc, tag, begin, body))
             lead = _runs(h, body)
-            copy = ~lead & _runs(h, body, doc, begin)
-            docs.append(doc[copy])
-            starts.append(begin[copy])
-            spans.append((z - a)[copy])
+            copy = ~lead & _runs(h, body, doc, tag, begin)
+            found.append({"doc": doc[copy], "tag": tag[copy], "start": begin[copy], "span": (z - a)[copy]})
             # an anchor with one trimmed text needs no order, unless the text repeats itself
             new_h = _runs(h)
             kinds = np.add.reduceat(lead, np.flatnonzero(new_h))[np.cumsum(new_h) - 1] if len(h) else np.zeros(0, np.int64)
@@ -312,17 +327,13 @@ def _settle(pieces: DataFrame, length: int, buckets: int) -> DataFrame:
                     size += int(lengths[hi])
                     hi += 1
                 t = todo[lo:hi]
-                d, b, c = _array_covers(buf, a[t], z[t], doc[t], begin[t], length)
-                docs.append(d)
-                starts.append(b)
-                spans.append(c)
+                found.append(_array_covers(buf, a[t], z[t], doc[t], tag[t], begin[t], length))
                 lo = hi
-        doc = np.concatenate(docs) if docs else np.zeros(0, np.int64)
-        out = {"doc": doc.astype(np.int64), "start": (np.concatenate(starts) if starts else doc).astype(np.int32), "span": (np.concatenate(spans) if spans else doc).astype(np.int32)}
-        rows = scatter((id_hash(out["doc"]) % np.uint64(buckets)).astype(np.int64), out)
-        return {"bucket": rows["bucket"], "c_doc": rows["doc"], "c_start": rows["start"], "c_span": rows["span"]}
+        out = {n: np.concatenate([f[n] for f in found]).astype(t) if found else np.zeros(0, t) for n, t in MARKS.items()}
+        rows = scatter(home(out["doc"], out["tag"], buckets), out)
+        return {"bucket": rows["bucket"]} | {f"c_{n}": rows[n] for n in MARKS}
 
-    return group_tables(pieces, ["bucket"], run, "bucket int, c_doc binary, c_start binary, c_span binary")
+    return group_tables(pieces, ["bucket"], run, COVERS)
 
 
 def _repeats_itself(hashes, piece, w, p, a, z, length) -> np.ndarray:
@@ -333,22 +344,25 @@ def _repeats_itself(hashes, piece, w, p, a, z, length) -> np.ndarray:
     return np.isin(p, piece[order][twice])
 
 
-def _array_covers(buf, a, z, doc, begin, length):
-    """Suffix array over some pieces: (doc, start, span) intervals of strings that occur earlier."""
+def _array_covers(buf, a, z, doc, tag, begin, length) -> dict[str, np.ndarray]:
+    """Suffix array over some pieces: intervals of strings that occur earlier."""
     n = z - a
     piece = np.repeat(np.arange(len(n)), n)
     inside = np.arange(n.sum()) - (np.cumsum(n) - n)[piece]
     text = buf[a[piece] + inside].tobytes()
     start = begin[piece] + inside
-    later = first_occurrences(text, doc[piece], start, inside <= (n - length)[piece], length)
+    by = np.lexsort((tag, doc))
+    owner = np.empty(len(doc), np.int64)
+    owner[by] = np.cumsum(_runs(doc[by], tag[by]))
+    later = first_occurrences(text, owner[piece], start, inside <= (n - length)[piece], length)
     at = np.flatnonzero(later)
     if not len(at):
-        z = np.zeros(0, np.int64)
-        return z, z, z
+        return {n: np.zeros(0, t) for n, t in MARKS.items()}
     cut = np.concatenate(([True], (np.diff(at) != 1) | (piece[at[1:]] != piece[at[:-1]])))
     first = np.flatnonzero(cut)
     last = np.append(first[1:], len(at)) - 1
-    return doc[piece[at[first]]], start[at[first]], start[at[last]] - start[at[first]] + length
+    own = piece[at[first]]
+    return {"doc": doc[own], "tag": tag[own], "start": start[at[first]], "span": start[at[last]] - start[at[first]] + length}
 
 
 def merged(start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -371,19 +385,18 @@ def remove_covered(docs: DataFrame, covers: DataFrame, buckets: int, with_text:
     """
     spark = docs.sparkSession
     share = spark.sparkContext.broadcast
-    bits = share(_ids_in(covers, "c_doc"))
+    bits = share(_ids_in(covers, "c_", filter_bits(docs)))
 
     def apply(rows: pa.Table, table: pa.Table) -> dict:
         x = _take(table, MARKS, "c_")
-        order = np.lexsort((x["start"], x["doc"]))
-        doc, start, end = x["doc"][order], x["start"][order].astype(np.int64), (x["start"][order].astype(np.int64) + x["span"][order])
-        ids = rows["doc_id"].fill_null(NULL_ID).to_numpy()
-        lo, hi = np.searchsorted(doc, ids), np.searchsorted(doc, ids, side="right")
+        order = np.lexsort((x["start"], x["tag"], x["doc"]))
+        start, end = x["start"][order].astype(np.int64), (x["start"][order].astype(np.int64) + x["span"][order])
+        found = ranges(x["doc"][order], x["tag"][order])
         out: dict[str, list] = {n.split()[0]: [] for n in ("n_bytes", "n_removed", "n_spans", "kept_sha256", "spans", "kept_text")}
-        for i, text in enumerate(rows["text"]):
+        for doc, tag, text in zip(rows["doc_id"].fill_null(NULL_ID).to_pylist(), rows["tag"].to_pylist(), rows["text"]):
             raw = text.as_py().encode()
-            a, z = merged(start[lo[i] : hi[i]], end[lo[i] : hi[i]])
-            a, z = np.minimum(a, len(raw)), np.minimum(z, len(raw))
+            lo, hi = found.get((doc, tag), (0, 0))
+            a, z = merged(start[lo:hi], end[lo:hi])
             wide = z - a > max(least_run - 1, 0)
             a, z = a[wide], z[wide]
             edge = [0, *np.stack((a, z), axis=1).reshape(-1).tolist(), len(raw)]
@@ -396,11 +409,11 @@ def remove_covered(docs: DataFrame, covers: DataFrame, buckets: int, with_text:
             out["kept_text"].append(left.decode(errors="replace") if with_text else None)
         return out | {"doc_id": rows["doc_id"]}
 
-    touched = _cogroup(_texts(docs, bits, buckets, True), covers, apply, RESULT)
+    touched = _cogroup(_texts(docs, bits, buckets), covers, apply, RESULT)
 
     def clean(batch: pa.RecordBatch):
-        ids = batch.column("doc_id").fill_null(NULL_ID).to_numpy(zero_copy_only=False)
-        keep = pa.array(np.flatnonzero(~passes(bits.value, ids)))
+        ids, tags = keys_of(batch)
+        keep = pa.array(np.flatnonzero(~passes(bits.value, ids ^ tags)))
         if len(keep):
             n = len(keep)
             yield {
@@ -414,7 +427,7 @@ def remove_covered(docs: DataFrame, covers: DataFrame, buckets: int, with_text:
             }
 
     whole = F.coalesce("text", F.lit(""))
-    digested = pick(docs, "doc_id", "text").select("doc_id", whole.alias("text") if with_text else F.lit(None).cast("string").alias("text"), F.octet_length(whole).cast("bigint").alias("n_bytes"), F.sha2(whole, 256).alias("sha"))
+    digested = tagged(docs).select("doc_id", "tag", whole.alias("text") if with_text else F.lit(None).cast("string").alias("text"), F.octet_length(whole).cast("bigint").alias("n_bytes"), F.sha2(whole, 256).alias("sha"))
     return touched.unionByName(map_batches(digested, clean, RESULT))
 
 
@@ -427,7 +440,7 @@ def repeated_bytes(docs: DataFrame, length: int = LENGTH, k: int = GRAM, with_te
     buckets = buckets_for(docs, 4 << 20)
     marks = stored(spark, _meet_anchors(_find_anchors(docs, length, k, buckets), buckets), "marks")
     share = spark.sparkContext.broadcast
-    texts = _texts(docs, share(_ids_in(marks, "doc")), buckets, True)
-    settled = stored(spark, _settle(_cut(marks.select("bucket", "h", "doc", "start", "span"), texts, buckets), length, buckets), "covers")
-    covers = marks.where("c_doc is not null").select("bucket", "c_doc", "c_start", "c_span").unionByName(settled)
+    texts = _texts(docs, share(_ids_in(marks, "", filter_bits(docs))), buckets)
+    settled = stored(spark, _settle(_cut(marks.select("bucket", *PIECES), texts, buckets), length, buckets), "covers")
+    covers = marks.where("c_doc is not null").select(*settled.columns).unionByName(settled)
     return remove_covered(docs, covers, buckets, with_text)
