@@ -6,6 +6,7 @@ import zlib
 
 import numpy as np
 import pytest
+import xxhash
 from pyspark.sql import functions as F
 
 from farspread.llm import chunk_dedup, decontaminate, exact_dedup, language, line_dedup, minhash_join, mixing, quality, suffix_dedup, toxicity
@@ -131,6 +132,14 @@ def test_near_classes(docs, none, percent, short):
     assert minhash_join.near_classes(none).count() == 0
 
 
+def test_clashing_set_keys_are_parted(docs, monkeypatch):
+    """All sets get one key: the second key and the size still tell them apart."""
+    real = minhash_join.set_keys
+    monkeypatch.setattr(minhash_join, "set_keys", lambda sets, first, second=False: real(sets, first, True) if second else np.full(len(first) - 1, 77))
+    got = minhash_join.near_classes(docs)
+    assert sorted(((r["doc_id"], r["n_shingles"], r["component_id"]) for r in got.collect()), key=str) == near_brute(text_rows(), 85)
+
+
 def test_near_copies_of_one_base(spark):
     """A long list: many differently edited copies of one text, close and far ones."""
     rng = np.random.default_rng(8)
@@ -196,6 +205,27 @@ def test_repeated_chunks(docs, none):
     assert chunk_dedup.repeated_chunks(none).count() == 0
 
 
+def test_documents_that_share_an_id_are_cut_apart(spark):
+    """A repeated id, or none, with another text: each text is judged and cut by itself."""
+    rng = np.random.default_rng(50)
+    fresh, shared, tail = prose(rng, 120), prose(rng, 40), prose(rng, 60)
+    rows = [(1, prose(rng, 30) + " " + shared), (2, fresh), (2, tail + " " + shared), (None, prose(rng, 90)), (None, shared + tail), (2, fresh)]
+    digest = lambda t: (xxhash.xxh64(t, seed=42).intdigest() + (1 << 63)) % (1 << 64) - (1 << 63)
+    order = sorted(set(rows), key=lambda r: (r[0] is not None, r[0] or 0, digest(r[1])))
+    want = {order[i]: v for (i, _), v in cut_brute([(i, t) for i, (_, t) in enumerate(order)], 100).items()}
+    df = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(2)
+    assert digest(fresh) == df.select(F.xxhash64(F.lit(fresh))).first()[0]
+    got = suffix_dedup.repeated_bytes(df, with_text=True).collect()
+    assert sorted(((r["doc_id"], r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in got), key=str) == sorted(((r[0], *want[r]) for r in rows), key=str)
+    assert sum(v[1] > 0 for v in want.values()) >= 2
+    texts = {(i, len(t)): t.encode() for i, t in rows}
+    for r in chunk_dedup.repeated_chunks(df).collect():
+        raw, cuts = texts[(r["doc_id"], r["n_bytes"])], [x for p in r["spans"] for x in (p["start"], p["stop"])]
+        edge = [0, *cuts, len(raw)]
+        assert hashlib.sha256(b"".join(raw[edge[j] : edge[j + 1]] for j in range(0, len(edge), 2))).hexdigest() == r["kept_sha256"]
+        assert fresh.encode() != raw or r["n_removed"] == 0
+
+
 def test_chunks_resist_shifts():
     rng = np.random.default_rng(2)
     body = bytes(rng.integers(97, 123, 20_000, dtype=np.uint8))
@@ -321,7 +351,10 @@ def test_mix(docs, none):
     small = mixing.mix(docs, block_rows=5).groupBy("source").agg(F.sum("taken").alias("k"), F.first("target").alias("t"), F.max("size").alias("m")).collect()
     assert all(abs(r["k"] - r["t"]) <= 0.3 * r["t"] + r["m"] for r in small)
     assert mixing.mix(none).count() == 0
-    assert set(docs.columns) <= set(mixing.apply_mix(docs).columns)
+    # a column of the input keeps its name and values
+    applied = mixing.apply_mix(docs)
+    assert applied.columns == [*docs.columns, "mix_size", "source_size", "target", "copies", "taken"]
+    assert {(r["doc_id"], r["size"]) for r in applied.collect()} <= {(r["doc_id"], r["size"]) for r in docs.collect()}
 
 
 def test_water_fill_and_flight():
