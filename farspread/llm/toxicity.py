@@ -5,16 +5,18 @@ word between boundary marks, hashed into a table of fixed size), a passage is th
 words, and a linear softmax reads the passage.  Vectors and softmax are trained jointly in numpy
 by Adam.  A misspelt or unseen word shares most of its n-grams, hence its vector.
 
-A long document hides a few toxic words in any average, so a document is judged by the passage made
-of its `TOP` worst words, found over the whole text; training alternates between picking
-that passage of each document under the current model and fitting on those passages (the first
-fit is on whole documents).  The values of the training passages calibrate the score.
+The average of a long document hides a few toxic words, so the passages of a document are all its
+windows of `SPAN` words in a row: every one is averaged and read, over the whole text, and the worst
+one speaks for the document.  Training alternates between picking that passage of each document under
+the current model and fitting on those passages (the first fit is on whole documents).  The values of
+the training passages calibrate the score.
 
 Because the softmax is linear, the trained model folds into one weight per n-gram, which is what
 workers get (a table of fixed size).
 
-Trained on at most `per_class` labelled documents of each class outside the held-out fold, whole
-texts, documents above `max_bytes` excluded.  Text is the only input of a score.
+Trained on at most `per_class` labelled documents of each class outside the held-out fold (lowest hash
+of doc_id first; the first fit on `first_docs` of them), whole texts, documents above `max_bytes`
+excluded.  Text is the only input of a score.
 
 Edge cases: null and empty texts (no words) score as the empty average; ids with contradicting
 labels are left out; with fewer than two classes the score is the share of label 1; repeated rows
@@ -38,7 +40,8 @@ MIN_DOCS = 3
 #: Documents of each class in the first, whole-document round.
 FIRST_DOCS = 600
 DIM = 8
-TOP = 2
+#: Words of a passage; a shorter document is one passage, averaged over LEAST_SPAN words at least.
+SPAN, LEAST_SPAN = 8, 4
 GRAMS = (3, 4, 5)
 PER_CLASS = 2500
 #: Calibration never takes label 1 for rarer than this, so that few toxic documents are missed.
@@ -88,29 +91,26 @@ class SubwordSoftmax:
         return total / np.maximum(np.bincount(owner, minlength=words), 1), first
 
     def worst(self, buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(average value of the TOP worst words, those words as numbers in the row or -1) of each row.
-
-        A row with fewer words is filled up with zeros, the value of an unknown word.
-        """
+        """(value of the worst passage, its first word as a number in the row or -1) of each row."""
         value, first = self.word_values(buf, offs)
-        rows = len(first) - 1
-        row = np.repeat(np.arange(rows), np.diff(first))
-        total, where = np.zeros(rows), np.full((rows, TOP), -1)
-        left = value.copy()
-        for k in range(TOP):
-            has = np.flatnonzero(np.diff(first))
-            if not len(has):
-                break
+        rows, n = len(first) - 1, np.diff(first)
+        total, where = np.zeros(rows), np.full(rows, -1)
+        has = np.flatnonzero(n)
+        if len(has):
+            row = np.repeat(np.arange(rows), n)
+            at = np.arange(len(value))
+            end = np.minimum(at + SPAN, first[1:][row])
+            sums = np.concatenate(([0.0], np.cumsum(value)))
+            mean = (sums[end] - sums[at]) / np.maximum(end - at, LEAST_SPAN)
+            # only whole windows, or the whole of a shorter row
+            mean[(end - at < SPAN) & (at != first[:-1][row])] = -np.inf
             best = np.full(rows, -np.inf)
-            best[has] = np.maximum.reduceat(left, first[:-1][has])
-            hit = np.flatnonzero((left == best[row]) & np.isfinite(left))
-            lead = np.ones(len(hit), bool)
-            lead[1:] = row[hit][1:] != row[hit][:-1]
-            at = hit[lead]
-            where[row[at], k] = at - first[:-1][row[at]]
-            total[row[at]] += value[at]
-            left[at] = -np.inf
-        return total / TOP + self.bias, where
+            best[has] = np.maximum.reduceat(mean, first[:-1][has])
+            hit = np.flatnonzero(mean == best[row])
+            hit = hit[np.concatenate(([True], row[hit][1:] != row[hit][:-1]))]
+            where[row[hit]] = hit - first[:-1][row[hit]]
+            total[has] = best[has]
+        return total + self.bias, where
 
     def score(self, buf: np.ndarray, offs: np.ndarray) -> np.ndarray:
         x = np.clip(self.slope * self.worst(buf, offs)[0] + self.shift, -30, 30)
@@ -144,7 +144,7 @@ class _Bags:
 
 
 def _bags(text_bytes: list[np.ndarray], chosen: np.ndarray | None) -> _Bags:
-    """All words of each text, or only its chosen words."""
+    """All words of each text, or those of the passage that begins at its chosen word."""
     keys, weights = [], []
     for lo in range(0, len(text_bytes), 64):
         part = text_bytes[lo : lo + 64]
@@ -153,12 +153,11 @@ def _bags(text_bytes: list[np.ndarray], chosen: np.ndarray | None) -> _Bags:
         count = np.maximum(np.diff(first), 1)
         grams = np.bincount(owner, minlength=words)
         if chosen is not None:
-            pick_ = chosen[lo : lo + 64]
-            use = np.zeros(words, bool)
-            use[(first[:-1][:, None] + pick_)[pick_ >= 0]] = True
-            keep = use[owner]
+            begin = (first[:-1] + np.maximum(chosen[lo : lo + 64], 0))[row]
+            inside = (np.arange(words) >= begin) & (np.arange(words) < begin + SPAN)
+            count = np.maximum(np.bincount(row[inside], minlength=len(part)), LEAST_SPAN)
+            keep = inside[owner]
             b, owner = b[keep], owner[keep]
-            count = np.full(len(part), TOP)
         r = row[owner]
         k, w = _collapsed(lo + r, b, 1.0 / (grams[owner] * count[r]))
         keys.append(k)
@@ -181,7 +180,7 @@ def _document_counts(raw: list[np.ndarray]) -> np.ndarray:
     return out
 
 
-def fit(texts: list[str], y: np.ndarray, rounds: int = 3, steps: tuple[int, int] = (40, 40), rate: float = 0.05, decay: float = 1e-5, seed: int = 7, prior: float = 0.5) -> SubwordSoftmax:
+def fit(texts: list[str], y: np.ndarray, rounds: int = 3, steps: tuple[int, int] = (40, 40), rate: float = 0.05, decay: float = 1e-5, seed: int = 7, prior: float = 0.5, first_docs: int = FIRST_DOCS) -> SubwordSoftmax:
     """Joint training of n-gram vectors and softmax on labelled texts (y of 0 and 1)."""
     model = SubwordSoftmax()
     if len(y) == 0 or y.min() == y.max():
@@ -198,7 +197,7 @@ def fit(texts: list[str], y: np.ndarray, rounds: int = 3, steps: tuple[int, int]
     chosen = None
     known = _document_counts(raw) >= MIN_DOCS
     # whole documents are only the start: some of each class are enough
-    start = np.sort(np.concatenate([np.flatnonzero(y == v)[:FIRST_DOCS] for v in (0, 1)]))
+    start = np.sort(np.concatenate([rng.permutation(np.flatnonzero(y == v))[:first_docs] for v in (0, 1)]))
     for r in range(rounds + 1):
         use = start if r == 0 else np.arange(len(raw))
         bags = _bags([raw[i] for i in use], chosen)
@@ -226,7 +225,7 @@ def fit(texts: list[str], y: np.ndarray, rounds: int = 3, steps: tuple[int, int]
         # n-grams of too few training documents keep no opinion
         model.gram[~known] = 0.0
         model.bias = float(bias[1] - bias[0])
-        value, chosen = np.empty(len(raw)), np.empty((len(raw), TOP), np.int64)
+        value, chosen = np.empty(len(raw)), np.empty(len(raw), np.int64)
         for lo in range(0, len(raw), 64):
             part = raw[lo : lo + 64]
             value[lo : lo + 64], chosen[lo : lo + 64] = model.worst(*_joined(part))
@@ -243,13 +242,13 @@ def fit(texts: list[str], y: np.ndarray, rounds: int = 3, steps: tuple[int, int]
     return model
 
 
-def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", per_class: int = PER_CLASS, max_bytes: int = MAX_BYTES) -> SubwordSoftmax:
+def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", per_class: int = PER_CLASS, max_bytes: int = MAX_BYTES, first_docs: int = FIRST_DOCS) -> SubwordSoftmax:
     """Fit on labelled documents whose crc32(doc_id) modulo 5 is not 0."""
     ids = sample_ids(pick(labels, "doc_id", label).where(fold("doc_id", 5) != 0), label, per_class, 2)
     texts = texts_of(docs, ids, max_bytes)
     shares = {r[0]: r[1] for r in labels.where((fold("doc_id", 5) != 0) & labels[label].isNotNull()).groupBy(label).count().collect()}
     with np.errstate(over="ignore"):
-        return fit(list(texts.values()), np.array([float(ids[i]) for i in texts]), prior=max(LEAST_PRIOR, shares.get(1, 0) / max(sum(shares.values()), 1)))
+        return fit(list(texts.values()), np.array([float(ids[i]) for i in texts]), prior=max(LEAST_PRIOR, shares.get(1, 0) / max(sum(shares.values()), 1)), first_docs=first_docs)
 
 
 def score(docs: DataFrame, model: SubwordSoftmax) -> DataFrame:
@@ -278,5 +277,3 @@ def drop_toxic(docs: DataFrame, labels: DataFrame, model: SubwordSoftmax | None
                 yield batch.take(pa.array(np.concatenate(keep)))
 
     return docs.mapInArrow(run, docs.schema)
-
-
