@@ -6,18 +6,80 @@ Euclidean and cosine distance do not and are refused.
 
 from __future__ import annotations
 
+import hashlib
 import math
 from collections.abc import Callable
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 Block = Callable[[object, object], np.ndarray]
 
 
+@dataclass(frozen=True)
+class Sets:
+    """Rows of integer codes, flat: row i holds codes[first[i]:first[i + 1]], each once and sorted."""
+
+    codes: np.ndarray
+    first: np.ndarray
+
+    @staticmethod
+    def of(coord: pa.Array) -> "Sets":
+        codes = coord.flatten()
+        if pa.types.is_string(codes.type) or pa.types.is_large_string(codes.type):
+            # the same code for the same text wherever it is packed
+            names = codes.dictionary_encode()
+            known = np.array([int.from_bytes(hashlib.blake2b(x.encode(), digest_size=8).digest(), "little", signed=True) for x in names.dictionary.to_pylist()], np.int64)
+            codes = known[names.indices.to_numpy()] if len(known) else np.zeros(0, np.int64)
+        else:
+            codes = codes.to_numpy(zero_copy_only=False).astype(np.int64)
+        size = pc.list_value_length(coord).to_numpy(zero_copy_only=False).astype(np.int64)
+        row = np.repeat(np.arange(len(size)), size)
+        order = np.lexsort((codes, row))
+        codes, row = codes[order], row[order]
+        keep = np.ones(len(codes), bool)
+        keep[1:] = (codes[1:] != codes[:-1]) | (row[1:] != row[:-1])
+        return Sets(codes[keep], np.concatenate(([0], np.cumsum(np.bincount(row[keep], minlength=len(size))))).astype(np.int64))
+
+    def __len__(self) -> int:
+        return len(self.first) - 1
+
+    def __getitem__(self, at) -> "Sets":
+        at = np.arange(len(self))[at]
+        size = np.diff(self.first)[at]
+        first = np.concatenate(([0], np.cumsum(size)))
+        return Sets(self.codes[np.repeat(self.first[at] - first[:-1], size) + np.arange(first[-1])], first)
+
+
+@dataclass(frozen=True)
+class Texts:
+    """Distinct texts as padded character codes, and which of them each row has."""
+
+    chars: np.ndarray
+    length: np.ndarray
+    row: np.ndarray
+
+    @staticmethod
+    def of(coord: pa.Array) -> "Texts":
+        names = coord.dictionary_encode()
+        texts = names.dictionary.to_pylist()
+        length = np.array([len(t) for t in texts], np.int64)
+        chars = np.zeros((len(texts), int(length.max()) if len(texts) else 0), np.uint32)
+        for i, t in enumerate(texts):
+            chars[i, : len(t)] = np.frombuffer(t.encode("utf-32-le"), np.uint32)
+        return Texts(chars, length, names.indices.to_numpy().astype(np.int64))
+
+    def __len__(self) -> int:
+        return len(self.row)
+
+    def __getitem__(self, at) -> "Texts":
+        return Texts(self.chars, self.length, self.row[at])
+
+
 @dataclass(frozen=True)
 class Metric:
     """kind: scalar, vector, set or text; integer metrics compare with floor(tau)."""
@@ -38,14 +100,10 @@ class Metric:
                 return np.zeros((0, 1), np.int64)
             flat = coord.flatten().to_numpy(zero_copy_only=False)
             return flat.reshape(len(coord), -1)
-        if self.kind == "set":
-            return [frozenset(x) for x in coord.to_pylist()]
-        return coord.to_pylist()
+        return Sets.of(coord) if self.kind == "set" else Texts.of(coord)
 
     def take(self, packed, at):
-        if isinstance(packed, np.ndarray):
-            return packed[at]
-        return [packed[int(i)] for i in np.arange(len(packed))[at]]
+        return packed[at]
 
     def limit(self, tau: float) -> float:
         """The value a distance is compared with: d <= tau and d <= floor(tau) agree on integers."""
@@ -108,14 +166,29 @@ def _angular(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return np.arccos(np.clip(np.asarray(a, np.float64) @ np.asarray(b, np.float64).T, -1.0, 1.0))
 
 
-def _sets(a: list[frozenset], b: list[frozenset]) -> np.ndarray:
-    out = np.zeros((len(a), len(b)))
-    for i, x in enumerate(a):
-        for j, y in enumerate(b):
-            both = len(x & y)
-            union = len(x) + len(y) - both
-            out[i, j] = 1.0 - both / union if union else 0.0
-    return out
+#: Common members listed at once when sets are compared.
+MATCHES = 1 << 23
+
+
+def _sets(a: Sets, b: Sets) -> np.ndarray:
+    """Jaccard distances: every member of a is looked up once among all members of b, and common ones are counted by pair."""
+    order = np.argsort(b.codes, kind="stable")
+    codes, owner = b.codes[order], np.repeat(np.arange(len(b)), np.diff(b.first))[order]
+    lo = np.searchsorted(codes, a.codes)
+    n = np.searchsorted(codes, a.codes, side="right") - lo
+    ends = np.concatenate(([0], np.cumsum(n)))[a.first]
+    both = np.zeros((len(a), len(b)), np.int64)
+    x = 0
+    while x < len(a):
+        z = max(x + 1, int(np.searchsorted(ends, ends[x] + MATCHES, side="right")) - 1)
+        part = slice(a.first[x], a.first[z])
+        m = n[part]
+        at = np.repeat(lo[part], m) + np.arange(m.sum()) - np.repeat(np.cumsum(m) - m, m)
+        row = np.repeat(np.arange(z - x), np.diff(ends[x : z + 1]))
+        both[x:z] = np.bincount(row * len(b) + owner[at], minlength=(z - x) * len(b)).reshape(z - x, len(b))
+        x = z
+    union = np.diff(a.first)[:, None] + np.diff(b.first)[None, :] - both
+    return np.where(union > 0, 1.0 - both / np.maximum(union, 1), 0.0)
 
 
 def levenshtein(a: str, b: str) -> int:
@@ -127,18 +200,31 @@ def levenshtein(a: str, b: str) -> int:
     return row[-1]
 
 
-def _text(a: list[str], b: list[str]) -> np.ndarray:
-    seen: dict[tuple[str, str], int] = {}
-    out = np.zeros((len(a), len(b)), np.int64)
-    for i, x in enumerate(a):
-        for j, y in enumerate(b):
-            key = (x, y) if x <= y else (y, x)
-            if key not in seen:
-                seen[key] = levenshtein(*key)
-            out[i, j] = seen[key]
+def _edits(chars: np.ndarray, length: np.ndarray, one: np.ndarray) -> np.ndarray:
+    """Edit distance of one text to many: the usual table, a row of it for all texts at once."""
+    before = np.repeat(np.arange(len(one) + 1)[None, :], len(length), axis=0)
+    out = np.where(length == 0, len(one), 0)
+    for i in range(1, chars.shape[1] + 1):
+        now = np.empty_like(before)
+        now[:, 0] = i
+        for j in range(1, len(one) + 1):
+            now[:, j] = np.minimum(np.minimum(before[:, j], now[:, j - 1]) + 1, before[:, j - 1] + (chars[:, i - 1] != one[j - 1]))
+        out = np.where(length == i, now[:, -1], out)
+        before = now
     return out
 
 
+def _text(a: Texts, b: Texts) -> np.ndarray:
+    used_a, row_a = np.unique(a.row, return_inverse=True)
+    used_b, row_b = np.unique(b.row, return_inverse=True)
+    if len(used_a) < len(used_b):
+        return _text(b, a).T
+    own = np.zeros((len(used_a), len(used_b)), np.int64)
+    for j, t in enumerate(used_b):
+        own[:, j] = _edits(a.chars[used_a], a.length[used_a], b.chars[t, : b.length[t]])
+    return own[row_a[:, None], row_b[None, :]]
+
+
 def _fold(a: Column, b: Column, f: Callable[[Column, Column], Column], combine: Callable[[Column, Column], Column], zero) -> Column:
     return F.aggregate(F.zip_with(a, b, f), zero, combine)
 

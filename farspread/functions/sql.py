@@ -1,28 +1,26 @@
-"""SQL surface: distances as scalar functions, farthest-first as a table function."""
+"""SQL surface: distances as SQL expressions, farthest-first as a table function."""
 
 from __future__ import annotations
 
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
-import pyarrow as pa
 from pyspark.sql import SparkSession
-from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.functions import udtf
 
 from farspread.functions.metrics import METRICS
 from farspread.operators.farthest import farthest_first_np
 
 
-def _distance(name: str, kind: str):
-    metric = METRICS[name]
-
-    def run(a: pd.Series, b: pd.Series) -> pd.Series:
-        x, y = (metric.pack(pa.array([v.tolist() if hasattr(v, "tolist") else v for v in s])) for s in (a, b))
-        return pd.Series([metric.block(metric.take(x, [i]), metric.take(y, [i]))[0, 0] for i in range(len(a))])
-
-    run.__annotations__ = {"a": pd.Series, "b": pd.Series, "return": pd.Series}
-    return pandas_udf(run, kind)
+#: Distances as SQL text: the same expressions as the metrics' Column forms, so they run inside the JVM.
+DISTANCES = {
+    "l1": ("ARRAY<BIGINT>", "BIGINT", "aggregate(zip_with(a, b, (x, y) -> abs(x - y)), 0L, (s, v) -> s + v)"),
+    "linf": ("ARRAY<BIGINT>", "BIGINT", "array_max(zip_with(a, b, (x, y) -> abs(x - y)))"),
+    "hamming": ("ARRAY<BIGINT>", "BIGINT", "CAST(size(filter(zip_with(a, b, (x, y) -> x <> y), v -> v)) AS BIGINT)"),
+    "l2": ("ARRAY<DOUBLE>", "DOUBLE", "sqrt(aggregate(zip_with(a, b, (x, y) -> (x - y) * (x - y)), 0.0D, (s, v) -> s + v))"),
+    "angular": ("ARRAY<DOUBLE>", "DOUBLE", "acos(greatest(-1.0D, least(1.0D, aggregate(zip_with(a, b, (x, y) -> x * y), 0.0D, (s, v) -> s + v))))"),
+    "jaccard": ("ARRAY<BIGINT>", "DOUBLE", "IF(size(array_union(a, b)) = 0, 0.0D, 1.0D - size(array_intersect(a, b)) / size(array_union(a, b)))"),
+}
 
 
 class FarthestFirst:
@@ -45,7 +43,7 @@ class FarthestFirst:
 
 
 def register(spark: SparkSession) -> None:
-    """Make fs_l1, fs_l2, fs_jaccard, fs_angular and fs_farthest_first known to SQL."""
-    for name, kind in (("l1", "bigint"), ("l2", "double"), ("jaccard", "double"), ("angular", "double")):
-        spark.udf.register(f"fs_{name}", _distance(name, kind))
+    """Make fs_l1, fs_linf, fs_hamming, fs_l2, fs_angular, fs_jaccard and fs_farthest_first known to SQL."""
+    for name, (kind, result, body) in DISTANCES.items():
+        spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION fs_{name}(a {kind}, b {kind}) RETURNS {result} RETURN {body}")
     spark.udtf.register("fs_farthest_first", udtf(FarthestFirst, returnType="shard int, rank int, id bigint, ins bigint"))

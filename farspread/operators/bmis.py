@@ -1,9 +1,10 @@
 """Bounded maximal independent sets of threshold graphs, in few rounds.
 
 One round: approximate degrees; sample every vertex into several samples with probability
-1/(2 * degree); if the samples would be too large, take the best of the filtered samples and stop
-(after a check); else replay them one after the other in one task on the pool of sampled points
-only; then strike the chosen vertices and their neighbours everywhere.
+1/(2 * degree); if the samples would be too large, thin them to a bounded size, take the best of the
+filtered samples and stop (after a check); else replay them one after the other in one task on the
+pool of sampled points only, of a bounded size; then strike the chosen vertices and their neighbours
+everywhere.
 
 The local-maximum filter emits an independent set whatever the degrees are, and the loop ends only
 with k vertices or with none left, so the result is right with certainty; degrees decide how fast.
@@ -16,7 +17,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from farspread.functions.hashing import P, hash_col, hash_np
@@ -24,11 +25,13 @@ from farspread.functions.metrics import Metric
 from farspread.operators.degrees import approx_degrees, inclusion_weight
 from farspread.operators.ledger import Ledger
 from farspread.operators.points import PointSet
-from farspread.operators.tgraph import greedy_mis_np, remove_closed_nbrs
+from farspread.operators.tgraph import count_near, greedy_mis_np, remove_closed_nbrs
 from farspread.plans.arrow import group_arrow, map_arrow, stored, stored_with
 
 _COARSE = 1 << 20
 _SECOND = 7_000_003
+#: Rows of a replay's pool; its task holds them with their coordinates.
+MAX_POOL = 4_000_000
 
 
 def inclusion(ids: np.ndarray, pv: np.ndarray, seed: int, round_: int, j: int) -> np.ndarray:
@@ -45,16 +48,44 @@ def inclusion(ids: np.ndarray, pv: np.ndarray, seed: int, round_: int, j: int) -
     return out | (pv <= 0)
 
 
-def biased_samples(degrees: DataFrame, j_count: int, seed: int, round_: int = 0) -> DataFrame:
+def stratified(ids: np.ndarray, pv: np.ndarray, j_count: int, seed: int, round_: int, thin: int = 1) -> tuple[np.ndarray, np.ndarray]:
+    """(position, j) of all memberships: of every 2 * pv * thin samples in a row a vertex is in exactly one.
+
+    A vertex is in each sample with probability 1/(2 pv thin), vertices are independent of each other,
+    and the work is that of the memberships and not of vertices times samples.  Isolated vertices are
+    in one of `thin` samples.
+    """
+    width = np.where(pv > 0, 2 * pv, 1) * thin
+    n = -(-j_count // width)
+    at = np.repeat(np.arange(len(ids)), n)
+    block = np.arange(n.sum()) - (np.cumsum(n) - n)[at]
+    wide = hash_np(ids[at], seed, round_, block) + P * hash_np(ids[at], seed + _SECOND, round_, block)
+    j = block * width[at] + wide % width[at] + 1
+    keep = np.flatnonzero(j <= j_count)
+    return at[keep], j[keep]
+
+
+def biased_samples(degrees: DataFrame, j_count: int, seed: int, round_: int = 0, draw: str = "independent", thin: int = 1) -> DataFrame:
     """(id, shard, coord, pv, js): the numbers of the samples that took each vertex; vertices in none
-    are dropped where they are."""
+    are dropped where they are.
+
+    draw: independent flips a coin for each vertex and sample; stratified spreads the memberships of a
+    vertex evenly over the samples, with one hash for each of them.  thin divides all probabilities.
+    """
+    if draw not in ("independent", "stratified") or (thin > 1 and draw != "stratified"):
+        raise ValueError("draw is independent or stratified; only stratified samples are thinned")
 
     def run(batch: pa.RecordBatch) -> dict:
         ids, pv = batch.column("id").to_numpy(), batch.column("pv").to_numpy()
-        mask = np.stack([inclusion(ids, pv, seed, round_, j) for j in range(1, j_count + 1)], axis=1)
-        keep = np.flatnonzero(mask.any(axis=1))
+        if draw == "stratified":
+            at, j = stratified(ids, pv, j_count, seed, round_, thin)
+        else:
+            at, j = np.nonzero(np.stack([inclusion(ids, pv, seed, round_, j) for j in range(1, j_count + 1)], axis=1))
+            j = j + 1
+        keep, first = np.unique(at, return_index=True)
         some = batch.take(pa.array(keep))
-        return {n: some.column(n) for n in ("id", "shard", "coord", "pv")} | {"js": pa.array([(np.flatnonzero(mask[i]) + 1).tolist() for i in keep], pa.list_(pa.int32()))}
+        js = pa.ListArray.from_arrays(pa.array(np.append(first, len(at)).astype(np.int32)), pa.array(j.astype(np.int32)))
+        return {n: some.column(n) for n in ("id", "shard", "coord", "pv")} | {"js": js}
 
     kind = dict(degrees.dtypes)["coord"]
     return map_arrow(degrees.select("id", "shard", "coord", "pv"), run, f"id bigint, shard int, coord {kind}, pv bigint, js array<int>")
@@ -65,19 +96,24 @@ def sample_mass(degrees: DataFrame) -> float:
     return degrees.agg(F.sum(inclusion_weight())).first()[0] or 0.0
 
 
-def local_max_np(packed, ids: np.ndarray, pv: np.ndarray, tau: float, metric: Metric, tie_rule: str = "id") -> np.ndarray:
+def local_max_np(packed, ids: np.ndarray, pv: np.ndarray, tau: float, metric: Metric, tie_rule: str = "id", enough: int | None = None) -> np.ndarray:
     """Mask of the members that beat all their neighbours within the sample.
 
     strict: larger pv than every neighbour.  id: larger (pv, id), a superset that is independent too.
+    With `enough`, members are tried in their order until at least that many are found.
     """
     if tie_rule not in ("id", "strict"):
         raise ValueError("tie_rule is id or strict")
-    keep = np.ones(len(ids), bool)
-    for lo in range(0, len(ids), 2048):
-        part = slice(lo, lo + 2048)
+    keep, found = np.zeros(len(ids), bool), 0
+    step = 2048 if enough is None else max(64, min(2048, 4 * enough))
+    for lo in range(0, len(ids), step):
+        part = slice(lo, lo + step)
         near = metric.within(metric.take(packed, part), packed, tau) & (ids[part][:, None] != ids[None, :])
         beaten = pv[None, :] >= pv[part][:, None] if tie_rule == "strict" else (pv[None, :] > pv[part][:, None]) | ((pv[None, :] == pv[part][:, None]) & (ids[None, :] > ids[part][:, None]))
         keep[part] = ~(near & beaten).any(axis=1)
+        found += int(keep[part].sum())
+        if enough is not None and found >= enough:
+            break
     return keep
 
 
@@ -88,31 +124,48 @@ def local_max(sample: DataFrame, ps: PointSet, tau: float, tie_rule: str = "id")
     return sample.join(u, (F.col("id") != F.col("uid")) & beats & ps.metric.within_col(F.col("coord"), F.col("ucoord"), tau), "left_anti")
 
 
-def _filtered(table: pa.Table, metric: Metric, tau: float, tie_rule: str) -> pa.Table:
-    keep = local_max_np(metric.pack(table["coord"]), table["id"].to_numpy(), table["pv"].to_numpy(), tau, metric, tie_rule)
-    return table.filter(pa.array(keep))
+def _filtered(table: pa.Table, metric: Metric, tau: float, tie_rule: str, enough: int | None = None) -> pa.Table:
+    if enough is not None:
+        table = table.sort_by("id")
+    keep = local_max_np(metric.pack(table["coord"]), table["id"].to_numpy(), table["pv"].to_numpy(), tau, metric, tie_rule, enough)
+    table = table.filter(pa.array(keep))
+    return table if enough is None else table.slice(0, enough)
 
 
-def local_max_nested(samples: DataFrame, ps_metric: Metric, coord_type: str, tau: float, tie_rule: str = "id") -> DataFrame:
-    """Filter within (shard, j), then within j: contains what one filter over the whole sample keeps."""
-    schema = f"j int, shard int, id bigint, pv bigint, coord {coord_type}"
+def _by_groups(samples: DataFrame, keys: list[str], metric: Metric, coord_type: str, tau: float, tie_rule: str, enough: int | None = None) -> DataFrame:
     names = ["j", "shard", "id", "pv", "coord"]
 
     def run(t: pa.Table) -> dict:
-        out = _filtered(t, ps_metric, tau, tie_rule)
+        out = _filtered(t, metric, tau, tie_rule, enough)
         return {n: out[n] for n in names}
 
-    first = group_arrow(samples.select(*names), ["shard", "j"], run, schema)
-    return group_arrow(first, ["j"], run, schema)
+    return group_arrow(samples.select(*names), keys, run, f"j int, shard int, id bigint, pv bigint, coord {coord_type}")
+
 
+def local_max_nested(samples: DataFrame, ps_metric: Metric, coord_type: str, tau: float, tie_rule: str = "id") -> DataFrame:
+    """Filter within (shard, j), then within j: contains what one filter over the whole sample keeps."""
+    first = _by_groups(samples, ["shard", "j"], ps_metric, coord_type, tau, tie_rule)
+    return _by_groups(first, ["j"], ps_metric, coord_type, tau, tie_rule)
 
-def prune_exit(samples: DataFrame, metric: Metric, coord_type: str, tau: float, k: int, tie_rule: str) -> list[tuple]:
-    """Members of the largest nested-filter sample (smallest j among equals), at most k of them."""
-    kept = stored(local_max_nested(samples.withColumn("j", F.explode("js")), metric, coord_type, tau, tie_rule), "pruned")
+
+def prune_exit(samples: DataFrame, metric: Metric, coord_type: str, tau: float, k: int, tie_rule: str) -> tuple[list[tuple], str, int]:
+    """(members, branch, rows that met): k members of one shard's filtered sample where there are as
+    many, else at most k members of the largest nested-filter sample.
+
+    A shard stops at k members, so k rows of a shard and sample are all that ever meet elsewhere.
+    """
+    kept = stored(_by_groups(samples.withColumn("j", F.explode("js")), ["shard", "j"], metric, coord_type, tau, tie_rule, k), "pruned")
+    sizes = kept.groupBy("j", "shard").count()
+    full, rows = sizes.agg(F.min(F.when(F.col("count") >= k, F.struct("j", "shard"))).alias("full"), F.sum("count")).first()
+    if full is not None:
+        one = kept.where((F.col("j") == full["j"]) & (F.col("shard") == full["shard"]))
+        return [(r["id"], r["coord"]) for r in one.orderBy("id").limit(k).collect()], "prune_shard", k
+    if not rows:
+        return [], "prune_partial", 0
+    kept = stored(_by_groups(kept, ["j"], metric, coord_type, tau, tie_rule), "pruned")
     best = kept.groupBy("j").count().agg(F.max_by("j", F.struct("count", -F.col("j")))).first()[0]
-    if best is None:
-        return []
-    return [(r["id"], r["coord"]) for r in kept.where(F.col("j") == best).orderBy("id").limit(k).collect()]
+    chosen = [(r["id"], r["coord"]) for r in kept.where(F.col("j") == best).orderBy("id").limit(k).collect()]
+    return chosen, "prune_exit" if len(chosen) >= k else "prune_partial", rows
 
 
 def replay_np(packed, ids: np.ndarray, pv: np.ndarray, js: list[list[int]], tau: float, metric: Metric, need: int, tie_rule: str = "id") -> list[int]:
@@ -140,17 +193,18 @@ def replay_np(packed, ids: np.ndarray, pv: np.ndarray, js: list[list[int]], tau:
     return out
 
 
-def central_replay(samples: DataFrame, metric: Metric, coord_type: str, tau: float, need: int, tie_rule: str = "id") -> list[tuple]:
-    """Replay in one executor task; the pool is bounded by the mass test."""
+def central_replay(samples: DataFrame, metric: Metric, coord_type: str, tau: float, need: int, tie_rule: str = "id") -> tuple[list[tuple], int]:
+    """(chosen, pool size): replay in one executor task; the pool is bounded by the mass test and the number of samples."""
 
     def run(t: pa.Table) -> dict:
         ids = t["id"].to_numpy()
         at = replay_np(metric.pack(t["coord"]), ids, t["pv"].to_numpy(), t["js"].to_pylist(), tau, metric, need, tie_rule)
         return {"rank": np.arange(1, len(at) + 1), "id": ids[at], "coord": t["coord"].combine_chunks().take(pa.array(at, pa.int64()))}
 
-    pool = samples.select("id", "coord", "pv", "js", F.lit(0).alias("all"))
-    rows = group_arrow(pool, ["all"], run, f"rank int, id bigint, coord {coord_type}").orderBy("rank").collect()
-    return [(r["id"], r["coord"]) for r in rows]
+    seen = Observation()
+    pool = samples.select("id", "coord", "pv", "js", F.lit(0).alias("all")).observe(seen, F.count(F.lit(1)).alias("pool"))
+    rows = group_arrow(pool, ["all"], run, f"rank int, id bigint, coord {coord_type}").collect()
+    return [(r["id"], r["coord"]) for r in sorted(rows, key=lambda r: r["rank"])], seen.get["pool"]
 
 
 @dataclass
@@ -169,11 +223,15 @@ class BoundedSet:
 def kbmis(
     ps: PointSet, tau: float, k: int, *, delta: float = 2.0, p_inv: int | None = None, j_count: int | None = None, seed: int = 42, tie_rule: str = "id",
     mode: str = "sampled", prune_factor: float = 10.0, warm_start: list[tuple] | None = None, remaining_k: bool = False, max_rounds: int = 50, ledger: Ledger | None = None, rung: int = -1,
+    draw: str = "stratified", deg_eps: float = 1 / 6, max_pool: int = MAX_POOL, count_edges: bool = False,
 ) -> BoundedSet:
     """An independent set of size k, or a maximal one of at most k vertices.
 
     warm_start: points (such as a coreset) from which a greedy independent set is taken first; any
     independent set extends to a maximal one.  remaining_k: early exits look only for what is missing.
+    delta: a number or a profile of degrees.PROFILES.  draw: how the samples are drawn.  max_pool: rows
+    that the replay may hold; fewer samples are drawn where they would be more.  count_edges: put the
+    edges that are left into the ledger every round (n * n distances, for reports).
     """
     if k < 1:
         raise ValueError("k must be positive")
@@ -183,12 +241,14 @@ def kbmis(
     log_n = math.log(max(n0, 2))
     p_inv = p_inv or ps.m
     j_count = j_count or max(ps.m, math.ceil(10 * log_n))
+    if not ledger.shard_rows:
+        ledger.shard_rows = ps.largest_shard
     residual, picks = ps.df.select("id", "shard", "coord"), []
 
     def strike(chosen: list[tuple], rest: DataFrame, branch: str, round_: int) -> tuple[DataFrame, int]:
         rest, seen = stored_with(remove_closed_nbrs(rest, chosen, metric, kind, tau), "residual", left=F.count(F.lit(1)))
         left = seen["left"]
-        ledger.add("strike", rung=rung, tau=float(tau), round=round_, rows_in=n, rows_sent_total=len(chosen) * ps.m, rows_sent_max_shard=len(chosen), dist_evals=n * len(chosen), mpc_rounds=2, picks=len(picks), residual=left, branch=branch)
+        ledger.add("strike", rung=rung, tau=float(tau), round=round_, rows_in=n, rows_sent_total=len(chosen) * ps.m, rows_recv_max_shard=len(chosen), dist_evals=n * len(chosen), mpc_rounds=2, picks=len(picks), residual=left, branch=branch)
         return rest, left
 
     if warm_start:
@@ -207,19 +267,26 @@ def kbmis(
         if round_ > max_rounds:
             raise RuntimeError(f"no end after {max_rounds} rounds; ledger: {ledger.rows[-3:]}")
         want = k - len(picks) if remaining_k else k
-        deg = approx_degrees(residual, n, metric, kind, tau, want, n0, delta, p_inv, seed, round_, mode, ledger)
+        if count_edges:
+            ends = count_near(residual, residual, n, metric, kind, tau).agg(F.sum("hits")).first()[0] or 0
+            ledger.add("edges", rung=rung, tau=float(tau), round=round_, rows_in=n, edges=ends // 2)
+        deg = approx_degrees(residual, n, metric, kind, tau, want, n0, delta, p_inv, seed, round_, mode, ledger, deg_eps)
         if deg.found is not None:
             chosen, branch = deg.found, deg.branch
         else:
             mass = deg.mass
-            samples = biased_samples(deg.frame, j_count, seed, round_)
             if mass > prune_factor * want * log_n:
-                chosen = prune_exit(samples, metric, kind, tau, want, tie_rule)
-                branch = "prune_exit" if len(chosen) >= want else "prune_partial"
+                # a few samples of bounded size are enough: larger ones are thinned to twice the bound
+                few, thin = min(j_count, math.ceil(10 * log_n)), 1
+                if draw == "stratified":
+                    thin = max(1, int(mass // max(2 * prune_factor * want * log_n, 1.0)))
+                samples = biased_samples(deg.frame, few, seed, round_, draw, thin)
+                chosen, branch, pool = prune_exit(samples, metric, kind, tau, want, tie_rule)
             else:
-                chosen = central_replay(samples, metric, kind, tau, k - len(picks), tie_rule)
+                drawn = max(1, min(j_count, int(max_pool // max(mass, 1.0))))
+                chosen, pool = central_replay(biased_samples(deg.frame, drawn, seed, round_, draw), metric, kind, tau, k - len(picks), tie_rule)
                 branch = "replay"
-            ledger.add("sampling", rung=rung, tau=float(tau), round=round_, rows_in=n, mass=mass, mpc_rounds=1, picks=len(chosen), branch=branch)
+            ledger.add("sampling", rung=rung, tau=float(tau), round=round_, rows_in=n, mass=mass, mpc_rounds=1, picks=len(chosen), branch=branch, pool=pool, rows_sent_total=pool, rows_recv_max_shard=pool)
             if not chosen:
                 row = deg.frame.orderBy(hash_col(F.col("id"), seed, round_), "id").select("id", "coord").first()
                 chosen, branch = [(row["id"], row["coord"])], "force_progress"
@@ -234,7 +301,7 @@ def kbmis(
 
 def luby_mis(ps: PointSet, tau: float, k: int | None = None, seed: int = 42, **options) -> BoundedSet:
     """The classic randomised parallel set: one sample for each round, exact degrees."""
-    return kbmis(ps, tau, k or ps.n, j_count=1, mode="exact", seed=seed, prune_factor=float("inf"), **({"max_rounds": 400} | options))
+    return kbmis(ps, tau, k or ps.n, j_count=1, mode="exact", seed=seed, prune_factor=float("inf"), **({"max_rounds": 400, "draw": "independent"} | options))
 
 
 def lambda_weights(ps: PointSet, tau: float, degrees: DataFrame) -> DataFrame:

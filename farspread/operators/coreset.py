@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -12,6 +12,7 @@ from farspread.operators.farthest import traverse
 from farspread.operators.measures import closest_pair, nearest_of, radius
 from farspread.operators.points import PointSet
 from farspread.plans.arrow import group_arrow, stored
+from farspread.plans.guard import row_bytes
 
 
 def _number(ps: PointSet) -> str:
@@ -37,31 +38,58 @@ def merge_coreset(ps: PointSet, coreset: DataFrame, k: int) -> DataFrame:
     )
 
 
-def tree_merge(ps: PointSet, coreset: DataFrame, k: int, fan_in: int = 64) -> tuple[DataFrame, int]:
-    """Merge in levels of `fan_in` shards when m*k rows are too many for one task; each level adds
-    twice the optimum to the covering radius.  Returns the merged picks and the number of levels."""
-    metric, level, shards = ps.metric, 1, ps.m
+#: Bytes of picks that one merging task takes before the merge goes in levels.
+MERGE_BYTES = 512 << 20
+
+
+def default_fan_in(ps: PointSet, k: int) -> int:
+    """Shards whose picks fit one merging task."""
+    return max(2, MERGE_BYTES // (k * row_bytes(ps.df)))
+
+
+def _levels(ps: PointSet, coreset: DataFrame, k: int, fan_in: int | None) -> list[DataFrame]:
+    """The shards' coreset and, while there are more than fan_in groups, the picks of groups of fan_in groups."""
+    metric, out, shards = ps.metric, [coreset], ps.m
+    fan_in = fan_in or default_fan_in(ps, k)
+    if fan_in < 2:
+        raise ValueError("fan_in must be at least 2")
+
+    def run(table: pa.Table) -> dict:
+        picks = traverse(table, metric, k)
+        return picks | {"shard": [table["shard"][0].as_py()] * len(picks["rank"])}
+
     while shards > fan_in:
         shards = -(-shards // fan_in)
+        grouped = out[-1].select(F.floor(F.col("shard") / F.lit(fan_in)).cast("int").alias("shard"), "id", "coord")
+        out.append(stored(group_arrow(grouped, ["shard"], run, f"shard int, rank int, id bigint, ins {_number(ps)}, coord {ps.coord_type}"), "level"))
+    return out
 
-        def run(table: pa.Table) -> dict:
-            out = traverse(table, metric, k)
-            return out | {"shard": [table["shard"][0].as_py()] * len(out["rank"])}
 
-        grouped = coreset.withColumn("shard", (F.col("shard") / fan_in).cast("int"))
-        coreset = stored(group_arrow(grouped.select("shard", "id", "coord"), ["shard"], run, f"shard int, rank int, id bigint, ins {_number(ps)}, coord {ps.coord_type}"), "level")
-        level += 1
-    return merge_coreset(ps, coreset, k), level + 1
+def tree_merge(ps: PointSet, coreset: DataFrame, k: int, fan_in: int = 64) -> tuple[DataFrame, int]:
+    """Merge in levels of `fan_in` shards when m*k rows are too many for one task; each level adds
+    twice the optimum to the covering radius.  Returns the merged picks and the number of levels."""
+    levels = _levels(ps, coreset, k, fan_in)
+    return merge_coreset(ps, levels[-1], k), len(levels) + 1
 
 
 @dataclass
 class Start:
-    """A constant-factor answer: picks [(id, coord)], its value r, where it came from (-1: merged)."""
+    """A constant-factor answer: picks [(id, coord)], its value r, where it came from (-1: merged).
+
+    With two levels of traversals (shards, merge) r is within 4, 4 and 9 of the optimum of diversity,
+    center and supplier; with L levels within 2 L, 2 L and 4 L + 1, as a point is moved once more at
+    each level by at most the value of that level.
+    """
 
     picks: list[tuple]
     r: float
     source: int
     coreset_rows: int
+    levels: int = 2
+
+    @property
+    def factor(self) -> int:
+        return 2 * self.levels
 
 
 def _rows(df: DataFrame) -> list[tuple]:
@@ -73,19 +101,18 @@ def shard_values(coreset: DataFrame, k: int) -> DataFrame:
     return coreset.groupBy("shard").agg(F.count(F.lit(1)).alias("n"), F.min(F.when(F.col("rank") > 1, F.col("ins"))).alias("r")).where(F.col("n") == k).select("shard", "r")
 
 
-def diversity_two_round(ps: PointSet, k: int) -> Start:
-    """4-approximation: the best of the merged picks and every full shard's picks."""
+def diversity_two_round(ps: PointSet, k: int, fan_in: int | None = None) -> Start:
+    """4-approximation: the best of the merged picks and every full shard's picks (and group's, in a tree merge)."""
     if not 2 <= k <= ps.n:
         raise ValueError("diversity needs 2 <= k <= n")
-    coreset = stored(shard_coreset(ps, k), "coreset")
-    merged = stored(merge_coreset(ps, coreset, k), "merged")
-    r0 = merged.where("rank > 1").agg(F.min("ins")).first()[0]
-    best, source = r0, -1
-    top = shard_values(coreset, k).agg(F.max_by(F.struct("shard", "r"), F.struct("r", -F.col("shard")))).first()[0]
-    if top is not None and top["r"] > best:
-        best, source = top["r"], top["shard"]
-    picks = _rows(merged if source < 0 else coreset.where(F.col("shard") == source))
-    return Start(picks, best, source, coreset.count())
+    levels = _levels(ps, stored(shard_coreset(ps, k), "coreset"), k, fan_in)
+    merged = stored(merge_coreset(ps, levels[-1], k), "merged")
+    best, source, of = merged.where("rank > 1").agg(F.min("ins")).first()[0], -1, merged
+    for level in levels:
+        top = shard_values(level, k).agg(F.max_by(F.struct("shard", "r"), F.struct("r", -F.col("shard")))).first()[0]
+        if top is not None and top["r"] > best:
+            best, source, of = top["r"], top["shard"], level.where(F.col("shard") == top["shard"])
+    return Start(_rows(of), best, source, levels[0].count(), len(levels) + 1)
 
 
 def diversity_coreset6(ps: PointSet, k: int) -> Start:
@@ -95,34 +122,37 @@ def diversity_coreset6(ps: PointSet, k: int) -> Start:
     return Start(_rows(merged), merged.where("rank > 1").agg(F.min("ins")).first()[0], -1, coreset.count())
 
 
-def kcenter_two_round(ps: PointSet, k: int) -> Start:
+def kcenter_two_round(ps: PointSet, k: int, fan_in: int | None = None) -> Start:
     """4-approximation (also the best earlier distributed answer): merged picks, covering radius."""
-    coreset = stored(shard_coreset(ps, k), "coreset")
-    merged = stored(merge_coreset(ps, coreset, k), "merged")
-    picks = _rows(merged)
-    return Start(picks, radius(ps, picks)[0], -1, coreset.count())
+    levels = _levels(ps, stored(shard_coreset(ps, k), "coreset"), k, fan_in)
+    picks = _rows(merge_coreset(ps, levels[-1], k))
+    return Start(picks, radius(ps, picks)[0], -1, levels[0].count(), len(levels) + 1)
 
 
 @dataclass
 class SupplierStart(Start):
-    r_customers: float
-    r_suppliers: float
-    suppliers: list[tuple]
+    r_customers: float = 0
+    r_suppliers: float = 0
+    suppliers: list[tuple] = field(default_factory=list)
+
+    @property
+    def factor(self) -> int:
+        return 4 * self.levels + 1
 
 
-def ksupplier_start(customers: PointSet, suppliers: PointSet, k: int) -> SupplierStart:
+def ksupplier_start(customers: PointSet, suppliers: PointSet, k: int, fan_in: int | None = None) -> SupplierStart:
     """9-approximation: merged customer picks Q and their nearest suppliers.
 
     The distance from Q to all suppliers is, per pick, a minimum over supplier shards, and only
     then a maximum over picks.
     """
-    base = kcenter_two_round(customers, k)
+    base = kcenter_two_round(customers, k, fan_in)
     near = nearest_of(suppliers, base.picks)
     r_s = max(d for _, _, d, _ in near)
     own: dict[int, tuple] = {}
     for _, sid, _, coord in near:
         own.setdefault(sid, (sid, coord))
-    return SupplierStart(base.picks, base.r + r_s, -1, base.coreset_rows, base.r, r_s, [own[i] for i in sorted(own)])
+    return SupplierStart(base.picks, base.r + r_s, -1, base.coreset_rows, base.levels, base.r, r_s, [own[i] for i in sorted(own)])
 
 
 def start_value(picks: list[tuple], ps: PointSet) -> float:

@@ -21,11 +21,20 @@ from farspread.functions.hashing import P, hash_col
 from farspread.functions.metrics import Metric
 from farspread.operators.ledger import Ledger
 from farspread.operators.points import PointSet
-from farspread.operators.tgraph import count_near, greedy_mis_np, neighbours_of
+from farspread.operators.tgraph import attach_counts, count_near, exact_degrees, greedy_mis_np, neighbours_of
 from farspread.plans.arrow import group_arrow, stored_with
 
-#: delta of the two profiles: what the proofs need, and what small data can use.
+#: delta of the two profiles: what the proofs need at a precision of 1/6, and what small data can use.
 PROFILES = {"theory": 432.0, "practical": 2.0}
+
+
+def delta_of(delta: float | str, deg_eps: float = 1 / 6) -> float:
+    """A number, or a profile: theory is what the proofs need for estimates within 1 +- deg_eps."""
+    if delta == "theory":
+        return max(12.0, 18.0, 12.0 / deg_eps**2)
+    return PROFILES[delta] if isinstance(delta, str) else float(delta)
+
+
 _SAMPLE_J, _LIGHT_J = 0, 999_983
 
 
@@ -39,10 +48,9 @@ def vertex_sample(points: DataFrame, p_inv: int, seed: int, round_: int = 0) ->
     return points.where(hash_col(F.col("id"), seed, round_, _SAMPLE_J) < F.lit(P // p_inv))
 
 
-def split_light_heavy(points: DataFrame, n: int, metric: Metric, coord_type: str, tau: float, cut: int, p_inv: int, seed: int, round_: int = 0) -> DataFrame:
+def split_light_heavy(points: DataFrame, n: int, metric: Metric, coord_type: str, tau: float, cut: int, p_inv: int, seed: int, round_: int = 0, seen: list[int] | None = None) -> DataFrame:
     """(id, shard, coord, hits, is_light); n bounds the expected sample, which sets the number of passes."""
-    sample = vertex_sample(points, p_inv, seed, round_)
-    hits = count_near(points, sample, 2 * n // p_inv + 64, metric, coord_type, tau)
+    hits = count_near(points, vertex_sample(points, p_inv, seed, round_), 2 * n // p_inv + 64, metric, coord_type, tau, seen=seen)
     return hits.withColumn("is_light", F.col("hits") < F.lit(cut))
 
 
@@ -73,34 +81,40 @@ def light_exit(split: DataFrame, n_light: int, limit: int, k: int, metric: Metri
 
 def approx_degrees(
     points: DataFrame, n: int, metric: Metric, coord_type: str, tau: float, k: int, n0: int, delta: float = 2.0, p_inv: int = 4,
-    seed: int = 42, round_: int = 0, mode: str = "sampled", ledger: Ledger | None = None,
+    seed: int = 42, round_: int = 0, mode: str = "sampled", ledger: Ledger | None = None, deg_eps: float = 1 / 6,
 ) -> Degrees:
-    """Degrees of all vertices within 1 +- eps (light ones exactly), or an independent set.
+    """Degrees of all vertices within 1 +- deg_eps (light ones exactly), or an independent set.
 
     mode exact counts every vertex.  n0 is the number of vertices at the start of the whole run.
+    delta is a number or the name of a profile.  The points are never shuffled: samples and light
+    vertices go to them, and counts come back to them, in blocks of bounded size.
     """
     ledger = ledger or Ledger()
+    delta = delta_of(delta, deg_eps)
     if mode == "exact":
-        deg = neighbours_of(points, points, n, metric, tau)
-        frame = points.join(deg, "id").select("id", "shard", "coord", F.lit(0).cast("bigint").alias("hits"), F.lit(True).alias("is_light"), F.col("degree").alias("pv"))
-        ledger.add("exact_degrees", rows_in=n, dist_evals=n * n, mpc_rounds=2)
-        return Degrees(*_with_mass(frame))
+        frame = count_near(points, points, n, metric, coord_type, tau, "pv").select("id", "shard", "coord", F.lit(0).cast("bigint").alias("hits"), F.lit(True).alias("is_light"), "pv")
+        out, seen = stored_with(frame, "degrees", mass=F.sum(inclusion_weight()), ends=F.sum("pv"))
+        ledger.add("exact_degrees", round=round_, rows_in=n, rows_sent_total=n, rows_recv_max_shard=n, dist_evals=n * n, mpc_rounds=2, edges=(seen["ends"] or 0) // 2)
+        return Degrees(out, seen["mass"] or 0.0)
     cut = light_cut(delta, n0)
-    split, seen = stored_with(split_light_heavy(points, n, metric, coord_type, tau, cut, p_inv, seed, round_), "split", n_light=F.sum(F.col("is_light").cast("bigint")))
+    sent: list[int] = []
+    split, seen = stored_with(split_light_heavy(points, n, metric, coord_type, tau, cut, p_inv, seed, round_, sent), "split", n_light=F.sum(F.col("is_light").cast("bigint")))
     n_light = seen["n_light"] or 0
-    ledger.add("split", rows_in=n, rows_sent_total=n // p_inv, dist_evals=n * (n // p_inv), mpc_rounds=1, light=n_light, heavy=n - n_light)
+    sampled = sum(sent)
+    ledger.add("split", round=round_, rows_in=n, rows_sent_total=sampled * p_inv, rows_recv_max_shard=sampled, dist_evals=n * sampled, mpc_rounds=1, light=n_light, heavy=n - n_light)
     limit = math.ceil(2 * delta * p_inv * k * math.log(max(n0, 2)))
     if n_light > limit:
         found = light_exit(split, n_light, limit, k, metric, coord_type, tau, seed, round_)
         branch = "light_exit" if len(found) >= k else "light_partial"
-        ledger.add("light_exit", rows_in=n_light, rows_sent_total=limit, mpc_rounds=2, branch=branch, picks=len(found))
+        ledger.add("light_exit", round=round_, rows_in=n_light, rows_sent_total=limit, mpc_rounds=2, branch=branch, picks=len(found))
         if found:
             return Degrees(None, 0.0, found[:k], len(found) >= k, branch)
-    exact = neighbours_of(points, split.where("is_light"), n_light, metric, tau) if n_light else None
-    pv = F.when(F.col("is_light"), F.col("degree")).otherwise(F.col("hits") * F.lit(p_inv)).cast("bigint") if exact is not None else (F.col("hits") * F.lit(p_inv)).cast("bigint")
-    joined = split.join(exact, "id", "left") if exact is not None else split
-    out = _with_mass(joined.select("id", "shard", "coord", "hits", "is_light", pv.alias("pv")))
-    ledger.add("light_degrees", rows_in=n, rows_sent_total=2 * n_light, dist_evals=n * n_light, mpc_rounds=2)
+    frame = split
+    if n_light:
+        frame = attach_counts(split, neighbours_of(points, split.where("is_light"), n_light, metric, tau), n_light, "degree")
+    pv = F.when(F.col("is_light"), F.col("degree")).otherwise(F.col("hits") * F.lit(p_inv)) if n_light else F.col("hits") * F.lit(p_inv)
+    out = _with_mass(frame.select("id", "shard", "coord", "hits", "is_light", pv.cast("bigint").alias("pv")))
+    ledger.add("light_degrees", round=round_, rows_in=n, rows_sent_total=2 * n_light, rows_recv_max_shard=n_light, dist_evals=n * n_light, mpc_rounds=2)
     return Degrees(*out)
 
 
@@ -120,10 +134,18 @@ def degrees_of(ps: PointSet, tau: float, k: int, **options) -> Degrees:
 
 def degree_error(ps: PointSet, tau: float, degrees: DataFrame) -> DataFrame:
     """(n_light_wrong, worst relative error): approximate against exact degrees."""
-    exact = neighbours_of(ps.df, ps.df, ps.n, ps.metric, tau)
-    j = degrees.join(exact, "id")
+    j = degrees.join(exact_degrees(ps, tau), "id")
     off = F.abs(F.col("pv") - F.col("degree"))
     return j.agg(
         F.sum((F.col("is_light") & (off != 0)).cast("bigint")).alias("n_light_wrong"),
         F.max(F.when(F.col("degree") > 0, off / F.col("degree")).otherwise(0.0)).alias("worst_error"),
     )
+
+
+def light_heavy_bounds(ps: PointSet, tau: float, degrees: DataFrame, cut: int, p_inv: int) -> DataFrame:
+    """(n_light, n_heavy, light_over, heavy_under): vertices beyond what a sample of 1/p_inv promises
+    with high probability: light ones have fewer than 2 cut p_inv neighbours, heavy ones more than half of cut p_inv."""
+    j = degrees.join(exact_degrees(ps, tau), "id")
+    count = lambda c, n: F.sum(c.cast("bigint")).alias(n)
+    light, d = F.col("is_light"), F.col("degree")
+    return j.agg(count(light, "n_light"), count(~light, "n_heavy"), count(light & (d >= 2 * cut * p_inv), "light_over"), count(~light & (2 * d <= cut * p_inv), "heavy_under"))

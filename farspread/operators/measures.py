@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -31,6 +32,27 @@ def closest_pair(metric: Metric, picks: list[tuple], coord_type: str) -> float:
     return int(v) if metric.integer else float(v)
 
 
+def closest_pair_agg(name: str):
+    """Grouped aggregate of the coordinates of a few points a group: the distance of the closest pair, null for one point."""
+    from pyspark.sql.functions import pandas_udf
+
+    from farspread.functions.metrics import check_metric
+
+    metric = check_metric(name)
+
+    def run(coords: pd.Series):
+        if len(coords) < 2:
+            return None
+        x = metric.pack(pa.array([c.tolist() if hasattr(c, "tolist") else c for c in coords]))
+        d = metric.block(x, x).astype(float)
+        np.fill_diagonal(d, np.inf)
+        return int(d.min()) if metric.integer else float(d.min())
+
+    kind = "bigint" if metric.integer else "double"
+    run.__annotations__ = {"coords": pd.Series, "return": int if metric.integer else float}
+    return pandas_udf(run, kind)
+
+
 def assignment(ps: PointSet, picks: list[tuple]) -> DataFrame:
     """(id, center_id, dist): nearest pick of every point, ties to the smaller pick id.
 

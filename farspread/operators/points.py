@@ -21,6 +21,7 @@ class PointSet:
     metric: Metric
     m: int
     _n: int | None = field(default=None, repr=False)
+    _largest: int | None = field(default=None, repr=False)
 
     @property
     def n(self) -> int:
@@ -28,12 +29,19 @@ class PointSet:
             self._n = self.df.count()
         return self._n
 
+    @property
+    def largest_shard(self) -> int:
+        """Rows of the largest shard."""
+        if self._largest is None:
+            self._largest = self.df.groupBy("shard").count().agg(F.max("count")).first()[0] or 0
+        return self._largest
+
     @property
     def coord_type(self) -> str:
         return dict(self.df.dtypes)["coord"]
 
     def stored(self) -> "PointSet":
-        return PointSet(stored(self.df), self.metric, self.m, self._n)
+        return PointSet(stored(self.df), self.metric, self.m, self._n, self._largest)
 
 
 def default_shards(n: int, k: int) -> int:
@@ -41,6 +49,15 @@ def default_shards(n: int, k: int) -> int:
     return max(2, round(math.sqrt(n / max(k, 1))))
 
 
+def sharded(df: DataFrame, metric: str | Metric, k: int, seed: int = 42, row_bytes: int = 64, shard_bytes: int = 1 << 30, null_policy: str = "error") -> PointSet:
+    """A stored point set with the number of shards that n and k ask for, and none above `shard_bytes`."""
+    first = stored(point_set(df, metric, 1, null_policy=null_policy).df.select("id", "coord"))
+    n = first.count()
+    ps = point_set(first, metric, max(default_shards(n, k), -(-n * row_bytes // shard_bytes)), "hash", "drop", seed).stored()
+    ps._n = n
+    return ps
+
+
 def point_set(df: DataFrame, metric: str | Metric, m: int = 4, shard: str | Column = "hash", null_policy: str = "error", seed: int = 42) -> PointSet:
     """From rows with id and coord.  shard: "hash", "mod" (id modulo m) or a Column."""
     metric = check_metric(metric)

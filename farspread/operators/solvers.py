@@ -1,7 +1,8 @@
 """k-diversity, k-center and k-supplier within 2+eps, 2+eps and 3+eps of the optimum.
 
-All three start from a two-round coreset answer of constant factor, span a geometric ladder of
-thresholds over that factor, and look for two neighbouring rungs where a bounded maximal
+All three start from a coreset answer of constant factor (two rounds, or a tree of merges with a
+factor that grows by two for each further level), span a geometric ladder of thresholds over that
+factor, and look for two neighbouring rungs where a bounded maximal
 independent set of the threshold graph changes from success to failure.  The proved factors are
 2(1+s), 2(1+s) and 3(1+s) for a ladder step s, so s = eps/2 or eps/3.
 """
@@ -55,15 +56,16 @@ def _report(start: cs.Start, taus: list[float], rungs: _Rungs, j: int, step: flo
     return {"r": start.r, "rungs": len(taus), "evaluated": len(rungs.seen), "flip": j, "step": step, "rounds": sum(s.rounds for s in rungs.seen.values()), "dist_evals": int(ledger.total("dist_evals")), "branches": sorted(ledger.branches)}
 
 
-def diversity(ps: PointSet, k: int, target_eps: float = 0.5, search: str = "bisect", keep_best: bool = False, warm_start: bool = False, **options) -> Solution:
+def diversity(ps: PointSet, k: int, target_eps: float = 0.5, search: str = "bisect", keep_best: bool = False, warm_start: bool = False, fan_in: int | None = None, **options) -> Solution:
     """k points whose closest pair is as far apart as possible."""
     ledger = Ledger("diversity")
-    start = cs.diversity_two_round(ps, k)
-    ledger.add("two_round", rows_in=ps.n, rows_sent_total=start.coreset_rows, dist_evals=ps.n * k, mpc_rounds=2)
+    start = cs.diversity_two_round(ps, k, fan_in)
+    ledger.shard_rows = ps.largest_shard
+    ledger.add("coreset", rows_in=ps.n, rows_sent_total=start.coreset_rows, rows_recv_max_shard=start.coreset_rows, dist_evals=ps.n * k, mpc_rounds=start.levels)
     if start.r == 0:
         return Solution("diversity", start.picks, 0, 1.0, {"r": 0, "rungs": 0, "evaluated": 0}, ledger, ps)
     step = target_eps / 2
-    taus = ladder_up(start.r, step)
+    taus = ladder_up(start.r, step, start.factor)
     warm = start.picks if warm_start else None
     rungs = _Rungs(lambda i: BoundedSet(start.picks, None, 0) if i == 0 else kbmis(ps, taus[i], k, ledger=ledger, rung=i, warm_start=warm, **options))
     j = find_flip(lambda i: len(rungs(i)) == k, 0, len(taus) - 1, True, search)
@@ -72,7 +74,7 @@ def diversity(ps: PointSet, k: int, target_eps: float = 0.5, search: str = "bise
         full = [s.picks for s in rungs.seen.values() if len(s) == k]
         picks = max(full, key=lambda p: closest_pair(ps.metric, p, ps.coord_type))
     value = closest_pair(ps.metric, picks, ps.coord_type)
-    bound = 4 * start.r
+    bound = start.factor * start.r
     if j + 1 in rungs.seen and len(rungs(j + 1)) < k:
         # a maximal set of fewer than k: two of any k points share one of its balls
         bound = min(bound, 2 * taus[j + 1], 2 * radius(ps, rungs(j + 1).picks)[0])
@@ -81,7 +83,7 @@ def diversity(ps: PointSet, k: int, target_eps: float = 0.5, search: str = "bise
     return Solution("diversity", picks, value, bound / value if value else 1.0, _report(start, taus, rungs, j, step, ledger) | {"upper_bound": bound}, ledger, ps)
 
 
-def kcenter(ps: PointSet, k: int, target_eps: float = 0.5, search: str = "bisect", keep_best: bool = False, warm_start: bool = False, **options) -> Solution:
+def kcenter(ps: PointSet, k: int, target_eps: float = 0.5, search: str = "bisect", keep_best: bool = False, warm_start: bool = False, fan_in: int | None = None, **options) -> Solution:
     """At most k points from which every point is as near as possible."""
     ledger = Ledger("kcenter")
     if ps.n == 0:
@@ -91,12 +93,13 @@ def kcenter(ps: PointSet, k: int, target_eps: float = 0.5, search: str = "bisect
     if k >= ps.n:
         rows = ps.df.select("id", "coord").orderBy("id").collect()
         return Solution("kcenter", [(r["id"], r["coord"]) for r in rows], 0, 1.0, {"r": 0, "rungs": 0, "evaluated": 0}, ledger, ps)
-    start = cs.kcenter_two_round(ps, k)
-    ledger.add("two_round", rows_in=ps.n, rows_sent_total=start.coreset_rows, dist_evals=2 * ps.n * k, mpc_rounds=3)
+    start = cs.kcenter_two_round(ps, k, fan_in)
+    ledger.shard_rows = ps.largest_shard
+    ledger.add("coreset", rows_in=ps.n, rows_sent_total=start.coreset_rows, rows_recv_max_shard=start.coreset_rows, dist_evals=2 * ps.n * k, mpc_rounds=start.levels + 1)
     if start.r == 0:
         return Solution("kcenter", start.picks, 0, 1.0, {"r": 0, "rungs": 0, "evaluated": 0}, ledger, ps)
     step = target_eps / 2
-    taus = ladder_down(start.r, step)
+    taus = ladder_down(start.r, step, start.factor)
     warm = start.picks if warm_start else None
     rungs = _Rungs(lambda i: BoundedSet(start.picks, None, 0) if i == 0 else kbmis(ps, taus[i], k + 1, ledger=ledger, rung=i, warm_start=warm, **options))
     j = find_flip(lambda i: len(rungs(i)) <= k, 0, len(taus) - 1, True, search)
@@ -106,7 +109,7 @@ def kcenter(ps: PointSet, k: int, target_eps: float = 0.5, search: str = "bisect
         for s in rungs.seen.values():
             if len(s) <= k and (v := radius(ps, s.picks)[0]) < value:
                 picks, value = s.picks, v
-    lower = start.r / 4
+    lower = start.r / start.factor
     if j + 1 in rungs.seen and len(rungs(j + 1)) > k:
         # k+1 points pairwise this far apart: two of them share a center of any solution
         lower = max(lower, closest_pair(ps.metric, rungs(j + 1).picks, ps.coord_type) / 2)
@@ -115,7 +118,7 @@ def kcenter(ps: PointSet, k: int, target_eps: float = 0.5, search: str = "bisect
     return Solution("kcenter", picks, value, value / lower, _report(start, taus, rungs, j, step, ledger) | {"lower_bound": lower}, ledger, ps)
 
 
-def ksupplier(customers: PointSet, suppliers: PointSet, k: int, target_eps: float = 0.5, search: str = "bisect", pad_to_k: bool = False, warm_start: bool = False, **options) -> Solution:
+def ksupplier(customers: PointSet, suppliers: PointSet, k: int, target_eps: float = 0.5, search: str = "bisect", pad_to_k: bool = False, warm_start: bool = False, fan_in: int | None = None, **options) -> Solution:
     """At most k suppliers from which every customer is as near as possible."""
     ledger = Ledger("ksupplier")
     if customers.n == 0 or suppliers.n == 0:
@@ -123,12 +126,13 @@ def ksupplier(customers: PointSet, suppliers: PointSet, k: int, target_eps: floa
     if k >= suppliers.n:
         rows = [(r["id"], r["coord"]) for r in suppliers.df.select("id", "coord").orderBy("id").collect()]
         return Solution("ksupplier", rows, radius(customers, rows)[0], 1.0, {"rungs": 0, "evaluated": 0}, ledger, customers)
-    start = cs.ksupplier_start(customers, suppliers, k)
-    ledger.add("two_round", rows_in=customers.n, rows_sent_total=start.coreset_rows, dist_evals=2 * customers.n * k + suppliers.n * k, mpc_rounds=4)
+    start = cs.ksupplier_start(customers, suppliers, k, fan_in)
+    ledger.shard_rows = customers.largest_shard
+    ledger.add("coreset", rows_in=customers.n, rows_sent_total=start.coreset_rows, rows_recv_max_shard=start.coreset_rows, dist_evals=2 * customers.n * k + suppliers.n * k, mpc_rounds=start.levels + 2)
     if start.r == 0:
         return Solution("ksupplier", start.suppliers, 0, 1.0, {"r": 0, "rungs": 0, "evaluated": 0}, ledger, customers)
     step = target_eps / 3
-    taus = ladder_supplier(start.r, step)
+    taus = ladder_supplier(start.r, step, start.factor)
     top = len(taus) - 1
     warm = start.picks if warm_start else None
     rungs = _Rungs(lambda i: BoundedSet(start.picks, None, 0) if i == top else kbmis(customers, 2 * taus[i], k + 1, ledger=ledger, rung=i, warm_start=warm, **options))
@@ -153,7 +157,7 @@ def ksupplier(customers: PointSet, suppliers: PointSet, k: int, target_eps: floa
     picks = sorted(chosen.items())
     value = radius(customers, picks)[0]
     # below a bad rung lies no solution; below the ladder's foot neither
-    lower = max(start.r / 9, taus[j - 1] if j > 0 else 0.0)
+    lower = max(start.r / start.factor, taus[j - 1] if j > 0 else 0.0)
     return Solution("ksupplier", picks, value, value / lower, _report(start, taus, rungs, j, step, ledger) | {"lower_bound": lower}, ledger, customers)
 
 

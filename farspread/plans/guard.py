@@ -8,6 +8,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from farspread.plans.arrow import stored
+
 #: Bytes of one broadcast block; a larger set is sent in several passes.
 BLOCK_BYTES = 64 << 20
 #: Largest pair count of a theta join that may run as a nested loop.
@@ -23,12 +25,14 @@ def row_bytes(df: DataFrame) -> int:
     return 16 + first.nbytes // max(1, len(first))
 
 
-def blocks(df: DataFrame, rows: int, limit: int = BLOCK_BYTES) -> Iterator[pa.Table]:
-    """(id, coord) rows of a set in blocks of bounded size, each fetched on its own."""
+def blocks(df: DataFrame, rows: int, limit: int = BLOCK_BYTES) -> tuple[int, Iterator[pa.Table]]:
+    """How many blocks of bounded size (id, coord) rows are cut into, and the blocks, each fetched when it is asked for."""
     few = df.select("id", "coord")
-    n = -(-rows * row_bytes(df) // limit) if rows else 1
-    for k in range(max(n, 1)):
-        yield (few.where(F.pmod(F.xxhash64("id"), F.lit(n)) == k) if n > 1 else few).toArrow()
+    n = max(1, -(-rows * row_bytes(df) // limit)) if rows else 1
+    if n == 1:
+        return 1, iter([few.toArrow()])
+    few = stored(few, "blocks")
+    return n, (few.where(F.pmod(F.xxhash64("id"), F.lit(n)) == k).toArrow() for k in range(n))
 
 
 def check_pairs(left: int, right: int, what: str) -> None:

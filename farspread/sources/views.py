@@ -5,10 +5,13 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from farspread.operators.points import PointSet, point_set
+from farspread.operators.points import PointSet, point_set, sharded
+from farspread.plans.arrow import map_arrow
 from farspread.sources.tables import load
 
 BIG = "bigint"
@@ -30,6 +33,11 @@ def customer_mixed(s: SparkSession, d: str) -> DataFrame:
     return load(s, d, "customer").select(F.col("c_custkey").alias("id"), F.array(_cents("c_acctbal"), F.col("c_nationkey").cast(BIG)).alias("coord"))
 
 
+def customer_plane(s: SparkSession, d: str) -> DataFrame:
+    """Balance and nation, the latter stretched so that both count."""
+    return load(s, d, "customer", ["c_custkey", "c_acctbal", "c_nationkey"]).select(F.col("c_custkey").alias("id"), F.array(_cents("c_acctbal"), F.col("c_nationkey").cast(BIG) * 40000).alias("coord"))
+
+
 def supplier_mixed(s: SparkSession, d: str) -> DataFrame:
     return load(s, d, "supplier").select(F.col("s_suppkey").alias("id"), F.array(_cents("s_acctbal"), F.col("s_nationkey").cast(BIG)).alias("coord"))
 
@@ -47,12 +55,24 @@ def order_feat(s: SparkSession, d: str) -> DataFrame:
     return load(s, d, "orders").select(F.col("o_orderkey").alias("id"), F.array(F.floor("o_totalprice").cast(BIG), day * 200).alias("coord"))
 
 
+#: Widths in bits of the parts of a lineitem id (price, day, discount; quantity takes the rest of 62).
+PRICE_BITS, DAY_BITS, DISCOUNT_BITS = 30, 16, 7
+
+
 def lineitem_feat(s: SparkSession, d: str) -> DataFrame:
-    """Distinct coordinate tuples; the id is a content hash, since the table has no key."""
-    day = F.datediff(F.col("l_shipdate"), F.lit("1995-01-01").cast("date")).cast(BIG)
-    coord = F.array(F.floor("l_quantity").cast(BIG) * 1000, F.floor("l_extendedprice").cast(BIG), F.floor(F.col("l_discount") * 100 + 0.5).cast(BIG) * 500, day * 20)
-    return load(s, d, "lineitem").select(coord.alias("coord")).distinct().select((F.xxhash64("coord").bitwiseAND(F.lit((1 << 62) - 1))).alias("id"), "coord")
+    """Distinct coordinate tuples; the table has no key, so the id packs the tuple itself and can't collide.
 
+    A value that does not fit its part is an error.
+    """
+    day = F.datediff(F.col("l_shipdate"), F.lit("1995-01-01").cast("date")).cast(BIG)
+    parts = {"qty": F.floor("l_quantity").cast(BIG), "price": F.floor("l_extendedprice").cast(BIG), "disc": F.floor(F.col("l_discount") * 100 + 0.5).cast(BIG), "day": day}
+    rows = load(s, d, "lineitem", ["l_quantity", "l_extendedprice", "l_discount", "l_shipdate"]).select(*[v.alias(k) for k, v in parts.items()]).distinct()
+    shifted = F.col("day") + F.lit(1 << (DAY_BITS - 1))
+    inside = lambda c, bits: (c >= 0) & (c < F.lit(1 << bits))
+    fits = inside(F.col("price"), PRICE_BITS) & inside(shifted, DAY_BITS) & inside(F.col("disc"), DISCOUNT_BITS) & inside(F.col("qty"), 62 - PRICE_BITS - DAY_BITS - DISCOUNT_BITS)
+    key = ((F.col("qty") * F.lit(1 << DISCOUNT_BITS) + F.col("disc")) * F.lit(1 << DAY_BITS) + shifted) * F.lit(1 << PRICE_BITS) + F.col("price")
+    key = F.when(fits, key).otherwise(F.raise_error(F.lit("a lineitem value does not fit its part of the id")).cast(BIG))
+    return rows.select(key.alias("id"), F.array(F.col("qty") * 1000, "price", F.col("disc") * 500, F.col("day") * 20).alias("coord"))
 
 
 #: Event types are coordinates of a user; more of them than this are refused.
@@ -89,17 +109,43 @@ def emb_f(s: SparkSession, d: str) -> DataFrame:
     return load(s, d, "embeddings").select(F.col("vec_id").alias("id"), F.col("embedding").cast("array<double>").alias("coord"))
 
 
+def _codes(words):
+    """Sets as 64-bit codes of their members: what the distance kernels take as they are."""
+    return F.transform(F.array_distinct(words), lambda w: F.xxhash64(w))
+
+
 def doc_words(s: SparkSession, d: str) -> DataFrame:
-    """Word sets of documents; production use takes all of them, whole."""
-    return load(s, d, "documents", ["doc_id", "text"]).select(F.col("doc_id").alias("id"), F.array_distinct(F.split("text", " ")).alias("coord"))
+    """Word sets of documents, of all of them, whole."""
+    return load(s, d, "documents", ["doc_id", "text"]).select(F.col("doc_id").alias("id"), _codes(F.split("text", " ")).alias("coord"))
+
+
+def doc_shingles(s: SparkSession, d: str, k: int = 5) -> DataFrame:
+    """Sets of hashed k-character shingles of documents; a shorter text is one shingle."""
+
+    def run(batch: pa.RecordBatch) -> dict:
+        codes, first = [np.zeros(0, np.uint64)], [0]
+        with np.errstate(over="ignore"):
+            for t in batch.column("text").to_pylist():
+                c = np.frombuffer((t or "").encode("utf-32-le"), np.uint32).astype(np.uint64)
+                n = max(len(c) - k + 1, 1)
+                h = np.full(n, len(c) if len(c) < k else k, np.uint64)
+                for j in range(min(k, len(c))):
+                    h = (h ^ c[j : j + n]) * np.uint64(0x9E3779B97F4A7C15)
+                    h ^= h >> np.uint64(29)
+                h = np.unique(h * np.uint64(0xD6E8FEB86659FD93))
+                codes.append(h)
+                first.append(first[-1] + len(h))
+        return {"id": batch.column("doc_id"), "coord": pa.ListArray.from_arrays(pa.array(first, pa.int32()), pa.array(np.concatenate(codes).view(np.int64)))}
+
+    return map_arrow(load(s, d, "documents", ["doc_id", "text"]), run, "id bigint, coord array<bigint>")
 
 
 def bench_words(s: SparkSession, d: str) -> DataFrame:
-    return load(s, d, "benchmark").select(F.col("item_id").alias("id"), F.array_distinct(F.split("text", " ")).alias("coord"))
+    return load(s, d, "benchmark").select(F.col("item_id").alias("id"), _codes(F.split("text", " ")).alias("coord"))
 
 
 def url_tokens(s: SparkSession, d: str) -> DataFrame:
-    return load(s, d, "pages", ["page_id", "url"]).select(F.col("page_id").alias("id"), F.array_distinct(F.split("url", "[/?&#=.]")).alias("coord"))
+    return load(s, d, "pages", ["page_id", "url"]).select(F.col("page_id").alias("id"), _codes(F.split("url", "[/?&#=.]")).alias("coord"))
 
 
 def url_str(s: SparkSession, d: str) -> DataFrame:
@@ -129,6 +175,7 @@ VIEWS: dict[str, View] = {
     "customer_bal": View(customer_bal, "abs1d"),
     "supplier_bal": View(supplier_bal, "abs1d"),
     "customer_mixed": View(customer_mixed, "mixed"),
+    "customer_plane": View(customer_plane, "l1"),
     "supplier_mixed": View(supplier_mixed, "mixed"),
     "part_feat": View(part_feat, "l1"),
     "part_name": View(part_name, "levenshtein"),
@@ -141,6 +188,7 @@ VIEWS: dict[str, View] = {
     "emb_l2": View(emb_f, "l2"),
     "emb_angular": View(emb_f, "angular"),
     "doc_words": View(doc_words, "jaccard"),
+    "doc_shingles": View(doc_shingles, "jaccard"),
     "bench_words": View(bench_words, "jaccard"),
     "url_tokens": View(url_tokens, "jaccard"),
     "url_str": View(url_str, "levenshtein"),
@@ -150,8 +198,13 @@ VIEWS: dict[str, View] = {
 }
 
 
-def points(spark: SparkSession, folder: str, view: str, m: int = 4, shard: str = "mod", store: bool = True) -> PointSet:
-    """A view as a point set, written once to the shared folder so that rounds do not rescan the source."""
+def points(spark: SparkSession, folder: str, view: str, m: int | None = 4, shard: str = "mod", store: bool = True, k: int = 16) -> PointSet:
+    """A view as a point set, written once to the shared folder so that rounds do not rescan the source.
+
+    m None: as many shards as the number of points and k ask for.
+    """
     v = VIEWS[view]
+    if m is None:
+        return sharded(v.rows(spark, folder), v.metric, k)
     ps = point_set(v.rows(spark, folder), v.metric, m, shard)
     return ps.stored() if store else ps

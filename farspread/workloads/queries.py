@@ -14,13 +14,15 @@ from farspread.operators import baselines, bmis, degrees, solvers, tgraph
 from farspread.operators import coreset as cs
 from farspread.operators.farthest import anti_cover, farthest_first_df, traverse
 from farspread.operators.ladder import ladder_down, ladder_supplier, ladder_up
-from farspread.operators.measures import assignment, independence_violations, is_k_bounded, radius, uncovered
+from farspread.operators.measures import assignment, closest_pair_agg, edge_count, independence_violations, is_k_bounded, radius, uncovered
 from farspread.operators.points import PointSet
 from farspread.plans.arrow import group_arrow, stored
 from farspread.plans.cost import explain_cost
+from farspread.plans.guard import check_pairs
+from farspread.plans.joins import interval_join, nearest_on_line
 from farspread.sources.tables import load
 from farspread.sources.views import VIEWS, points
-from farspread.workloads.oracles import EDGE_TAU, EMB_TAU, FIXED, J, K_DEG, M, SEED_USED, TAU
+from farspread.workloads.oracles import BOUNDED, EDGE_TAU, EMB_TAU, EPS, FIXED, J, K_DEG, M, MANY, QUANTILES, RUNS, SEED_USED, SWEEP, SWEEP_M, TAU
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -84,7 +86,7 @@ def radius_customer(s: SparkSession, d: str) -> DataFrame:
 
 def ksupplier_start(s: SparkSession, d: str) -> DataFrame:
     b = cs.ksupplier_start(points(s, d, "customer_bal"), points(s, d, "supplier_bal"), 3)
-    return s.createDataFrame([(b.r_customers, b.r_suppliers, b.r)], "r_customers bigint, r_suppliers bigint, r bigint")
+    return s.createDataFrame([(int(b.r_customers), int(b.r_suppliers), int(b.r))], "r_customers bigint, r_suppliers bigint, r bigint")
 
 
 def anti_cover_supplier(s: SparkSession, d: str) -> DataFrame:
@@ -272,24 +274,8 @@ def nearest_supplier(s: SparkSession, d: str) -> DataFrame:
     return _nearest_on_line(c, sup)
 
 
-def _nearest_on_line(c: DataFrame, sup: DataFrame, width: int = 1 << 16) -> DataFrame:
-    cell = lambda x: F.floor(F.col(x) / F.lit(width)).cast("bigint")
-    # for every cell: the last supplier before it and the first one after it (one row for each cell)
-    ends = sup.groupBy(cell("sx").alias("cell")).agg(F.max(F.struct("sx", "sid")).alias("last"), F.min(F.struct("sx", "sid")).alias("first"))
-    cells = ends.select("cell").union(c.select(cell("x").alias("cell")).distinct()).distinct().join(ends, "cell", "left")
-    order = Window.orderBy("cell")
-    borders = cells.select(
-        "cell",
-        F.last("last", True).over(order.rowsBetween(Window.unboundedPreceding, -1)).alias("before"),
-        F.first("first", True).over(order.rowsBetween(1, Window.unboundedFollowing)).alias("after"),
-    )
-    rows = c.select(cell("x").alias("cell"), "id", "x", F.lit(None).cast("struct<sx:bigint,sid:bigint>").alias("s")).union(
-        sup.select(cell("sx").alias("cell"), F.lit(None).cast("bigint"), "sx", F.struct("sx", "sid"))
-    )
-    up = Window.partitionBy("cell").orderBy("x").rangeBetween(Window.unboundedPreceding, 0)
-    down = Window.partitionBy("cell").orderBy("x").rangeBetween(0, Window.unboundedFollowing)
-    near = rows.select("cell", "id", "x", F.max("s").over(up).alias("below"), F.min("s").over(down).alias("above")).where("id is not null")
-    near = near.join(borders, "cell", "left").select("id", "x", F.coalesce("below", "before").alias("below"), F.coalesce("above", "after").alias("above"))
+def _nearest_on_line(c: DataFrame, sup: DataFrame) -> DataFrame:
+    near = nearest_on_line(c, sup)
     to = lambda n: F.when(F.col(n).isNotNull(), F.struct(F.abs(F.col("x") - F.col(f"{n}.sx")).alias("dist"), F.col(f"{n}.sid").alias("sid")))
     best = F.array_min(F.filter(F.array(to("below"), to("above")), lambda v: v.isNotNull()))
     return near.withColumn("best", best).select("id", F.col("best.sid").alias("supplier_id"), F.col("best.dist").alias("dist"), F.col("below.sx").alias("below"), F.col("above.sx").alias("above"))
@@ -319,24 +305,33 @@ def label_coverage(s: SparkSession, d: str) -> DataFrame:
     return j.groupBy("quality", "toxic").agg(F.count(F.lit(1)).alias("n_all"), F.count("picked").alias("n_picked"))
 
 
-# Solver runs and reports: checked by properties in tests, since SQL cannot replay them.
+# Solver runs.  An answer depends on coin flips, so a row holds the start value, which SQL replays, and
+# whether the answer keeps its promises: its size, no worse than the start, and within the proved factor
+# of the bound that the run itself certifies.
 
-REPORT = "problem string, view string, k int, n_picks int, value double, certified_ratio double, rungs int, evaluated int, rounds int, dist_evals bigint, branches string"
+RUN = "problem string, view string, k int, start_value double, size_ok boolean, not_worse_than_start boolean, certified boolean"
 
 
-def _report(s: SparkSession, sol: solvers.Solution, view: str, k: int) -> DataFrame:
-    r = sol.report
-    row = (sol.problem, view, k, len(sol.picks), float(sol.value), float(sol.ratio), r["rungs"], r["evaluated"], r.get("rounds", 0), r.get("dist_evals", 0), ",".join(r.get("branches", [])))
-    return s.createDataFrame([row], REPORT)
+def _promises(sol: solvers.Solution, k: int, eps: float) -> tuple[bool, bool, bool]:
+    r = sol.report["r"]
+    factor = (3 if sol.problem == "ksupplier" else 2) + eps
+    if sol.problem == "diversity":
+        return len(sol.picks) == k, sol.value >= r - 1e-9, sol.ratio <= factor + 1e-9
+    worst = r if sol.problem == "kcenter" else factor * r
+    return 0 < len(sol.picks) <= k, sol.value <= worst + 1e-9, sol.ratio <= factor + 1e-9
 
 
-def _run(problem: str, view: str, k: int, m: int = 4, **options) -> Query:
+def _row(s: SparkSession, sol: solvers.Solution, view: str, k: int, eps: float = 0.5) -> DataFrame:
+    return s.createDataFrame([(sol.problem, view, k, round(float(sol.report["r"]), 6), *(bool(p) for p in _promises(sol, k, eps)))], RUN)
+
+
+def _run(problem: str, view: str, k: int, m: int | None = 4, **options) -> Query:
     solver = getattr(solvers, problem)
-    return lambda s, d: _report(s, solver(points(s, d, view, m, "hash"), k, **options), view, k)
+    return lambda s, d: _row(s, solver(points(s, d, view, m, "hash", k=k), k, **options), view, k)
 
 
 def _run_supplier(c: str, p: str, k: int, **options) -> Query:
-    return lambda s, d: _report(s, solvers.ksupplier(points(s, d, c, 4, "hash"), points(s, d, p, 4, "hash"), k, **options), f"{c} x {p}", k)
+    return lambda s, d: _row(s, solvers.ksupplier(points(s, d, c, 4, "hash"), points(s, d, p, 4, "hash"), k, **options), f"{c} x {p}", k)
 
 
 def ksupplier_flagship(s: SparkSession, d: str) -> DataFrame:
@@ -350,11 +345,13 @@ def kcenter_assignment_customer(s: SparkSession, d: str) -> DataFrame:
     return solvers.kcenter(points(s, d, "customer_bal"), 5).assignment()
 
 
-def _bounded(view: str, tau: float, k: int, **options) -> Query:
+def _bounded(name: str, **options) -> Query:
+    view, tau, k = BOUNDED[name]
+
     def run(s: SparkSession, d: str) -> DataFrame:
         ps = points(s, d, view, 4, "hash")
         b = bmis.kbmis(ps, tau, k, **options)
-        return s.createDataFrame([(view, float(tau), k, len(b), b.rounds, is_k_bounded(ps, b.picks, tau, k), ",".join(sorted(b.ledger.branches)))], "view string, tau double, k int, n_picks int, rounds int, k_bounded boolean, branches string")
+        return s.createDataFrame([(ps.n, edge_count(ps, tau), k, is_k_bounded(ps, b.picks, tau, k))], "n_vertices bigint, n_edges bigint, k int, k_bounded boolean")
 
     return run
 
@@ -362,48 +359,189 @@ def _bounded(view: str, tau: float, k: int, **options) -> Query:
 def luby_supplier(s: SparkSession, d: str) -> DataFrame:
     ps = points(s, d, "supplier_bal")
     b = bmis.luby_mis(ps, TAU)
-    return s.createDataFrame([(len(b), b.rounds, is_k_bounded(ps, b.picks, TAU, max(len(b), 1)))], "n_picks int, rounds int, k_bounded boolean")
+    return s.createDataFrame([(ps.n, edge_count(ps, TAU), is_k_bounded(ps, b.picks, TAU, max(len(b), 1)), bool(b.maximal))], "n_vertices bigint, n_edges bigint, k_bounded boolean, maximal boolean")
+
+
+def kbmis_round1_customer(s: SparkSession, d: str) -> DataFrame:
+    """What the first round's replay chooses from J samples."""
+    ps, deg = _degrees(s, d)
+    chosen, _ = bmis.central_replay(bmis.biased_samples(deg, J, SEED_USED, 1), ps.metric, ps.coord_type, TAU, K_DEG)
+    return s.createDataFrame([(i + 1, p) for i, (p, _) in enumerate(chosen)], "rank int, id bigint")
+
+
+def biased_samples_stratified(s: SparkSession, d: str) -> DataFrame:
+    _, deg = _degrees(s, d)
+    return bmis.biased_samples(deg, MANY, SEED_USED, 1, "stratified").select("id", F.explode("js").alias("j"))
+
+
+def light_heavy_bounds_customer(s: SparkSession, d: str) -> DataFrame:
+    ps, deg = _degrees(s, d)
+    return degrees.light_heavy_bounds(ps, TAU, deg, degrees.light_cut(2.0, ps.n), M)
 
 
 def dominating_set_supplier(s: SparkSession, d: str) -> DataFrame:
+    """On a line a neighbourhood has two independent points at most, so the set is within twice the least."""
     ps = points(s, d, "supplier_bal")
     b = solvers.dominating_set(ps, TAU)
-    return s.createDataFrame([(len(b), uncovered(ps, b.picks, TAU))], "n_picks int, n_undominated bigint")
+    least = baselines.line_dominating(baselines.local_points(ps, 1 << 20)[1][:, 0], TAU)
+    return s.createDataFrame([(least, uncovered(ps, b.picks, TAU), len(b) <= 2 * least)], "least bigint, n_undominated bigint, within_2 boolean")
+
+
+def _line(s: SparkSession, d: str, view: str = "customer_bal", m: int = 4):
+    ps = points(s, d, view, m, "hash")
+    return ps, baselines.local_points(ps, 1 << 20)[1][:, 0]
 
 
 def ksupplier_threshold_k3(s: SparkSession, d: str) -> DataFrame:
-    picks, value = baselines.ksupplier_threshold(points(s, d, "customer_bal"), points(s, d, "supplier_bal"), 3)
-    return s.createDataFrame([(len(picks), int(value))], "n_picks int, radius bigint")
+    (c, x), (p, y) = _line(s, d), _line(s, d, "supplier_bal")
+    best = baselines.line_ksupplier(x, y, 3)
+    picks, value = baselines.ksupplier_threshold(c, p, 3)
+    return s.createDataFrame([(best, 0 < len(picks) <= 3, bool(value <= 3 * best))], "optimum bigint, size_ok boolean, within_3 boolean")
+
+
+def opt_1d_diversity_customer(s: SparkSession, d: str) -> DataFrame:
+    ps, x = _line(s, d)
+    best = baselines.line_diversity(x, 5)
+    seq = cs.start_value(baselines.sequential_farthest_first(ps, 5), ps)
+    ladder, start = solvers.diversity(ps, 5).value, cs.diversity_two_round(ps, 5).r
+    return s.createDataFrame([(best, bool(best >= ladder >= best / 2.5), bool(best >= start >= best / 4), bool(best >= seq >= best / 2))], "optimum bigint, ladder_ok boolean, two_round_ok boolean, sequential_ok boolean")
+
+
+def opt_1d_kcenter_customer(s: SparkSession, d: str) -> DataFrame:
+    ps, x = _line(s, d)
+    best = baselines.line_kcenter(x, 5)
+    seq = radius(ps, baselines.sequential_farthest_first(ps, 5))[0]
+    ladder, start = solvers.kcenter(ps, 5).value, cs.kcenter_two_round(ps, 5).r
+    return s.createDataFrame([(best, bool(best <= ladder <= 2.5 * best), bool(best <= start <= 4 * best), bool(best <= seq <= 2 * best))], "optimum bigint, ladder_ok boolean, two_round_ok boolean, sequential_ok boolean")
+
+
+def opt_1d_kcenter_tree_customer(s: SparkSession, d: str) -> DataFrame:
+    """16 shards merged two at a time: five levels of traversals, a ladder that spans 10, the same promise."""
+    ps, x = _line(s, d, m=16)
+    best = baselines.line_kcenter(x, 5)
+    start, sol = cs.kcenter_two_round(ps, 5, fan_in=2), solvers.kcenter(ps, 5, fan_in=2)
+    return s.createDataFrame([(best, bool(best <= start.r <= start.factor * best and start.factor == 10), bool(best <= sol.value <= 2.5 * best and all(_promises(sol, 5, 0.5))))], "optimum bigint, tree_ok boolean, ladder_ok boolean")
+
+
+def opt_1d_ksupplier(s: SparkSession, d: str) -> DataFrame:
+    (c, x), (p, y) = _line(s, d), _line(s, d, "supplier_bal")
+    best = baselines.line_ksupplier(x, y, 3)
+    ladder, start = solvers.ksupplier(c, p, 3).value, cs.ksupplier_start(c, p, 3).r
+    return s.createDataFrame([(best, bool(best <= ladder <= 3.5 * best), bool(best <= start <= 9 * best))], "optimum bigint, ladder_ok boolean, start_ok boolean")
 
 
 def method_comparison_customer(s: SparkSession, d: str) -> DataFrame:
-    """All methods side by side on one view: value, and the certified bound of the new solvers."""
-    ps = points(s, d, "customer_bal", 4, "hash")
+    """The deterministic methods side by side on one view, with the optimum; the ladder's answers are in opt_1d_*."""
+    ps, x = _line(s, d)
     k, rows = 5, []
-    ids, x = baselines.local_points(ps, 1 << 20)
-    seq = baselines.sequential_local(ids, x, ps.metric, k)
-    picks = [(int(ids[i]), int(x[i, 0])) for i in seq]
-    rows.append(("kcenter", "sequential", float(radius(ps, picks)[0])))
-    rows.append(("kcenter", "two_round_coreset", float(baselines.kcenter_coreset(ps, k).r)))
-    rows.append(("kcenter", "ladder", float(solvers.kcenter(ps, k).value)))
-    rows.append(("kcenter", "random", float(radius(ps, baselines.random_picks(ps, k))[0])))
-    rows.append(("kcenter", "optimum_on_line", float(baselines.line_kcenter(x[:, 0], k))))
-    rows.append(("diversity", "sequential", float(cs.start_value(picks, ps))))
-    rows.append(("diversity", "coreset_merged_only", float(baselines.diversity_coreset6(ps, k).r)))
-    rows.append(("diversity", "two_round", float(cs.diversity_two_round(ps, k).r)))
-    rows.append(("diversity", "ladder", float(solvers.diversity(ps, k).value)))
-    rows.append(("diversity", "random", float(cs.start_value(baselines.random_picks(ps, k), ps))))
-    rows.append(("diversity", "optimum_on_line", float(baselines.line_diversity(x[:, 0], k))))
-    return s.createDataFrame(rows, "problem string, method string, value double")
+    start = cs.kcenter_two_round(ps, k)
+    sets = {"sequential": baselines.sequential_farthest_first(ps, k), "two_round_coreset": start.picks, "random": baselines.random_picks(ps, k), "first_by_id": baselines.first_k(ps, k)}
+    for name, picks in sets.items():
+        rows.append(("kcenter", name, int(radius(ps, picks)[0])))
+        rows.append(("diversity", name, int(cs.start_value(picks, ps))))
+    rows.append(("diversity", "two_round_best", int(cs.diversity_two_round(ps, k).r)))
+    rows.append(("kcenter", "optimum_on_line", int(baselines.line_kcenter(x, k))))
+    rows.append(("diversity", "optimum_on_line", int(baselines.line_diversity(x, k))))
+    return s.createDataFrame(rows, "problem string, method string, value bigint")
 
 
 def eps_sweep_customer(s: SparkSession, d: str) -> DataFrame:
     ps = points(s, d, "customer_bal", 4, "hash")
     rows = []
-    for eps in (0.25, 0.5, 1.0, 2.0):
+    for eps in EPS:
         sol = solvers.kcenter(ps, 5, eps)
-        rows.append((eps, float(sol.value), float(sol.ratio), sol.report["rungs"], sol.report["evaluated"]))
-    return s.createDataFrame(rows, "eps double, value double, certified_ratio double, rungs int, evaluated int")
+        rows.append((eps, float(sol.report["r"]), all(_promises(sol, 5, eps))))
+    return s.createDataFrame(rows, "eps double, start_value double, certified boolean")
+
+
+def m_sweep_customer(s: SparkSession, d: str) -> DataFrame:
+    rows = []
+    for m in SWEEP_M:
+        sol = solvers.kcenter(points(s, d, "customer_bal", m, "hash"), 5)
+        rows.append((m, float(sol.report["r"]), all(_promises(sol, 5, 0.5))))
+    return s.createDataFrame(rows, "m int, start_value double, certified boolean")
+
+
+def constants_sweep_customer(s: SparkSession, d: str) -> DataFrame:
+    """Numbers of samples, degree constants and tie rules change the rounds and never the kind of answer."""
+    ps = points(s, d, "customer_bal", 4, "hash")
+    rows = []
+    for j, delta, tie in SWEEP:
+        b = bmis.kbmis(ps, TAU, 8, j_count=j, delta=delta, tie_rule=tie)
+        rows.append((j, delta, tie, is_k_bounded(ps, b.picks, TAU, 8)))
+    return s.createDataFrame(rows, "j_count int, delta double, tie_rule string, k_bounded boolean")
+
+
+def w2_label_purity(s: SparkSession, d: str) -> DataFrame:
+    """Per center of the two-round answer: members, and how many have its commonest label."""
+    ps = points(s, d, "emb_q", 4, "hash")
+    a = assignment(ps, cs.kcenter_two_round(ps, 10).picks).join(load(s, d, "embeddings", ["vec_id", "label"]), F.col("id") == F.col("vec_id"))
+    return a.groupBy("center_id", "label").agg(F.count(F.lit(1)).alias("n")).groupBy("center_id").agg(F.sum("n").alias("n"), F.max("n").alias("n_top_label"))
+
+
+def w14_label_coverage(s: SparkSession, d: str) -> DataFrame:
+    """Label classes hit by diverse documents and by as many random ones."""
+    ps = points(s, d, "doc_shingles", 4, "hash")
+    picks = [("diverse", i) for i, _ in cs.diversity_two_round(ps, 10).picks] + [("random", i) for i, _ in baselines.random_picks(ps, 10)]
+    few = s.createDataFrame(picks, "method string, id bigint")
+    j = few.join(load(s, d, "labels"), F.col("id") == F.col("doc_id"), "left")
+    kinds = F.count_distinct(F.when(F.col("doc_id").isNotNull(), F.struct("quality", "toxic")))
+    return j.groupBy("method").agg(F.count("doc_id").alias("n_labelled"), kinds.alias("n_classes"))
+
+
+def w10_representatives(s: SparkSession, d: str) -> DataFrame:
+    """A dominating set of the near-duplicate graph (Jaccard distance 0.2 or less): one document stands for its copies."""
+    ps = points(s, d, "doc_words", 4, "hash")
+    b = solvers.dominating_set(ps, 0.2, k0=max(4, ps.n // 2))
+    return s.createDataFrame([(ps.n, uncovered(ps, b.picks, 0.2), independence_violations(ps.metric, b.picks, ps.coord_type, 0.2))], "n_documents bigint, n_undominated bigint, n_adjacent bigint")
+
+
+def w16_densities_supplier(s: SparkSession, d: str) -> DataFrame:
+    """Graphs of set density: thresholds at quantiles of the pair distances."""
+    ps = points(s, d, "supplier_bal", 4, "hash")
+    a, b = (ps.df.select(F.col("id").alias(i), F.col("coord").alias(x)) for i, x in (("u", "x"), ("v", "y")))
+    check_pairs(ps.n, ps.n, "w16_densities")
+    gaps = a.join(b, F.col("u") < F.col("v")).select(F.abs(F.col("x") - F.col("y")).alias("d"))
+    taus = gaps.agg(*[F.expr(f"percentile_disc({q}) within group (order by d)").cast("bigint").alias(f"q{i}") for i, q in enumerate(QUANTILES)]).first()
+    rows = []
+    for i, q in enumerate(QUANTILES):
+        picks = bmis.kbmis(ps, taus[i], 8).picks
+        rows.append((q, taus[i], edge_count(ps, taus[i]), is_k_bounded(ps, picks, taus[i], 8)))
+    return s.createDataFrame(rows, "q double, tau bigint, n_edges bigint, k_bounded boolean")
+
+
+def interval_join_events(s: SparkSession, d: str) -> DataFrame:
+    """Events in 25 half-open intervals of 10 to 90 hours."""
+    hour = 3_600_000_000
+    origin = F.unix_micros(F.to_timestamp(F.lit("2024-01-01 00:00:00")))
+    begin = origin + F.col("n_nationkey").cast("bigint") * F.lit(29 * hour)
+    spans = load(s, d, "nation", ["n_nationkey"]).select(F.col("n_nationkey").cast("bigint").alias("k"), begin.alias("a"), (begin + (F.lit(10) + F.lit(40) * (F.col("n_nationkey") % 3)).cast("bigint") * F.lit(hour)).alias("z"))
+    e = load(s, d, "events", ["ts", "value"]).select(F.unix_micros(F.to_timestamp(F.col("ts").cast("string"))).alias("at"), F.floor(F.col("value") * 100).cast("bigint").alias("cents"))
+    return interval_join(e, "at", spans, "a", "z", 48 * hour).groupBy("k").agg(F.count(F.lit(1)).alias("n"), F.sum("cents").alias("cents"))
+
+
+def set_operations_picks(s: SparkSession, d: str) -> DataFrame:
+    one = _local_traversal("customer_bal", 8)(s, d).select("id")
+    many = _shard_coreset("customer_bal", 8)(s, d).select("id")
+    side = lambda df, name: df.select(F.lit(name).alias("side"), "id")
+    return side(one.intersect(many), "both").union(side(one.exceptAll(many), "sequential_only")).union(side(many.subtract(one), "shards_only"))
+
+
+def cluster_profile_cube(s: SparkSession, d: str) -> DataFrame:
+    """Members, median distance and distinct nations by center and segment, with all subtotals."""
+    c = load(s, d, "customer", ["c_custkey", "c_mktsegment", "c_nationkey"])
+    a = assignment_customer(s, d).join(c, F.col("id") == F.col("c_custkey"))
+    r = a.cube("center_id", F.col("c_mktsegment").alias("segment")).agg(
+        F.count(F.lit(1)).alias("n"), F.percentile("dist", 0.5).alias("median"), F.count_distinct("c_nationkey").alias("nations"), F.count_distinct("dist").alias("distances"),
+        (F.abs(F.approx_count_distinct("dist") - F.count_distinct("dist")) <= F.greatest(F.lit(3), F.count_distinct("dist") * 0.2)).alias("approx_ok"),
+    )
+    return r.fillna(-1, ["center_id"]).fillna("all", ["segment"])
+
+
+def coreset_closest_pairs(s: SparkSession, d: str) -> DataFrame:
+    """The closest pair of each shard's picks, by the grouped aggregate function."""
+    c = cs.shard_coreset(points(s, d, "customer_bal", store=False), 5)
+    return c.groupBy("shard").agg(closest_pair_agg("abs1d")("coord").alias("r"))
 
 
 def ledger_customer(s: SparkSession, d: str) -> DataFrame:
@@ -424,6 +562,15 @@ def triangle_check_nation(s: SparkSession, d: str) -> DataFrame:
     return triangle_violations(ps.df, ps.metric).agg(F.count(F.lit(1)).alias("n_violations"))
 
 
+#: Solver options of single workloads.
+OPTIONS = {
+    "w1_diversity_embeddings_angular": {"warm_start": True},
+    "w6_kcenter_orders": {"warm_start": True},
+    "w9_kcenter_event_times": {"warm_start": True},
+    "w10_diversity_document_words": {"warm_start": True},
+    "w10_diversity_documents": {"warm_start": True},
+}
+
 QUERIES: dict[str, Query] = {
     "ff_customer_k8": _local_traversal("customer_bal", 8),
     "ff_supplier_k5": _local_traversal("supplier_bal", 5),
@@ -485,35 +632,41 @@ QUERIES: dict[str, Query] = {
     "label_coverage": label_coverage,
     "ksupplier_flagship": ksupplier_flagship,
     "kcenter_assignment_customer": kcenter_assignment_customer,
-    "kbmis_customer": _bounded("customer_bal", TAU, 8),
-    "kbmis_customer_exact_degrees": _bounded("customer_bal", TAU, 8, mode="exact"),
-    "kbmis_customer_theory": _bounded("customer_bal", TAU, 8, delta=432.0),
-    "kbmis_customer_light_exit": _bounded("customer_bal", 500, 20, delta=0.2),
-    "kbmis_customer_prune_exit": _bounded("customer_bal", 200, 5, prune_factor=0.01),
-    "kbmis_embeddings": _bounded("emb_q", EMB_TAU, 8),
+    "kbmis_customer": _bounded("kbmis_customer"),
+    "kbmis_customer_exact_degrees": _bounded("kbmis_customer_exact_degrees", mode="exact"),
+    "kbmis_customer_theory": _bounded("kbmis_customer_theory", delta="theory"),
+    "kbmis_customer_light_exit": _bounded("kbmis_customer_light_exit", delta=0.2),
+    "kbmis_customer_prune_exit": _bounded("kbmis_customer_prune_exit", prune_factor=0.01),
+    "kbmis_customer_independent_draws": _bounded("kbmis_customer_independent_draws", draw="independent"),
+    "kbmis_embeddings": _bounded("kbmis_embeddings"),
+    "kbmis_round1_customer": kbmis_round1_customer,
+    "biased_samples_stratified": biased_samples_stratified,
+    "light_heavy_bounds_customer": light_heavy_bounds_customer,
+    "opt_1d_diversity_customer": opt_1d_diversity_customer,
+    "opt_1d_kcenter_customer": opt_1d_kcenter_customer,
+    "opt_1d_kcenter_tree_customer": opt_1d_kcenter_tree_customer,
+    "opt_1d_ksupplier": opt_1d_ksupplier,
+    "coreset_closest_pairs": coreset_closest_pairs,
+    "interval_join_events": interval_join_events,
+    "set_operations_picks": set_operations_picks,
+    "cluster_profile_cube": cluster_profile_cube,
     "luby_supplier": luby_supplier,
     "dominating_set_supplier": dominating_set_supplier,
     "ksupplier_threshold_k3": ksupplier_threshold_k3,
     "method_comparison_customer": method_comparison_customer,
     "eps_sweep_customer": eps_sweep_customer,
+    "m_sweep_customer": m_sweep_customer,
+    "constants_sweep_customer": constants_sweep_customer,
     "ledger_customer": ledger_customer,
     "cost_explain": cost_explain,
     "triangle_check_nation": triangle_check_nation,
-    "w1_diversity_embeddings": _run("diversity", "emb_q", 8),
-    "w1_diversity_embeddings_l2": _run("diversity", "emb_l2", 8),
-    "w1_diversity_embeddings_angular": _run("diversity", "emb_angular", 8, warm_start=True),
-    "w2_kcenter_embeddings": _run("kcenter", "emb_q", 10),
-    "w3_kcenter_customer": _run("kcenter", "customer_bal", 10),
+    **{name: _run(*run, **OPTIONS.get(name, {})) for name, run in RUNS.items()},
+    "w7_kcenter_lineitem": _run("kcenter", "lineitem_feat", 16, None, warm_start=True),
+    "w4_ksupplier_balance": _run_supplier("customer_bal", "supplier_bal", 5),
     "w4_ksupplier_mixed": _run_supplier("customer_mixed", "supplier_mixed", 5),
-    "w5_diversity_parts": _run("diversity", "part_feat", 8),
-    "w6_kcenter_orders": _run("kcenter", "order_feat", 16, warm_start=True),
-    "w7_kcenter_lineitem": _run("kcenter", "lineitem_feat", 16, 16, warm_start=True, p_inv=64),
-    "w8_diversity_events": _run("diversity", "event_user", 8),
-    "w9_kcenter_event_times": _run("kcenter", "event_time", 8, warm_start=True),
-    "w10_diversity_documents": _run("diversity", "doc_words", 10, warm_start=True),
     "w11_ksupplier_documents_benchmark": _run_supplier("doc_words", "bench_words", 5, warm_start=True),
-    "w12_diversity_urls": _run("diversity", "url_tokens", 8),
-    "w13_kcenter_conversations": _run("kcenter", "conv_feat", 5),
-    "w15_kcenter_nation_hierarchy": _run("kcenter", "nation_hier", 5),
-    "w17_kcenter_event_ties": _run("diversity", "event_prop", 3),
+    "w2_label_purity": w2_label_purity,
+    "w10_representatives": w10_representatives,
+    "w14_label_coverage": w14_label_coverage,
+    "w16_densities_supplier": w16_densities_supplier,
 }

@@ -2,13 +2,15 @@
 
 import math
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from farspread.functions.sql import register
 from farspread.sources.tables import load
 from farspread.sources.views import points
-from farspread.streaming.windows import save_latest, stream_coreset, windowed_features
+from farspread.operators import baselines
+from farspread.streaming.windows import doubling, read_latest, save_latest, stream_coreset, windowed_features
 
 DATA = "/root/testdata/sf0.001"
 
@@ -45,11 +47,30 @@ def test_stream_coreset(spark, tmp_path):
     out = str(tmp_path / "out")
     q = stream_coreset(stream, 3).writeStream.outputMode("update").foreachBatch(save_latest(out)).trigger(availableNow=True).option("checkpointLocation", str(tmp_path / "c2")).start()
     q.awaitTermination(120)
-    got = spark.read.parquet(out)
+    got = read_latest(spark, out)
+    for g in rows.withColumn("start_us", F.unix_micros(F.window("at", "1 day")["start"])).groupBy("start_us", "shard").agg(F.collect_list("coord").alias("xs")).collect():
+        own = got.where((F.col("start_us") == g["start_us"]) & (F.col("shard") == g["shard"])).collect()
+        cover = max(min(abs(x - r["coord"]) for r in own) for x in g["xs"])
+        assert cover <= 2 * own[0]["reach"] and cover <= 8 * baselines.line_kcenter(np.array(g["xs"]), 3)
+        if len(own) > 5:
+            break
     groups = got.groupBy("start_us", "shard").agg(F.max("rank").alias("k")).collect()
     assert len(groups) > 20 and all(1 <= g["k"] <= 3 for g in groups)
 
 
+def test_doubling_keeps_its_factor():
+    from farspread.functions.metrics import METRICS
+
+    rng = np.random.default_rng(3)
+    for trial in range(20):
+        x = rng.integers(0, [20, 5000][trial % 2], 200)
+        centers, reach = [], 0
+        for lo in range(0, 200, 7):
+            centers, reach = doubling(np.arange(lo, min(lo + 7, 200)), x[lo : lo + 7], centers, reach, 4, METRICS["abs1d"])
+        cover = max(min(abs(int(v) - c) for _, c in centers) for v in x)
+        assert len(centers) <= 4 and cover <= 2 * reach and cover <= 8 * baselines.line_kcenter(x, 4)
+
+
 def _duck(folder):
     duckdb = pytest.importorskip("duckdb")
     con = duckdb.connect()
@@ -58,7 +79,7 @@ def _duck(folder):
     return con
 
 
-FAST = ["ff_customer_k8", "shard_coreset_customer", "merge_coreset_customer", "diversity_two_round_customer", "ksupplier_start", "threshold_edges_band_customer", "approx_degrees_customer", "local_max_nested", "assignment_customer", "nearest_supplier", "greedy_mis_supplier", "view_lineitem", "event_windows_batch"]
+FAST = ["ff_customer_k8", "shard_coreset_customer", "merge_coreset_customer", "diversity_two_round_customer", "ksupplier_start", "threshold_edges_band_customer", "approx_degrees_customer", "local_max_nested", "assignment_customer", "nearest_supplier", "nearest_supplier_asof", "tree_merge_customer", "kbmis_round1_customer", "biased_samples_stratified", "interval_join_events", "greedy_mis_supplier", "view_lineitem", "event_windows_batch"]
 
 
 @pytest.mark.parametrize("name", FAST)
