@@ -276,10 +276,10 @@ def kbmis(
         else:
             mass = deg.mass
             if mass > prune_factor * want * log_n:
-                # a few samples of bounded size are enough: larger ones are thinned to twice the bound
+                # a few samples of bounded size are enough: larger ones are thinned to 20 k ln n
                 few, thin = min(j_count, math.ceil(10 * log_n)), 1
                 if draw == "stratified":
-                    thin = max(1, int(mass // max(2 * prune_factor * want * log_n, 1.0)))
+                    thin = max(1, int(mass // (20 * want * log_n)))
                 samples = biased_samples(deg.frame, few, seed, round_, draw, thin)
                 chosen, branch, pool = prune_exit(samples, metric, kind, tau, want, tie_rule)
             else:

@@ -40,8 +40,8 @@ def angular(a: str, b: str) -> str:
 
 
 def jaccard(a: str, b: str) -> str:
-    both = f"len(list_intersect({a}, {b}))"
-    return f"CASE WHEN len({a}) + len({b}) = 0 THEN 0.0 ELSE 1.0 - {both} / CAST(len({a}) + len({b}) - {both} AS DOUBLE) END"
+    of = f"CASE WHEN len({a}) + len({b}) = 0 THEN 0.0 ELSE 1.0 - t / CAST(len({a}) + len({b}) - t AS DOUBLE) END"
+    return f"list_transform([len(list_intersect({a}, {b}))], lambda t: {of})[1]"
 
 
 def mixed(a: str, b: str) -> str:
