@@ -205,6 +205,27 @@ def test_repeated_chunks(docs, none):
     assert chunk_dedup.repeated_chunks(none).count() == 0
 
 
+def test_repeated_chunks_against_brute_force(docs):
+    """Chunks of every text on its own, first occurrences in order of id and place, runs of later ones."""
+    rows = sorted({(d, t or "") for d, t in text_rows()}, key=lambda r: (r[0] is not None, r[0] or 0))
+    seen, want = {}, {}
+    for d, t in rows:
+        raw, runs = t.encode(), []
+        with np.errstate(over="ignore"):
+            _, start, end = chunk_dedup.chunks(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]))
+        for a, z in zip(start.tolist(), end.tolist()):
+            if seen.setdefault(raw[a:z], (d, a)) != (d, a):
+                if runs and runs[-1][1] == a:
+                    runs[-1][1] = z
+                else:
+                    runs.append([a, z])
+        want[(d, len(raw))] = [(a, z) for a, z in runs if z - a >= chunk_dedup.LEAST_RUN]
+    got = chunk_dedup.repeated_chunks(docs).collect()
+    assert len(got) == len(corpus())
+    assert {(r["doc_id"], r["n_bytes"]): [(p["start"], p["stop"]) for p in r["spans"]] for r in got} == want
+    assert all(r["n_spans"] == len(r["spans"]) and r["n_removed"] == sum(p["stop"] - p["start"] for p in r["spans"]) for r in got)
+
+
 def test_documents_that_share_an_id_are_cut_apart(spark):
     """A repeated id, or none, with another text: each text is judged and cut by itself."""
     rng = np.random.default_rng(50)
@@ -324,6 +345,39 @@ def test_phrase_hits(spark, docs, none, block):
     assert {r["doc_id"] for r in decontaminate.drop_contaminated(docs, items).collect()} == {d for d, _ in text_rows()} - bad
 
 
+def test_one_index_serves_many_test_sets(spark):
+    """Small shards, one stored index, phrases whose words are common or missing, and a text longer than a shard."""
+    rng = np.random.default_rng(60)
+    common = [WORDS[i] for i in range(6)]
+    texts = [" ".join(rng.choice(common, 80)) for _ in range(12)] + [prose(rng, 3000), "", None]
+    rows = [(i, t) for i, t in enumerate(texts)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(2)
+    index = decontaminate.build_index(df, shard_bytes=700)
+    assert index.shards.count() > 6
+    for size, window in ((10, 10), (4, 4), (3, 10)):
+        w = texts[3].split()
+        items = [(1, " ".join(w[5 : 5 + size])), (2, " ".join(texts[12].split()[2000 : 2000 + size])), (3, "nowhere to be found " * 3), (4, " ".join(common[:2] * 2))]
+        want = {i: {k for k, p in items if any(f" {g} " in f" {t or ''} " for g in {" ".join(p.split()[j : j + min(window, len(p.split()))]) for j in range(len(p.split()) - min(window, len(p.split())) + 1)})} for i, t in rows}
+        for block in (1 << 24, 30):
+            got = decontaminate.phrase_hits(index, spark.createDataFrame(items, "item_id bigint, text string"), window, block)
+            assert {r["doc_id"]: set(r["item_ids"]) for r in got.collect()} == want
+
+
+def test_class_samples_are_the_lowest_hashes(spark):
+    from farspread.llm.labelled import sample_ids
+
+    df = spark.range(4000).select(F.col("id").alias("doc_id"), (F.col("id") % 40 == 0).cast("int").alias("y"))
+    df = df.union(spark.createDataFrame([(5, 1), (None, 1), (6, None)], "doc_id bigint, y int"))
+    got = sample_ids(df, "y", 30)
+    hashes = {r["id"]: r["h"] for r in spark.range(4000).select("id", F.xxhash64("id").alias("h")).collect()}
+    for y in (0, 1):
+        own = sorted((i for i in range(4000) if (i % 40 == 0) == bool(y) and i != 5), key=lambda i: (hashes[i], i))
+        assert sorted(i for i, v in got.items() if v == y) == sorted(own[:30])
+    with pytest.raises(ValueError):
+        sample_ids(df, "y", 30, classes=1)
+    assert sample_ids(df.limit(0), "y", 30) == {}
+
+
 def test_proximity(spark):
     df = spark.createDataFrame([(1, "alpha x x beta"), (2, "alpha x x x x x beta"), (3, "beta alpha"), (4, None)], "doc_id bigint, text string")
     assert sorted(r["doc_id"] for r in decontaminate.proximity_hits(df, ["Alpha beta"], 3).collect()) == [1, 3]
@@ -490,3 +544,28 @@ def test_pipeline_stages(spark, tmp_path):
             assert docs.columns == df.columns
     assert seen[0] <= 310 and seen == sorted(seen, reverse=True) and docs.where("doc_id = 7").count() == 0
     assert corpus_pipeline.run(spark, str(tmp_path)).count() == seen[-1]
+
+
+def test_pipeline_filters_against_brute_force(spark, docs, tmp_path):
+    """Exact copies, near copies and benchmark passages: each stage on what the one before it kept."""
+    import corpus_pipeline
+
+    spark.createDataFrame(item_rows(), "item_id bigint, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    pairs = lambda df: sorted(((r["doc_id"], r["text"] or "") for r in df.collect()), key=str)
+    exact = corpus_pipeline.exact_stage(spark, docs, str(tmp_path))
+    newest = {}
+    for d, t in text_rows():
+        newest[t or ""] = max((x for x in (d, newest.get(t or "")) if x is not None), default=None)
+    assert pairs(exact) == sorted(((d, t) for t, d in newest.items()), key=str)
+    kept = pairs(exact)
+    near = corpus_pipeline.near_stage(spark, exact, str(tmp_path))
+    alone = {(d, n) for d, n, c in near_brute(kept, corpus_pipeline.NEAR_PERCENT) if d == c}
+    size = lambda t: max(len({tuple(w[i : i + 5]) for i in range(max(len(w) - 4, 1))}) if (w := NEAR.findall(re.sub("[A-Z]", lambda m: m[0].lower(), t))) else 0, 0)
+    assert pairs(near) == sorted(((d, t) for d, t in kept if (d, size(t)) in alone), key=str)
+    kept = pairs(near)
+    pattern = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
+    words = lambda t: pattern.findall(re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
+    windows = {tuple(w[j : j + min(10, len(w))]) for _, t in item_rows() if (w := words(t)) for j in range(len(w) - min(10, len(w)) + 1)}
+    held = lambda t: any(tuple(w[j : j + len(g)]) == g for w in [words(t)] for g in windows for j in range(len(w) - len(g) + 1))
+    leak = corpus_pipeline.leak_stage(spark, near, str(tmp_path))
+    assert pairs(leak) == [(d, t) for d, t in kept if not held(t)] and len(pairs(leak)) < len(kept)
