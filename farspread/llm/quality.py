@@ -7,7 +7,9 @@ executors, and the driver solves one system of fixed size.  Scores of a separate
 monotone by pooling adjacent violators and that map turns every score into a probability.
 
 Trained on at most `per_class` labelled rows of each class (lowest hash of doc_id first) outside
-the held-out fold; of these one fold (of four) calibrates.  Text statistics are the only inputs.
+the held-out fold; of these one fold (of four) calibrates.  Classes are drawn evenly where both have
+that many rows, so a score is calibrated to that mix and not to the base rate.  Text statistics are the
+only inputs.
 
 Edge cases: null and empty texts have zero statistics and are scored; ids with contradicting
 labels are left out of training; with one class only the score is its share; repeated rows and null
