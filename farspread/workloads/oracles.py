@@ -440,5 +440,8 @@ UNION ALL SELECT 'shards_only', id FROM (SELECT id FROM c EXCEPT SELECT id FROM
  count(DISTINCT dist) AS distances, true AS approx_ok FROM a JOIN customer ON c_custkey = id GROUP BY CUBE (center_id, c_mktsegment)""",
     "light_heavy_bounds_customer": f"""WITH {SPLIT}, c AS (SELECT CAST(ceil(2 * ln(count(*))) AS BIGINT) AS cut FROM p) SELECT count(*) FILTER (is_light) AS n_light, count(*) FILTER (NOT is_light) AS n_heavy,
  count(*) FILTER (is_light AND degree >= 2 * cut * {M}) AS light_over, count(*) FILTER (NOT is_light AND 2 * degree <= cut * {M}) AS heavy_under FROM deg, c""",
+    "memory_by_method_customer": f"""WITH n AS (SELECT shard, count(*) AS n FROM ({sharded('customer_bal', '4')}) GROUP BY 1)
+SELECT 'sequential' AS method, CAST(sum(n) AS BIGINT) AS memory_rows FROM n UNION ALL SELECT 'two_round_coreset', CAST(max(n) + sum(least(n, 5)) AS BIGINT) FROM n
+UNION ALL SELECT 'tree_of_two', CAST(max(n) + 10 AS BIGINT) FROM n""",
     "coreset_closest_pairs": _merged(CUSTOMER, 5) + " SELECT CAST(shard AS INT) AS shard, min(ins) FILTER (rank > 1) AS r FROM c GROUP BY shard",
 }

@@ -549,6 +549,15 @@ def ledger_customer(s: SparkSession, d: str) -> DataFrame:
     return sol.ledger.summary(s)
 
 
+def memory_by_method_customer(s: SparkSession, d: str) -> DataFrame:
+    """Rows that the fullest machine holds: its shard, or all points, and the picks that meet on it."""
+    ps = points(s, d, "customer_bal", 4, "hash")
+    core = cs.kcenter_two_round(ps, 5).coreset_rows
+    groups = -(-4 // 2)
+    rows = [("sequential", ps.n), ("two_round_coreset", ps.largest_shard + core), ("tree_of_two", ps.largest_shard + 5 * groups)]
+    return s.createDataFrame(rows, "method string, memory_rows bigint")
+
+
 def cost_explain(s: SparkSession, d: str) -> DataFrame:
     rows = []
     for n, m in ((10**6, 1000), (10**9, 31_600), (10**11, 31_600)):
@@ -659,6 +668,7 @@ QUERIES: dict[str, Query] = {
     "constants_sweep_customer": constants_sweep_customer,
     "ledger_customer": ledger_customer,
     "cost_explain": cost_explain,
+    "memory_by_method_customer": memory_by_method_customer,
     "triangle_check_nation": triangle_check_nation,
     **{name: _run(*run, **OPTIONS.get(name, {})) for name, run in RUNS.items()},
     "w7_kcenter_lineitem": _run("kcenter", "lineitem_feat", 16, None, warm_start=True),

@@ -90,6 +90,9 @@ def test_traversal_example():
     assert at[0] == 4
     assert len(farthest_first_np(NINE, IDS, 99, LINE)[0]) == 9
     assert len(farthest_first_np(NINE[:0], IDS[:0], 3, LINE)[0]) == 0
+    for seed in range(5):
+        at, gained, _ = farthest_first_np(NINE, IDS, 3, LINE, start="hash", seed=seed)
+        assert at[0] == hash_np(IDS, seed).argmin() and gained[0] == -1 and (np.diff(gained[1:]) <= 0).all()
     same = np.zeros((5, 1), np.int64)
     assert farthest_first_np(same, np.arange(5), 3, LINE)[0].tolist() == [0, 1, 2]
 
