@@ -25,7 +25,7 @@ from farspread.functions.metrics import Metric
 from farspread.operators.degrees import approx_degrees, inclusion_weight
 from farspread.operators.ledger import Ledger
 from farspread.operators.points import PointSet
-from farspread.operators.tgraph import count_near, greedy_mis_np, remove_closed_nbrs
+from farspread.operators.tgraph import count_near, greedy_mis_np, remove_closed_nbrs, weigh_near
 from farspread.plans.arrow import group_arrow, map_arrow, stored, stored_with
 
 _COARSE = 1 << 20
@@ -305,8 +305,6 @@ def luby_mis(ps: PointSet, tau: float, k: int | None = None, seed: int = 42, **o
 
 
 def lambda_weights(ps: PointSet, tau: float, degrees: DataFrame) -> DataFrame:
-    """(id, lam): sum of 1/(2 pv) over the neighbours of each vertex."""
-    v = ps.df.select(F.col("id").alias("v"), F.col("coord").alias("x"))
-    u = degrees.select(F.col("id").alias("u"), F.col("coord").alias("y"), "pv")
-    near = v.join(u, (F.col("v") != F.col("u")) & ps.metric.within_col(F.col("x"), F.col("y"), tau), "left")
-    return near.groupBy(F.col("v").alias("id")).agg(F.coalesce(F.sum(1.0 / (2.0 * F.col("pv"))), F.lit(0.0)).alias("lam"))
+    """(id, lam): sum of 1/(2 pv) over the neighbours of each vertex.  Vertices without neighbours weigh nothing, as they are in no such sum."""
+    w = F.when(F.col("pv") > 0, 1.0 / (2.0 * F.greatest("pv", F.lit(1)))).otherwise(0.0)
+    return weigh_near(ps.df, degrees.select("id", "coord", w.alias("w")), "w", ps.n, ps.metric, ps.coord_type, tau, "lam").select("id", "lam")
