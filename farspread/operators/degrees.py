@@ -98,7 +98,11 @@ def approx_degrees(
         return Degrees(out, seen["mass"] or 0.0)
     cut = light_cut(delta, n0)
     sent: list[int] = []
-    split, seen = stored_with(split_light_heavy(points, n, metric, coord_type, tau, cut, p_inv, seed, round_, sent), "split", n_light=F.sum(F.col("is_light").cast("bigint")))
+    heavy = (F.col("hits") * F.lit(p_inv)).cast("bigint")
+    split, seen = stored_with(
+        split_light_heavy(points, n, metric, coord_type, tau, cut, p_inv, seed, round_, sent).withColumn("pv", heavy), "split",
+        n_light=F.sum(F.col("is_light").cast("bigint")), mass=F.sum(inclusion_weight()),
+    )
     n_light = seen["n_light"] or 0
     sampled = sum(sent)
     ledger.add("split", round=round_, rows_in=n, rows_sent_total=sampled * p_inv, rows_recv_max_shard=sampled, dist_evals=n * sampled, mpc_rounds=1, light=n_light, heavy=n - n_light)
@@ -109,11 +113,13 @@ def approx_degrees(
         ledger.add("light_exit", round=round_, rows_in=n_light, rows_sent_total=limit, mpc_rounds=2, branch=branch, picks=len(found))
         if found:
             return Degrees(None, 0.0, found[:k], len(found) >= k, branch)
-    frame = split
     if n_light:
-        frame = attach_counts(split, neighbours_of(points, split.where("is_light"), n_light, metric, tau), n_light, "degree")
-    pv = F.when(F.col("is_light"), F.col("degree")).otherwise(F.col("hits") * F.lit(p_inv)) if n_light else F.col("hits") * F.lit(p_inv)
-    out = _with_mass(frame.select("id", "shard", "coord", "hits", "is_light", pv.cast("bigint").alias("pv")))
+        frame = attach_counts(split.drop("pv"), neighbours_of(points, split.where("is_light"), n_light, metric, tau), n_light, "degree")
+        pv = F.when(F.col("is_light"), F.col("degree").cast("bigint")).otherwise(heavy)
+        out = _with_mass(frame.select("id", "shard", "coord", "hits", "is_light", pv.alias("pv")))
+    else:
+        # all are heavy: what was written has their degrees
+        out = split.select("id", "shard", "coord", "hits", "is_light", "pv"), seen["mass"] or 0.0
     ledger.add("light_degrees", round=round_, rows_in=n, rows_sent_total=2 * n_light, rows_recv_max_shard=n_light, dist_evals=n * n_light, mpc_rounds=2)
     return Degrees(*out)
 

@@ -83,8 +83,8 @@ def diversity(ps: PointSet, k: int, target_eps: float = 0.5, search: str = "bise
     return Solution("diversity", picks, value, bound / value if value else 1.0, _report(start, taus, rungs, j, step, ledger) | {"upper_bound": bound}, ledger, ps)
 
 
-def kcenter(ps: PointSet, k: int, target_eps: float = 0.5, search: str = "bisect", keep_best: bool = False, warm_start: bool = False, fan_in: int | None = None, **options) -> Solution:
-    """At most k points from which every point is as near as possible."""
+def kcenter(ps: PointSet, k: int, target_eps: float = 0.5, search: str = "bisect", keep_best: bool = False, warm_start: bool = False, fan_in: int | None = None, start: cs.Start | None = None, **options) -> Solution:
+    """At most k points from which every point is as near as possible.  start: what `kcenter_two_round` gave for these points, k and fan_in."""
     ledger = Ledger("kcenter")
     if ps.n == 0:
         raise ValueError("no points")
@@ -93,7 +93,7 @@ def kcenter(ps: PointSet, k: int, target_eps: float = 0.5, search: str = "bisect
     if k >= ps.n:
         rows = ps.df.select("id", "coord").orderBy("id").collect()
         return Solution("kcenter", [(r["id"], r["coord"]) for r in rows], 0, 1.0, {"r": 0, "rungs": 0, "evaluated": 0}, ledger, ps)
-    start = cs.kcenter_two_round(ps, k, fan_in)
+    start = start or cs.kcenter_two_round(ps, k, fan_in)
     ledger.shard_rows = ps.largest_shard
     ledger.add("coreset", rows_in=ps.n, rows_sent_total=start.coreset_rows, rows_recv_max_shard=start.coreset_rows, dist_evals=2 * ps.n * k, mpc_rounds=start.levels + 1)
     if start.r == 0:
