@@ -9,6 +9,7 @@ the size class of a set and for the next one, as neighbours lie in the same or i
 
 from __future__ import annotations
 
+import gc
 from collections.abc import Callable
 
 import numpy as np
@@ -141,6 +142,7 @@ class SetGraph:
 
     def near(self, pairs: DataFrame) -> DataFrame:
         """The pairs (u, v) within tau.  Counts by hash leave out most others before the sets themselves are fetched."""
+        _release(self.ps.df)
         share = difference(self.tau)
 
         def alike(batch: pa.RecordBatch) -> dict:
@@ -169,6 +171,12 @@ class SetGraph:
         return self._told(keys).select("p", first.getField("p").alias("head")).where(self._may("head", "p")).select(F.col("head.id").alias("u"), F.col("p.id").alias("v")).distinct()
 
 
+def _release(df: DataFrame) -> None:
+    """Have Spark delete the shuffle files of earlier steps: it does so when the driver's collector finds that nobody asks for them."""
+    gc.collect()
+    df.sparkSession._jvm.System.gc()
+
+
 def _ids(df: DataFrame, column: str) -> DataFrame:
     return df.select(F.col(column).alias("id")).distinct()
 
@@ -209,7 +217,7 @@ def sparse_mis(graph: SetGraph, seed: int = 42, max_rounds: int = 50) -> DataFra
 
 def domination(graph: SetGraph, picks: DataFrame) -> tuple[int, int]:
     """(points farther than tau from every pick, pairs of picks within tau), from the picks alone."""
-    near = graph.near(graph.pairs(graph.keys.join(picks, "id"), graph.keys))
-    covered = picks.union(_ids(near, "v"))
-    alone = graph.ps.df.select("id").join(covered, "id", "left_anti").count()
-    return alone, near.where("u < v").join(picks.select(F.col("id").alias("v")), "v", "left_semi").count()
+    own, others = graph.keys.join(picks, "id"), graph.keys.join(picks, "id", "left_anti")
+    adjacent = graph.near(graph.pairs(own, own).where("u < v")).count()
+    covered = picks.union(_ids(graph.near(graph.pairs(own, others)), "v"))
+    return graph.ps.df.select("id").join(covered, "id", "left_anti").count(), adjacent
